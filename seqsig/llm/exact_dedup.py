@@ -119,7 +119,6 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of docs that stay; rows that repeat text and doc_id stay once."""
-    kept = exact_groups(docs).where("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    out = docs.join(kept, docs["doc_id"].eqNullSafe(F.col("_kept")), "left_semi")
-    return out
+    """The rows of docs that stay; all columns stay."""
+    gone = C.materialise(exact_groups(docs).where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, exact_dedup, language_id
+from . import byte_bpe, decontaminate, exact_dedup, language_id, near_join
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,10 +29,31 @@ def op8_language_id(spark, sf_dir):
     return language_id.identify(docs, model, keep=["doc_id"]).select("doc_id", (remainder(4) == 2).alias("held_out"), "lang_pred", "score")
 
 
-QUERIES = {f.__name__: f for f in (op3_exact_dedup, op5_byte_bpe, op8_language_id)}
+def op1_decontaminate(spark, sf_dir):
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op9_ngram_jaccard(spark, sf_dir):
+    return near_join.near_components(table(spark, sf_dir, "documents"), width=4, percent=85)
+
+
+QUERIES = {f.__name__: f for f in (op1_decontaminate, op3_exact_dedup, op5_byte_bpe, op8_language_id, op9_ngram_jaccard)}
 
 WHITE = r"'[\x20\x09-\x0D]+'"
 ORACLE = {
+    "op9_ngram_jaccard": f"""
+        WITH RECURSIVE w AS (
+            SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {WHITE}), lambda x: x <> '') AS l FROM documents),
+        s AS (
+            SELECT doc_id, CASE WHEN len(l) = 0 THEN [] WHEN len(l) < 4 THEN [array_to_string(l, ' ')]
+                ELSE list_distinct(list_transform(range(1, len(l) - 2), lambda i: array_to_string(l[i:i + 3], ' '))) END AS s FROM w),
+        g AS (SELECT doc_id, len(s) AS n, unnest(s) AS h FROM s),
+        c AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k, any_value(a.n) AS na, any_value(b.n) AS nb
+            FROM g a JOIN g b ON a.h = b.h AND a.doc_id < b.doc_id GROUP BY 1, 2),
+        e AS (SELECT a, b FROM c WHERE 100 * k >= 85 * (na + nb - k)),
+        u AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
+        r AS (SELECT doc_id AS id, doc_id AS c FROM documents UNION SELECT u.b, r.c FROM r JOIN u ON r.id = u.a)
+        SELECT s.doc_id, CAST(len(s.s) AS BIGINT) AS n_shingles, min(r.c) AS component_id FROM s JOIN r ON r.id = s.doc_id GROUP BY s.doc_id, s.s""",
     "op3_exact_dedup": f"""
         WITH t AS (SELECT doc_id, sha256(regexp_replace(coalesce(text, ''), {WHITE}, ' ', 'g')) AS text_sha256 FROM documents)
         SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = min(doc_id) OVER w AS kept, text_sha256
