@@ -122,3 +122,19 @@ def grouped(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     v = values[order]
     start = np.flatnonzero(np.r_[True, v[1:] != v[:-1]]) if len(v) else np.zeros(0, np.int64)
     return order, start, np.diff(np.r_[start, len(v)])
+
+
+def mix(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0x7FB5D329728EA185)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x81DADEF4BC2DD44D)
+    return x ^ (x >> np.uint64(33))
+
+
+def range_owner(keys: np.ndarray, owners: int) -> np.ndarray:
+    """Owner of each 64-bit key; sorted keys have sorted owners."""
+    return (((keys >> np.uint64(32)) * np.uint64(owners)) >> np.uint64(32)).astype(np.int64)
+
+
+def in_order(table: pa.Table) -> list[tuple]:
+    """(doc_id, text bytes) of a block in an order that does not depend on the shuffle."""
+    return sorted(zip(table["doc_id"].to_pylist(), texts_of(table)), key=lambda r: (r[0] is None, r[0] or 0, r[1]))

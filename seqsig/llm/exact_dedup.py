@@ -53,9 +53,41 @@ def normalised(text: bytes) -> bytes:
     return RUNS.sub(b" ", text)
 
 
-def _owners(fps: np.ndarray, owners: int) -> np.ndarray:
-    """Range owner of each fingerprint."""
-    return ((fps >> np.uint64(32)) * np.uint64(owners)) >> np.uint64(32)
+def post(block: int, keys: np.ndarray, many: np.ndarray, owners: int) -> pa.Table:
+    """A block's sorted distinct keys, Golomb-coded, and whether it holds each more than once."""
+    to = C.range_owner(keys, owners)
+    cut = np.searchsorted(to, np.arange(owners + 1))
+    made = {}
+    for b, (i, j) in enumerate(zip(cut, cut[1:])):
+        if j > i:
+            coded = golomb_encode(keys[i:j])
+            made[b] = np.int64(len(coded)).tobytes() + coded + np.packbits(many[i:j]).tobytes()
+    return C.blobs(block, made)
+
+
+def mark(table: pa.Table) -> pa.Table:
+    """An owner's bitmaps: which keys are held more than once anywhere."""
+    parts, own = [], []
+    for block, bucket, body in C.sent(table):
+        size = int(np.frombuffer(body, np.int64, 1)[0])
+        keys = golomb_decode(body[8 : 8 + size])
+        own.append((block, len(keys)))
+        parts.append((keys, np.unpackbits(np.frombuffer(body, np.uint8, offset=8 + size), count=len(keys))))
+    keys, many = (np.concatenate(x) for x in zip(*parts))
+    _, at, count = np.unique(keys, return_inverse=True, return_counts=True)
+    dup = (count[at] > 1) | (np.bincount(at, many) > 0)[at]
+    cut = np.cumsum([0, *(n for _, n in own)])
+    return C.replies(bucket, [(block, np.packbits(dup[i:j]).tobytes()) for (block, _), i, j in zip(own, cut, cut[1:])])
+
+
+def marked(keys: np.ndarray, back: pa.Table, owners: int) -> np.ndarray:
+    """The bitmaps' answer for the keys that post() sent."""
+    to = C.range_owner(keys, owners)
+    flag = np.zeros(len(keys), bool)
+    for _, bucket, body in C.sent(back):
+        i, j = np.searchsorted(to, [bucket, bucket + 1])
+        flag[i:j] = np.unpackbits(np.frombuffer(body, np.uint8), count=j - i)
+    return flag
 
 
 def _fingerprints(table: pa.Table) -> tuple[list[bytes], np.ndarray]:
@@ -73,41 +105,20 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     base = C.dealt(docs, blocks, id_col, text_col)
 
     def first(table: pa.Table) -> pa.Table:
-        block = table["block"][0].as_py()
-        fps, n = np.unique(_fingerprints(table)[1], return_counts=True)
-        to = _owners(fps, owners).astype(np.int64)
-        cut = np.searchsorted(to, np.arange(owners + 1))
-        return C.blobs(block, {b: np.int64(len(g := golomb_encode(fps[i:j]))).tobytes() + g + np.packbits(n[i:j] > 1).tobytes() for b, (i, j) in enumerate(zip(cut, cut[1:])) if j > i})
-
-    def owner(table: pa.Table) -> pa.Table:
-        parts, own = [], []
-        for block, bucket, body in C.sent(table):
-            size = int(np.frombuffer(body, np.int64, 1)[0])
-            fps = golomb_decode(body[8 : 8 + size])
-            own.append((block, len(fps)))
-            parts.append((fps, np.unpackbits(np.frombuffer(body, np.uint8, offset=8 + size), count=len(fps))))
-        fps, many = (np.concatenate(x) for x in zip(*parts))
-        _, at, count = np.unique(fps, return_inverse=True, return_counts=True)
-        dup = (count[at] > 1) | (np.bincount(at, many) > 0)[at]
-        cut = np.cumsum([0, *(n for _, n in own)])
-        return C.replies(bucket, [(block, np.packbits(dup[i:j]).tobytes()) for (block, _), i, j in zip(own, cut, cut[1:])])
+        keys, n = np.unique(_fingerprints(table)[1], return_counts=True)
+        return post(table["block"][0].as_py(), keys, n > 1, owners)
 
     def last(table: pa.Table, back: pa.Table) -> pa.Table:
         texts, fps = _fingerprints(table)
-        distinct, at = np.unique(fps, return_inverse=True)
-        to = _owners(distinct, owners).astype(np.int64)
-        flag = np.zeros(len(distinct), bool)
-        for _, bucket, body in C.sent(back):
-            i, j = np.searchsorted(to, [bucket, bucket + 1])
-            flag[i:j] = np.unpackbits(np.frombuffer(body, np.uint8), count=j - i)
-        suspect = flag[at]
+        keys, at = np.unique(fps, return_inverse=True)
+        suspect = marked(keys, back, owners)[at]
         return pa.table({
             "doc_id": table["doc_id"], "fp": pa.array(fps.view(np.int64)),
             "sha": pa.array([hashlib.sha256(t).hexdigest() for t in texts], pa.string()),
             "suspect": pa.array([t.decode() if s else None for t, s in zip(texts, suspect)], pa.string()),
         })
 
-    rows = C.materialise(C.answer(base, C.ask(base, first, owner), last, ROW), "exact")
+    rows = C.materialise(C.answer(base, C.ask(base, first, mark), last, ROW), "exact")
     verified = (
         rows.where(F.col("suspect").isNotNull()).groupBy("fp", "sha", "suspect")
         .agg(F.min("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))

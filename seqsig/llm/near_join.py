@@ -27,6 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 
 from . import common as C
+from .common import mix
 from .graph import components
 
 SKETCH = 22
@@ -41,12 +42,6 @@ class _Hash(dict):
         return h
 
 
-def mix(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(31))) * np.uint64(0x7FB5D329728EA185)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x81DADEF4BC2DD44D)
-    return x ^ (x >> np.uint64(33))
-
-
 def shingle_sets(texts: list[bytes], width: int) -> list[np.ndarray]:
     """Sorted distinct n-gram hashes of each text."""
     known, mult, out = _Hash(), np.uint64(0x9FB21C651E98DF25), []

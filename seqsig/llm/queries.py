@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, decontaminate, exact_dedup, language_id, near_join
+from . import byte_bpe, context_mixing, decontaminate, exact_dedup, language_id, near_join
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -33,11 +33,15 @@ def op1_decontaminate(spark, sf_dir):
     return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op2_context_mixing(spark, sf_dir):
+    return context_mixing.lm_scores(table(spark, sf_dir, "documents"), remainder(5) == 1)
+
+
 def op9_ngram_jaccard(spark, sf_dir):
     return near_join.near_components(table(spark, sf_dir, "documents"), width=4, percent=85)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontaminate, op3_exact_dedup, op5_byte_bpe, op8_language_id, op9_ngram_jaccard)}
+QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_context_mixing, op3_exact_dedup, op5_byte_bpe, op8_language_id, op9_ngram_jaccard)}
 
 WHITE = r"'[\x20\x09-\x0D]+'"
 ORACLE = {
