@@ -230,7 +230,7 @@ class Vocabulary:
 class Encoder:
     """Texts to little-endian unsigned 32-bit ids."""
 
-    def __init__(self, lines: bytes, pattern: str, memo: int = 500_000, short: int = 64) -> None:
+    def __init__(self, lines: bytes, pattern: str, memo: int = 700_000, short: int = 64) -> None:
         self.vocabulary, self.pattern, self.most, self.short = Vocabulary(lines), regex.compile(pattern), memo, short
         self.memo: dict[str, bytes] = {}
         self.spaced = regex.compile(r"\s ")

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, context_mixing, decontaminate, exact_dedup, language_id, near_join
+from . import byte_bpe, context_mixing, decontaminate, exact_dedup, language_id, near_join, repeated_windows
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -37,14 +37,32 @@ def op2_context_mixing(spark, sf_dir):
     return context_mixing.lm_scores(table(spark, sf_dir, "documents"), remainder(5) == 1)
 
 
+def op4_repeated_windows(spark, sf_dir):
+    return repeated_windows.repeat_digests(table(spark, sf_dir, "documents"), width=200)
+
+
 def op9_ngram_jaccard(spark, sf_dir):
     return near_join.near_components(table(spark, sf_dir, "documents"), width=4, percent=85)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_context_mixing, op3_exact_dedup, op5_byte_bpe, op8_language_id, op9_ngram_jaccard)}
+QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_context_mixing, op3_exact_dedup, op4_repeated_windows, op5_byte_bpe, op8_language_id, op9_ngram_jaccard)}
 
 WHITE = r"'[\x20\x09-\x0D]+'"
 ORACLE = {
+    "op4_repeated_windows": """
+        WITH d AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+        w AS (SELECT r, unnest(range(0, length(h) // 2 - 199)) AS i, h FROM d WHERE length(h) >= 400),
+        k AS (SELECT r, i, md5(substr(h, 2 * i + 1, 400)) AS m FROM w),
+        t AS (SELECT r, i FROM k JOIN (SELECT m FROM k GROUP BY m HAVING count(*) > 1) USING (m)),
+        f AS (SELECT r, i, CASE WHEN i > lag(i) OVER (PARTITION BY r ORDER BY i) + 200 THEN 1 ELSE 0 END AS new FROM t),
+        g AS (SELECT r, i, sum(new) OVER (PARTITION BY r ORDER BY i) AS g FROM f),
+        p AS (SELECT r, min(i) AS a, max(i) + 200 AS b FROM g GROUP BY r, g),
+        q AS (SELECT r, sum(b - a) AS n_removed, count(*) AS n_spans, list(struct_pack(a := a, b := b) ORDER BY a) AS l FROM p GROUP BY r)
+        SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, coalesce(n_spans, 0) AS n_spans,
+            CASE WHEN l IS NULL THEN sha256(unhex(h)) ELSE sha256(unhex(concat(
+                array_to_string(list_transform(range(1, len(l) + 1), lambda x: substr(h, 2 * (CASE WHEN x = 1 THEN 0 ELSE l[x - 1].b END) + 1, 2 * (l[x].a - (CASE WHEN x = 1 THEN 0 ELSE l[x - 1].b END)))), ''),
+                substr(h, 2 * l[len(l)].b + 1)))) END AS kept_sha256
+        FROM d LEFT JOIN q USING (r)""",
     "op9_ngram_jaccard": f"""
         WITH RECURSIVE w AS (
             SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {WHITE}), lambda x: x <> '') AS l FROM documents),
