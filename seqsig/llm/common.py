@@ -92,6 +92,11 @@ def unpack(blob: bytes) -> list[np.ndarray]:
     return out
 
 
+def small(df: DataFrame, most: int = 100_000) -> DataFrame:
+    """Broadcast df after counting that it has at most `most` (narrow) rows; else leave the join to the planner."""
+    return F.broadcast(df) if df.count() <= most else df
+
+
 def blobs(block: int, made: dict[int, bytes]) -> pa.Table:
     keys = sorted(made)
     return pa.table({"block": pa.array([block] * len(keys), pa.int32()), "bucket": pa.array(keys, pa.int32()), "body": pa.array([made[k] for k in keys], pa.binary())})

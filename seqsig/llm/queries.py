@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, context_mixing, decontaminate, exact_dedup, language_id, near_join, repeated_windows
+from . import byte_bpe, compaction, context_mixing, decontaminate, exact_dedup, language_id, line_templates, near_join, repeated_windows, site_tree
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -41,11 +41,23 @@ def op4_repeated_windows(spark, sf_dir):
     return repeated_windows.repeat_digests(table(spark, sf_dir, "documents"), width=200)
 
 
+def op6_line_templates(spark, sf_dir):
+    return line_templates.template_digests(table(spark, sf_dir, "documents"))
+
+
+def op7_site_tree(spark, sf_dir):
+    return site_tree.extract(table(spark, sf_dir, "pages"))
+
+
 def op9_ngram_jaccard(spark, sf_dir):
     return near_join.near_components(table(spark, sf_dir, "documents"), width=4, percent=85)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_context_mixing, op3_exact_dedup, op4_repeated_windows, op5_byte_bpe, op8_language_id, op9_ngram_jaccard)}
+def op10_compaction(spark, sf_dir):
+    return compaction.compacted(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_context_mixing, op3_exact_dedup, op4_repeated_windows, op5_byte_bpe, op6_line_templates, op7_site_tree, op8_language_id, op9_ngram_jaccard, op10_compaction)}
 
 WHITE = r"'[\x20\x09-\x0D]+'"
 ORACLE = {
@@ -81,3 +93,23 @@ ORACLE = {
         SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = min(doc_id) OVER w AS kept, text_sha256
         FROM t WINDOW w AS (PARTITION BY text_sha256)""",
 }
+
+
+def _compaction_sql(rounds: int = 12, fan: int = 4, base: int = 256 << 10, target: int = 32 << 20) -> str:
+    """The same rounds as CTEs."""
+    tier = " + ".join(f"(b >= {base * fan**k})::INT" for k in range(20))
+    out = ["a AS (SELECT doc_id, coalesce(doc_id // 256, -1) AS shard, coalesce(strlen(text), 0) AS b, sha256(text) AS text_sha256 FROM documents)", "s0 AS (SELECT shard, shard AS into_, sum(b) AS b FROM a GROUP BY 1, 2)"]
+    for i in range(rounds):
+        out += [
+            f"g{i} AS (SELECT into_, CASE WHEN sum(b) >= {target} THEN -1 ELSE 0 END AS full_, sum(b) AS b FROM s{i} GROUP BY 1)",
+            f"t{i} AS (SELECT into_, CASE WHEN full_ < 0 THEN -1 ELSE {tier} END AS tier, into_ // 4096 AS seg FROM g{i})",
+            f"r{i} AS (SELECT into_, tier, seg, (row_number() OVER (PARTITION BY tier, seg ORDER BY into_) - 1) // {fan} AS run FROM t{i})",
+            f"m{i} AS (SELECT into_, CASE WHEN tier >= 0 AND count(*) OVER w = {fan} THEN min(into_) OVER w ELSE into_ END AS to_ FROM r{i} WINDOW w AS (PARTITION BY tier, seg, run))",
+            f"s{i + 1} AS (SELECT shard, to_ AS into_, b FROM s{i} JOIN m{i} USING (into_))",
+        ]
+    return "WITH " + ", ".join(out) + f""", z AS (SELECT into_, sum(b) AS shard_bytes, count(*) AS arrivals FROM s{rounds} GROUP BY 1)
+        SELECT doc_id, into_ AS shard, count(*) OVER (PARTITION BY into_) AS shard_rows, CAST(shard_bytes AS BIGINT) AS shard_bytes, arrivals, text_sha256
+        FROM a JOIN s{rounds} USING (shard) JOIN z USING (into_)"""
+
+
+ORACLE["op10_compaction"] = _compaction_sql()
