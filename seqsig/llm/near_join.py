@@ -16,7 +16,8 @@ different components is lost, and none is assumed.
 
 A set is empty for null, empty or white-space-only text, and links with nothing;
 with fewer words than n the whole sequence is the one element. Rows with a null
-doc_id take part like others (the least non-null id names a component).
+doc_id take part like others (the least non-null id names a component); rows
+that share a doc_id are parts of one document and share its component.
 """
 
 from __future__ import annotations
@@ -30,10 +31,11 @@ from . import common as C
 from .common import mix
 from .graph import components
 
-SKETCH = 22
+SKETCH = 23
+FILTER_BITS = 25
 SLICES = 16
 SEEDS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
-MADE = "doc_id long, fa long, fb long, n long, grp long, sig binary, shared binary, items binary"
+MADE = "doc_id long, fa long, fb long, n long, grp long, sig binary, shared binary"
 
 
 class _Hash(dict):
@@ -186,34 +188,88 @@ def candidate_pairs(cand: DataFrame, owners: int, percent: int) -> DataFrame:
     return cand.mapInArrow(lambda it: _postings(it, owners, with_comp), C.BLOB).groupBy("bucket").applyInArrow(owner, "a long, b long").where("a < b").distinct()
 
 
-def verified(pairs: DataFrame, cand: DataFrame, percent: int) -> DataFrame:
+def id_filter(ids: DataFrame) -> bytes:
+    """Bloom filter of the single column of ids, 2^25 bits whatever their number: built by 16 owners, 4 MB in all."""
+    cut = FILTER_BITS - 4
+
+    def slots(batches):
+        for batch in batches:
+            h = mix(batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64))
+            at = np.unique(np.concatenate([(h >> np.uint64(64 - FILTER_BITS)), (h & np.uint64((1 << FILTER_BITS) - 1))]).astype(np.int64))
+            made = {int(o): C.pack((at[at >> cut == o] & ((1 << cut) - 1)).astype(np.int32)) for o in np.unique(at >> cut)}
+            yield from C.blobs(0, made).to_batches()
+
+    def owner(table: pa.Table) -> pa.Table:
+        bits = np.zeros(1 << cut, np.uint8)
+        for _, bucket, body in C.sent(table):
+            bits[C.unpack(body)[0]] = 1
+        return C.replies(bucket, [(0, C.pack(np.packbits(bits)))])
+
+    out = np.zeros((16, 1 << (cut - 3)), np.uint8)
+    for r in ids.mapInArrow(slots, C.BLOB).groupBy("bucket").applyInArrow(owner, C.BLOB).collect():
+        out[r["bucket"]] = C.unpack(r["body"])[0]
+    return out.tobytes()
+
+
+def in_filter(bits: np.ndarray, ids: np.ndarray) -> np.ndarray:
+    h = mix(ids.astype(np.int64).view(np.uint64))
+    ok = np.ones(len(ids), bool)
+    for at in (h >> np.uint64(64 - FILTER_BITS), h & np.uint64((1 << FILTER_BITS) - 1)):
+        at = at.astype(np.int64)
+        ok &= (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 == 1
+    return ok
+
+
+def sets_of(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
+    """(rep, items) of the documents in ids: the texts are read again where they lie and all others dropped there."""
+    shipped = docs.sparkSession.sparkContext.broadcast(id_filter(ids))
+    src = docs.select(F.col("doc_id").alias("rep"), "text").where("rep IS NOT NULL")
+
+    def run(batches):
+        bits = np.frombuffer(shipped.value, np.uint8)
+        for batch in batches:
+            batch = batch.filter(pa.array(in_filter(bits, batch.column("rep").to_numpy(zero_copy_only=False))))
+            for i in range(0, batch.num_rows, 512):
+                part = batch.slice(i, 512)
+                sets = shingle_sets(part.column("text").cast(pa.binary()).to_pylist(), width)
+                yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([x.tobytes() for x in sets], pa.binary())], names=["rep", "items"])
+
+    return src.mapInArrow(run, "rep long, items binary")
+
+
+def verified(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """The pairs whose whole sets reach the threshold. A set is sent once a pair, and once more for each left side."""
-    right = pairs.join(cand.select(F.col("rep").alias("b"), F.col("items").alias("other")), "b").select(F.col("a").alias("key"), "b", F.col("other").alias("items"))
-    left = pairs.select(F.col("a").alias("rep")).distinct().join(cand.select("rep", "items"), "rep").select(F.col("rep").alias("key"), F.lit(None).cast("long").alias("b"), "items")
-    parts = max(16, C.input_bytes(cand) >> 20)
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
+    sets = C.materialise(sets_of(docs, ids, width).join(ids, "rep", "left_semi"), "sets")
+    right = pairs.join(sets.select(F.col("rep").alias("b"), "items"), "b").select(F.col("a").alias("key"), "b", "items")
+    left = pairs.select(F.col("a").alias("rep")).distinct().join(sets, "rep").select(F.col("rep").alias("key"), F.lit(None).cast("long").alias("b"), "items")
+    parts = max(16, C.input_bytes(sets) >> 20)
     dealt = right.union(left).repartition(int(parts), "key").sortWithinPartitions("key", F.col("b").asc_nulls_first())
 
     def run(batches):
-        key, own = None, None
+        key, own = None, []
         for batch in batches:
             keep_a, keep_b = [], []
             for k, b, raw in zip(*(batch.column(i).to_pylist() for i in range(3))):
                 items = np.frombuffer(raw, np.uint64)
                 if b is None:
-                    key, own = k, items
+                    own = [*own, items] if key == k else [items]
+                    key = k
                     continue
                 assert key == k
-                both = len(np.intersect1d(own, items, assume_unique=True))
-                if 100 * both >= percent * (len(own) + len(items) - both):
-                    keep_a.append(k)
-                    keep_b.append(b)
+                for mine in own:
+                    both = len(np.intersect1d(mine, items, assume_unique=True))
+                    if 100 * both >= percent * (len(mine) + len(items) - both):
+                        keep_a.append(k)
+                        keep_b.append(b)
+                        break
             yield pa.RecordBatch.from_arrays([pa.array(keep_a, pa.int64()), pa.array(keep_b, pa.int64())], names=["a", "b"])
 
     return dealt.mapInArrow(run, "a long, b long")
 
 
 def count_sketch(docs: DataFrame, width: int, text_col: str = "text") -> bytes:
-    """Documents by hash slot of their n-grams, over all documents: 2^22 counts whatever the input, so it may be broadcast."""
+    """Documents by hash slot of their n-grams, over all documents: 2^23 counts whatever the input, so it may be broadcast."""
     cells = 1 << SKETCH
     src = docs.select(F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
@@ -232,7 +288,7 @@ def count_sketch(docs: DataFrame, width: int, text_col: str = "text") -> bytes:
         level = np.round(np.log2(add.astype(np.float64) + 1) * 8).astype(np.uint8)
         return C.replies(table["bucket"][0].as_py(), [(0, C.pack(level))])
 
-    rows = src.mapInArrow(local, C.BLOB).groupBy("bucket").applyInArrow(total, C.BLOB).collect()  # 16 rows, 4 MB
+    rows = src.mapInArrow(local, C.BLOB).groupBy("bucket").applyInArrow(total, C.BLOB).collect()  # 16 rows, 8 MB
     return b"".join(C.unpack(r["body"])[0].tobytes() for r in sorted(rows, key=lambda r: r["bucket"])) or bytes(cells)
 
 
@@ -243,6 +299,7 @@ def near_components(docs: DataFrame, width: int = 4, percent: int = 85, id_col:
     owners = blocks
     shipped = spark.sparkContext.broadcast(count_sketch(docs, width, text_col))
     base = C.dealt(docs, blocks, id_col, text_col)
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
     def prefixes(sets):
         level = np.frombuffer(shipped.value, np.uint8)
@@ -323,30 +380,30 @@ def near_components(docs: DataFrame, width: int = 4, percent: int = 85, id_col:
         for i, g in enumerate(np.unique(who)):
             a, b = np.searchsorted(who, [g, g + 1])
             hits[int(keys[g])] = x[a:b].tobytes()
-        rows = {k: [] for k in ("fa", "fb", "n", "grp", "sig", "shared", "items")}
+        rows = {k: [] for k in ("fa", "fb", "n", "grp", "sig", "shared")}
         seen = set()
         for s, g in zip(sets, groups.tolist()):
             fa = int(mix(s + np.uint64(SEEDS[0])).sum(dtype=np.uint64).view(np.int64)) if len(s) else 0
             fb = int(mix(s * np.uint64(SEEDS[1])).sum(dtype=np.uint64).view(np.int64)) if len(s) else 0
             new = g in hits and (fa, fb) not in seen
             seen.add((fa, fb))
-            for k, v in (("fa", fa), ("fb", fb), ("n", len(s)), ("grp", np.uint64(g).view(np.int64)), ("sig", signature(s).tobytes() if new else None), ("shared", hits[g] if new else None), ("items", s.tobytes() if new else None)):
+            for k, v in (("fa", fa), ("fb", fb), ("n", len(s)), ("grp", np.uint64(g).view(np.int64)), ("sig", signature(s).tobytes() if new else None), ("shared", hits[g] if new else None)):
                 rows[k].append(v)
-        kinds = {"sig": pa.binary(), "shared": pa.binary(), "items": pa.binary()}
+        kinds = {"sig": pa.binary(), "shared": pa.binary()}
         return pa.table({"doc_id": table["doc_id"]} | {k: pa.array(v, kinds.get(k, pa.int64())) for k, v in rows.items()})
 
     made = C.materialise(C.answer(base, C.ask(base, first, owner), last, MADE), "near")
     ident = made.where("n > 0").groupBy("fa", "fb").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"))
-    one = made.where(F.col("items").isNotNull()).groupBy("fa", "fb").agg(*(F.first(c).alias(c) for c in ("n", "grp", "sig", "shared", "items")))
+    one = made.where(F.col("sig").isNotNull()).groupBy("fa", "fb").agg(*(F.first(c).alias(c) for c in ("n", "grp", "sig", "shared")))
     # a class whose ids are all null cannot be named; it stays out of the join
-    cand = C.materialise(one.join(ident.where("rep IS NOT NULL"), ["fa", "fb"]).select("rep", "n", "grp", "sig", "shared", "items"), "cand")
-    pairs = C.materialise(candidate_pairs(cand.drop("items"), owners, percent), "pairs")
-    links = C.materialise(verified(pairs, cand, percent), "links")
+    cand = C.materialise(one.join(ident.where("rep IS NOT NULL"), ["fa", "fb"]).select("rep", "n", "grp", "sig", "shared"), "cand")
+    pairs = C.materialise(candidate_pairs(cand, owners, percent), "pairs")
+    links = C.materialise(verified(pairs, texts, width, percent), "links")
     comp = components(links)
     # every pair that crosses the components found so far
     named = cand.join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("component", "rep")).drop("component")
-    rest = C.materialise(candidate_pairs(named.drop("items"), owners, percent).join(pairs, ["a", "b"], "left_anti"), "pairs")
-    new = C.materialise(verified(rest, cand, percent), "links")
+    rest = C.materialise(candidate_pairs(named, owners, percent).join(pairs, ["a", "b"], "left_anti"), "pairs")
+    new = C.materialise(verified(rest, texts, width, percent), "links")
     if not new.isEmpty():
         comp = components(links.union(new))
     classes = ident.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("fa", "fb", F.coalesce("component", "rep").alias("cid"))
