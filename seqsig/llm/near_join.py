@@ -34,6 +34,7 @@ from .graph import components
 SKETCH = 23
 FILTER_BITS = 25
 SLICES = 16
+LARGE = 1500
 SEEDS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 MADE = "doc_id long, fa long, fb long, n long, grp long, sig binary, shared binary"
 
@@ -71,69 +72,85 @@ def least_overlap(total: np.ndarray, percent: int) -> np.ndarray:
     return -(-percent * total // (100 + percent))
 
 
-def signature(items: np.ndarray) -> np.ndarray:
-    """Parity of the elements in 256 cells: |x ^ y| is at least the signatures' Hamming distance."""
-    cells = np.bincount(((items >> np.uint64(11)) & np.uint64(255)).astype(np.int64), minlength=256) & 1
-    return np.packbits(cells.astype(np.uint8)).view(np.uint64)
+def signature(items: np.ndarray) -> bytes:
+    """Parity of the elements in 1024 cells (large sets: 4096): |x ^ y| is at least the signatures' Hamming distance."""
+    cells = 4096 if len(items) > LARGE else 1024
+    odd = np.bincount(((items >> np.uint64(11)) & np.uint64(cells - 1)).astype(np.int64), minlength=cells) & 1
+    return np.packbits(odd.astype(np.uint8)).tobytes()
 
 
-def _able(n, sig, i, j, percent):
-    """Do members i and j pass the size bound and the signature bound?"""
-    a, b = n[i], n[j]
-    ok = 100 * np.minimum(a, b) >= percent * np.maximum(a, b)
-    ham = np.bitwise_count(sig[i] ^ sig[j]).sum(-1, dtype=np.int64)
-    return ok & (2 * least_overlap(a + b, percent) <= a + b - ham)
+class Members:
+    """Candidates at an owner: sizes, signatures, components; compared by exact bounds."""
 
+    def __init__(self, rep, n, grp, sig, wide, comp) -> None:
+        self.rep, self.n, self.grp, self.comp = rep, n, grp, comp
+        self.sig = sig.reshape(-1, 16)
+        self.wide = wide.reshape(-1, 64)
+        self.row = np.cumsum(n > LARGE) - 1  # of a large member in `wide`
 
-def _edges(start: np.ndarray, size: np.ndarray, n, sig, comp, percent: int):
-    """Pairs of members (positions in the sorted postings) to verify.
+    def able(self, i: np.ndarray, j: np.ndarray, percent: int) -> np.ndarray:
+        """Do members i and j pass the size bound and the signature bounds?"""
+        a, b = self.n[i], self.n[j]
+        most = a + b - 2 * least_overlap(a + b, percent)  # of the symmetric difference
+        ok = 100 * np.minimum(a, b) >= percent * np.maximum(a, b)
+        at = np.flatnonzero(ok)
+        ok[at] = np.bitwise_count(self.sig[i[at]] ^ self.sig[j[at]]).sum(-1, dtype=np.int64) <= most[at]
+        at = np.flatnonzero(ok & (a > LARGE) & (b > LARGE))
+        if len(at):
+            ok[at] = np.bitwise_count(self.wide[self.row[i[at]]] ^ self.wide[self.row[j[at]]]).sum(-1, dtype=np.int64) <= most[at]
+        return ok
 
-    comp None: each member with the first earlier one that passes. Else all that pass and cross components.
+
+def _edges(start: np.ndarray, size: np.ndarray, who: np.ndarray, members: Members, percent: int, mode: str):
+    """Pairs of postings to verify, within runs of one element; who: the member of each posting.
+
+    'lead': each member with the first earlier one that passes. 'first': with the first earlier one of every other
+    component. 'all': with every earlier one of another component.
     """
-    got = []
+    comp = members.comp[who]
+    got = [np.zeros((2, 0), np.int64)]
     small = size <= 8
     s, z = start[small], size[small]
-    best = np.full(len(n), -1, np.int64)
     for d in range(1, 8):
         runs = z > d
         if not runs.any():
             break
         first, count = s[runs], z[runs] - d
-        lead = np.repeat(first, count) + (np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count))
-        j = lead + d
-        ok = _able(n, sig, lead, j, percent)
-        if comp is None:
-            best[j[ok]] = lead[ok]
-        else:
-            ok &= comp[lead] != comp[j]
-            got.append(np.stack([lead[ok], j[ok]]))
+        i = np.repeat(first, count) + (np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count))
+        if mode != "lead":
+            i = i[comp[i] != comp[i + d]]
+        ok = members.able(who[i], who[i + d], percent)
+        got.append(np.stack([i[ok], i[ok] + d]))
     for a, m in zip(start[~small], size[~small]):
         every = np.arange(a, a + m)
+        if mode != "lead" and (comp[every] == comp[a]).all():
+            continue
         for at in range(1, m, 64):
-            i = every[at : min(m, at + 64)]
-            if comp is not None and (comp[every[: i[-1] - a + 1]] == comp[a]).all():
-                continue
-            for low in range(0, int(i[-1] - a), 4096):  # earlier members, a slab at a time
-                j = every[low : min(low + 4096, int(i[-1] - a))]
-                todo = i[best[i] < 0] if comp is None else i
-                if not len(todo):
-                    break
+            todo = every[at : min(m, at + 64)]
+            for low in range(0, int(todo[-1] - a), 4096):  # earlier members, a slab at a time
+                j = every[low : min(low + 4096, int(todo[-1] - a))]
                 ii, jj = np.broadcast_arrays(todo[:, None], j[None, :])
-                ok = (jj < ii) if comp is None else (jj < ii) & (comp[ii] != comp[jj])
+                ok = (jj < ii) if mode == "lead" else (jj < ii) & (comp[ii] != comp[jj])
                 x, y = np.nonzero(ok)
                 p, q = todo[x], j[y]
-                good = _able(n, sig, p, q, percent)
+                good = members.able(who[p], who[q], percent)
                 p, q = p[good], q[good]
-                if comp is None:
-                    who, at_ = np.unique(p, return_index=True)
-                    best[who] = q[at_]
-                elif len(p):
-                    got.append(np.stack([q, p]))
-    if comp is None:
-        j = np.flatnonzero(best >= 0)
-        return best[j], j
-    got = np.concatenate(got, 1) if got else np.zeros((2, 0), np.int64)
-    return got[0], got[1]
+                if mode == "lead":
+                    p, first = np.unique(p, return_index=True)
+                    q = q[first]
+                    todo = todo[~np.isin(todo, p)]
+                got.append(np.stack([q, p]))
+                if not len(todo):
+                    break
+            # else every member has its leader
+    i, j = np.concatenate(got, 1)
+    if mode != "all" and len(i):
+        other = comp[i] if mode == "first" else np.zeros(len(i), np.int64)
+        order = np.lexsort((i, other, j))
+        i, j, other = i[order], j[order], other[order]
+        head = np.r_[True, (j[1:] != j[:-1]) | (other[1:] != other[:-1])]
+        i, j = i[head], j[head]
+    return i, j
 
 
 def _postings(batches, owners: int, with_comp: bool):
@@ -149,23 +166,25 @@ def _postings(batches, owners: int, with_comp: bool):
         order = np.argsort(to, kind="stable")
         cut = np.searchsorted(to[order], np.arange(owners + 1))
         reps, sizes, grp = rep.to_numpy(), n.to_numpy(), batch.column("grp").to_numpy()
-        sigs = np.frombuffer(b"".join(sig.to_pylist()), np.uint64).reshape(-1, 4)
+        raw = sig.to_pylist()
+        narrow = np.array([np.bitwise_xor.reduce(np.frombuffer(x, np.uint64).reshape(-1, 16), 0) for x in raw]).reshape(-1, 16)  # parities fold
         for b in range(owners):
             pick = order[cut[b] : cut[b + 1]]
             if len(pick):
                 who, local = np.unique(at[pick], return_inverse=True)
-                made[b] = C.pack(item[pick], local.astype(np.int32), reps[who], sizes[who], grp[who], sigs[who].ravel(), comp[who])
+                wide = b"".join(raw[w] for w in who if sizes[w] > LARGE)
+                made[b] = C.pack(item[pick], local.astype(np.int32), reps[who], sizes[who], grp[who], narrow[who].ravel(), np.frombuffer(wide, np.uint64), comp[who])
         if made:
             for out in C.blobs(0, made).to_batches():
                 yield out
 
 
-def candidate_pairs(cand: DataFrame, owners: int, percent: int) -> DataFrame:
-    """Distinct (a, b), a < b, of rep ids to verify; with a column comp only pairs across components."""
+def candidate_pairs(cand: DataFrame, owners: int, percent: int, mode: str = "lead") -> DataFrame:
+    """Distinct (a, b), a < b, of rep ids to verify; modes other than 'lead' need a column comp and cross components only."""
     with_comp = "comp" in cand.columns
 
     def owner(table: pa.Table) -> pa.Table:
-        parts = [[] for _ in range(7)]
+        parts = [[] for _ in range(8)]
         base = 0
         for _, _, body in C.sent(table):
             got = C.unpack(body)
@@ -173,14 +192,13 @@ def candidate_pairs(cand: DataFrame, owners: int, percent: int) -> DataFrame:
             base += len(got[2])
             for p, x in zip(parts, got):
                 p.append(x)
-        item, local, rep, n, grp, sig, comp = (np.concatenate(p) for p in parts)
-        sig = sig.reshape(-1, 4)
+        item, local, rep, n, grp, sig, wide, comp = (np.concatenate(p) for p in parts)
         order = np.lexsort((rep[local], grp[local], item))  # members of a group stand together
         item, local = item[order], local[order]
         start = np.flatnonzero(np.r_[True, item[1:] != item[:-1]])
         size = np.diff(np.r_[start, len(item)])
         keep = size > 1
-        i, j = _edges(start[keep], size[keep], n[local], sig[local], comp[local] if with_comp else None, percent)
+        i, j = _edges(start[keep], size[keep], local, Members(rep, n, grp, sig, wide, comp), percent, mode)
         a, b = rep[local[i]], rep[local[j]]
         pair = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
         return pa.table({"a": pa.array(pair[0], pa.int64()), "b": pa.array(pair[1], pa.int64())})
@@ -387,7 +405,7 @@ def near_components(docs: DataFrame, width: int = 4, percent: int = 85, id_col:
             fb = int(mix(s * np.uint64(SEEDS[1])).sum(dtype=np.uint64).view(np.int64)) if len(s) else 0
             new = g in hits and (fa, fb) not in seen
             seen.add((fa, fb))
-            for k, v in (("fa", fa), ("fb", fb), ("n", len(s)), ("grp", np.uint64(g).view(np.int64)), ("sig", signature(s).tobytes() if new else None), ("shared", hits[g] if new else None)):
+            for k, v in (("fa", fa), ("fb", fb), ("n", len(s)), ("grp", np.uint64(g).view(np.int64)), ("sig", signature(s) if new else None), ("shared", hits[g] if new else None)):
                 rows[k].append(v)
         kinds = {"sig": pa.binary(), "shared": pa.binary()}
         return pa.table({"doc_id": table["doc_id"]} | {k: pa.array(v, kinds.get(k, pa.int64())) for k, v in rows.items()})
@@ -397,15 +415,20 @@ def near_components(docs: DataFrame, width: int = 4, percent: int = 85, id_col:
     one = made.where(F.col("sig").isNotNull()).groupBy("fa", "fb").agg(*(F.first(c).alias(c) for c in ("n", "grp", "sig", "shared")))
     # a class whose ids are all null cannot be named; it stays out of the join
     cand = C.materialise(one.join(ident.where("rep IS NOT NULL"), ["fa", "fb"]).select("rep", "n", "grp", "sig", "shared"), "cand")
-    pairs = C.materialise(candidate_pairs(cand, owners, percent), "pairs")
-    links = C.materialise(verified(pairs, texts, width, percent), "links")
+    tried = C.materialise(candidate_pairs(cand, owners, percent), "pairs")
+    links = C.materialise(verified(tried, texts, width, percent), "links")
     comp = components(links)
-    # every pair that crosses the components found so far
-    named = cand.join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("component", "rep")).drop("component")
-    rest = C.materialise(candidate_pairs(named, owners, percent).join(pairs, ["a", "b"], "left_anti"), "pairs")
-    new = C.materialise(verified(rest, texts, width, percent), "links")
-    if not new.isEmpty():
-        comp = components(links.union(new))
+    for mode in ("first", "all"):  # after 'all', every pair that could cross the components found before has been verified
+        named = cand.join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("component", "rep")).drop("component")
+        rest = C.materialise(candidate_pairs(named, owners, percent, mode), "cross")
+        rest = C.materialise(rest.join(tried, ["a", "b"], "left_anti"), "pairs")
+        if rest.isEmpty():
+            continue
+        new = C.materialise(verified(rest, texts, width, percent), "links")
+        tried = tried.union(rest)
+        if not new.isEmpty():
+            links = links.union(new)
+            comp = components(links)
     classes = ident.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("fa", "fb", F.coalesce("component", "rep").alias("cid"))
     out = made.where("n > 0").select("doc_id", "fa", "fb", "n").join(classes, ["fa", "fb"])
     empty = made.where("n = 0").select("doc_id", "n", F.col("doc_id").alias("cid"))
