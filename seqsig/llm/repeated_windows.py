@@ -137,6 +137,7 @@ def repeated_spans(docs: DataFrame, last, schema: str, width: int = 200, id_col:
     """`last(doc_ids, texts, removed)` for each block; removed: list of boolean masks over the texts' bytes."""
     blocks = C.block_count(docs, block_bytes)
     owners = blocks
+    sorters = 8 * blocks  # a sorter holds all windows of its anchors as numbers, some ten times their bytes
     base = C.dealt(docs, blocks, id_col, text_col)
 
     def first(table: pa.Table) -> pa.Table:
@@ -153,7 +154,7 @@ def repeated_spans(docs: DataFrame, last, schema: str, width: int = 200, id_col:
         tied = marked(keys, back, owners)[at]
         h, p, n = h[tied], p[tied], n[tied]
         whole = b"".join(texts)
-        to = C.range_owner(h, owners)
+        to = C.range_owner(h, sorters)
         made = {}
         for o in np.unique(to):
             pick = np.flatnonzero(to == o)
