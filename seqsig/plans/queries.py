@@ -438,7 +438,7 @@ def topk_global(spark, sf_dir):
     return longs(sc.select("query_id", "piece_id", "score").orderBy(F.desc("score"), "query_id", "piece_id").limit(25))
 
 
-@query(f"WITH {Q.scored(16)} SELECT query_id, piece_id, (CASE WHEN sc.score IS NULL THEN -n_segments - dims * (SELECT 1 + max(n) FROM post) ELSE sc.score END)::BIGINT AS score FROM (SELECT * FROM qt CROSS JOIN stat) x LEFT JOIN sc USING (query_id, piece_id)".replace("- dims *", "- x.dims *"))
+@query(f"WITH {Q.scored(16)}, x AS (SELECT query_id, piece_id, n_segments, dims AS used FROM qt CROSS JOIN stat) SELECT query_id, piece_id, coalesce(score, -n_segments - used * (SELECT 1 + max(n) FROM post))::BIGINT AS score FROM x LEFT JOIN sc USING (query_id, piece_id)")
 def score_dense_all(spark, sf_dir):
     i = index(spark, sf_dir)
     qpost = S.encode_queries(asked(spark, sf_dir), i).persist()
