@@ -189,7 +189,7 @@ class Vocabulary:
         found = self.pairs.get(key, -1)
         if found == -1:
             found = self.ranks.get(self.bytes_of[a] + self.bytes_of[b])
-            if len(self.pairs) < 400_000:
+            if len(self.pairs) < 50_000:
                 self.pairs[key] = found
         return found
 
@@ -230,7 +230,7 @@ class Vocabulary:
 class Encoder:
     """Texts to little-endian unsigned 32-bit ids."""
 
-    def __init__(self, lines: bytes, pattern: str, memo: int = 700_000, short: int = 64) -> None:
+    def __init__(self, lines: bytes, pattern: str, memo: int = 200_000, short: int = 64) -> None:
         self.vocabulary, self.pattern, self.most, self.short = Vocabulary(lines), regex.compile(pattern), memo, short
         self.memo: dict[str, bytes] = {}
         self.spaced = regex.compile(r"\s ")
@@ -321,7 +321,7 @@ def encode_column(df: DataFrame, lines: bytes, pattern: str, text_col: str = "te
         enc = encoder(key, shipped.value, pattern)
         for batch in batches:
             texts = batch.column("__text").to_pylist()
-            ids = [x for at in range(0, len(texts), 4000) for x in enc.encode_all(texts[at : at + 4000])]
+            ids = [x for at in range(0, len(texts), 1500) for x in enc.encode_all(texts[at : at + 1500])]
             out = [batch.column(i) for i in range(len(keep))]
             out.append(pa.array([len(x) // 4 for x in ids], pa.int64()))
             if with_ids:
