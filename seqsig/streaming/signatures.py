@@ -19,6 +19,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..operators.cluster import Codebook
 from ..sources.collections import BEAT_US, BEATS, ORIGIN_US, TOP
 
+START = f"{ORIGIN_US % BEAT_US // 1_000_000} seconds"  # beats count from the collection's origin, not from 1970
 OUT = "piece_id long, cid int, n int"
 STATE = "pitch int, beat int, tail array<int>"
 
@@ -99,12 +100,12 @@ def run_available(stream: DataFrame, sink=None, name: str | None = None, mode: s
 
 def tumbling(events: DataFrame, width: str = "6480 seconds", late: str = "1 day") -> DataFrame:
     """Notes a beat and user."""
-    return events.withWatermark("ts", late).groupBy(F.window("ts", width), "user_id").agg(F.count(F.lit(1)).alias("notes"))
+    return events.withWatermark("ts", late).groupBy(F.window("ts", width, startTime=START), "user_id").agg(F.count(F.lit(1)).alias("notes"))
 
 
 def sliding(events: DataFrame, width: str = "51840 seconds", step: str = "6480 seconds", late: str = "1 day") -> DataFrame:
     """Events within each W-beat window (W = 8), every beat."""
-    return events.withWatermark("ts", late).groupBy(F.window("ts", width, step)).agg(F.count(F.lit(1)).alias("notes"))
+    return events.withWatermark("ts", late).groupBy(F.window("ts", width, step, START)).agg(F.count(F.lit(1)).alias("notes"))
 
 
 def sessions(events: DataFrame, gap: str = "12 hours", late: str = "1 day") -> DataFrame:
