@@ -19,7 +19,7 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F, types as T
 
 from . import common as C
 
@@ -36,7 +36,7 @@ class ShardedTable:
     """One table under `root`; every change commits a new version."""
 
     def __init__(self, spark: SparkSession, root: str) -> None:
-        self.spark, self.root = spark, root.rstrip("/")
+        self.spark, self.root, self.schema = spark, root.rstrip("/"), None
 
     def versions(self) -> list[int]:
         fs, path = _fs(self.spark, f"{self.root}/manifest")
@@ -66,6 +66,7 @@ class ShardedTable:
     def append(self, df: DataFrame, arrival: Column, size: Column) -> int:
         """Every arrival number becomes one small shard. Input in arrival order needs no shuffle; other input only makes more files a shard."""
         version = (self.versions() or [0])[-1] + 1
+        self.schema = df.schema
         where = self._write(df.withColumn("shard", F.coalesce(arrival.cast("long"), F.lit(-1))), version)
         new = self._read([where], df).withColumn("_bytes", size).groupBy("shard").agg(F.count(F.lit(1)).alias("n_rows"), F.coalesce(F.sum("_bytes"), F.lit(0)).alias("n_bytes"))
         new = new.select("shard", F.lit(version).alias("version"), "n_rows", "n_bytes", F.lit(1).alias("arrivals"))
@@ -75,8 +76,7 @@ class ShardedTable:
     def _read(self, where: list[str], like: DataFrame | None = None) -> DataFrame:
         reader = self.spark.read
         if like is not None:
-            kind = like.schema.add("shard", "long") if "shard" not in like.columns else like.schema
-            reader = reader.schema(kind)
+            reader = reader.schema(T.StructType([*like.schema.fields, T.StructField("shard", T.LongType())]))
         return reader.option("recursiveFileLookup", "false").parquet(*where)
 
     def plan(self, base: int, fan: int, target: int, rounds: int = 16, version: int | None = None) -> DataFrame:
@@ -122,6 +122,8 @@ class ShardedTable:
         for v in sorted(used):
             part = self.spark.read.parquet(f"{self.root}/data/v={v:08d}").withColumns({"shard": F.col("shard").cast("long"), "version": F.lit(v).cast("long")})
             out = part if out is None else out.unionByName(part)
+        if out is None:  # an empty table has no files to tell its columns
+            out = self.spark.createDataFrame([], self.schema or "shard long").select("*", *([] if self.schema is None else [F.lit(None).cast("long").alias("shard")]), F.lit(None).cast("long").alias("version"))
         return out.join(C.small(now.select("shard", "version")), ["shard", "version"], "left_semi")
 
     def vacuum(self, keep: int = 1) -> None:

@@ -13,11 +13,11 @@ without its own count, and returns the cost of every string. What travels grows
 with the corpus; nothing is sampled or capped.
 
 The same exchange carries each block's distinct words and brings back exact
-corpus counts, for the unigram base and for two token predictors: a token's share
-of the training tokens, averaged with the product of its mixed bytes, and the
-tokens seen after the same two words (hashed to 64 bits), which take the weight
-that the number of different successors leaves them. Each step keeps the sum
-over all tokens at one. Null text is empty (one end token). A null
+corpus counts, for the unigram base and for two token predictors, all training
+tokens and those seen after the same two words (hashed to 64 bits). Each gives
+way to what lies below it, in the end to the mixed bytes, with the weight of its
+number of different tokens against its number of tokens, so the sum over all
+tokens stays one. Null text is empty (one end token). A null
 doc_id is never held out. With no training text every probability is one half
 per bit, and the base is that of an empty vocabulary.
 """
@@ -284,7 +284,7 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
         own, total, kinds = follow[:, b.after_at]
         with np.errstate(divide="ignore"):
             if n:
-                mixed = np.logaddexp(mixed, np.log(count / n)) - np.log(2)
+                mixed = np.logaddexp(mixed + np.log(v), np.log(count)) - np.log(n + v)
             after = np.logaddexp(np.log(own), np.log(kinds) + mixed) - np.log(np.maximum(total + kinds, 1))
         mixed = np.where(total > 0, after, mixed) / np.log(10)
         begin = np.cumsum(b.n_tokens) - b.n_tokens

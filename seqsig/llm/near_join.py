@@ -438,4 +438,4 @@ def near_components(docs: DataFrame, width: int = 4, percent: int = 85, id_col:
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """The rows of docs that stay: of each component the one with the least doc_id."""
     gone = C.materialise(near_components(docs, width, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")

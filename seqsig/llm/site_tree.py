@@ -1,7 +1,7 @@
 """HTML main-text extraction with a site style tree.
 
 Pages of a host are merged into one tree whose places are element paths (tag,
-class, id and role on the way down). For every place the tree counts, over the
+class, id, role and number among like siblings on the way down). For every place the tree counts, over the
 host's pages, the presentation styles (the child tags in order) and the contents
 (a hash of the text). A place has the normalised entropy of its styles as
 presentation importance, and a text block the entropy of its contents: a menu
@@ -121,8 +121,8 @@ def place_all(root: Node, host: str) -> list[tuple[int, int]]:
     """Give each open element its place in the host's tree; (place, value) of styles and, for text, of contents."""
     out = []
 
-    def walk(node: Node, path: str) -> None:
-        path = f"{path}/{node.mark}"
+    def walk(node: Node, path: str, nth: int) -> None:
+        path = f"{path}/{node.mark}#{nth}"
         kids = [x for x in node.parts if isinstance(x, Node) and not x.never]
         text = " ".join(" ".join(x for x in node.parts if isinstance(x, str)).split())
         if any(k.tag in BLOCK for k in kids):
@@ -131,11 +131,13 @@ def place_all(root: Node, host: str) -> list[tuple[int, int]]:
         else:
             node.place = xxhash.xxh3_64_intdigest(f"{host} c {path}")
             out.append((node.place, xxhash.xxh3_64_intdigest(" ".join([text, *(words(k) for k in kids)]))))
+        seen: dict[str, int] = {}
         for k in kids:
             if not k.kept and k.tag in BLOCK and k.tag != "br":
-                walk(k, path)
+                seen[k.mark] = seen.get(k.mark, 0) + 1
+                walk(k, path, seen[k.mark])
 
-    walk(root, "")
+    walk(root, "", 1)
     return out
 
 
