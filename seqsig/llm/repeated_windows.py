@@ -90,7 +90,7 @@ def anchors(a: np.ndarray, begin: np.ndarray, end: np.ndarray, width: int):
     p = np.repeat(begin - np.cumsum(size) + size, size) + np.arange(size.sum())
     q = (least[p] & LOW).astype(np.int64)
     first = np.flatnonzero(np.r_[True, q[1:] != q[:-1]])
-    return h[q[first]], p[first], np.diff(np.r_[first, len(q)])
+    return C.mix(h[q[first]]), p[first], np.diff(np.r_[first, len(q)])  # mixed: least hashes are all small, owners take ranges
 
 
 def block_anchors(texts: list[bytes], width: int):
@@ -137,7 +137,7 @@ def repeated_spans(docs: DataFrame, last, schema: str, width: int = 200, id_col:
     """`last(doc_ids, texts, removed)` for each block; removed: list of boolean masks over the texts' bytes."""
     blocks = C.block_count(docs, block_bytes)
     owners = blocks
-    sorters = 8 * blocks  # a sorter holds all windows of its anchors as numbers, some ten times their bytes
+    sorters = 4 * blocks  # a sorter holds all windows of its anchors as numbers, some ten times their bytes
     base = C.dealt(docs, blocks, id_col, text_col)
 
     def first(table: pa.Table) -> pa.Table:
