@@ -15,6 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 KEY = ("query_id", "version")
+FEW = 2_000_000
 
 
 def penalty_value(penalty: str, postings: DataFrame, stats: DataFrame, qstat: DataFrame) -> int:
@@ -44,15 +45,19 @@ def uncovered(penalty: str, m: int) -> Column:
     return {"shortfall": F.col("q") - F.col("n"), "query": F.col("q"), "zero": F.lit(0)}.get(penalty, F.lit(m)).cast("long")
 
 
-def score_sparse(postings: DataFrame, stats: DataFrame, qpost: DataFrame, penalty: str = "max_dim", mismatch: bool = True, m: int | None = None, qstat: DataFrame | None = None) -> DataFrame:
+def score_sparse(postings: DataFrame, stats: DataFrame, qpost: DataFrame, penalty: str = "max_dim", mismatch: bool = True, m: int | None = None, qstat: DataFrame | None = None, small: bool | None = None) -> DataFrame:
     """(query_id, version, piece_id, score, covered, dims) of the pieces that share a dimension with the query.
 
-    The query side is broadcast where its rows were counted to be few; otherwise the planner joins on cid.
+    The query side is broadcast where its rows were counted to be few (small: the caller has counted); otherwise the
+    planner joins on cid.
     'infinite' keeps only pieces that cover every used dimension.
     """
     qstat = query_stats(qpost) if qstat is None else qstat
     m = penalty_value(penalty, postings, stats, qstat) if m is None else m
-    hit = postings.join(few(qpost), "cid")
+    if small is None:
+        small = qpost.limit(FEW + 1).count() <= FEW
+    near = F.broadcast if small else (lambda df: df)  # qstat has a row for some rows of qpost
+    hit = postings.join(near(qpost), "cid")
     covers = F.col("n") >= F.col("q")
     cost = uncovered(penalty, m)
     # what a used dimension adds against having no posting at all, where it would cost `none`
@@ -60,7 +65,7 @@ def score_sparse(postings: DataFrame, stats: DataFrame, qpost: DataFrame, penalt
     gain = F.when(covers, F.col("q").cast("long")).otherwise(-cost) + none + (F.col("n").cast("long") if mismatch else F.lit(0))
     part = hit.groupBy(*KEY, "piece_id").agg(F.sum(gain).alias("gain"), F.sum(covers.cast("long")).alias("covered"))
     base = {"shortfall": F.col("t"), "query": F.col("t"), "zero": F.lit(0)}.get(penalty, F.col("dims") * F.lit(m))
-    out = part.join(few(qstat), list(KEY)).join(stats.select("piece_id", "n_segments"), "piece_id")
+    out = part.join(near(qstat), list(KEY)).join(stats.select("piece_id", "n_segments"), "piece_id")
     score = F.col("gain") - base - (F.col("n_segments") if mismatch else F.lit(0))
     out = out.select(*KEY, "piece_id", score.cast("long").alias("score"), "covered", "dims")
     return out.where("covered = dims") if penalty == "infinite" else out
@@ -80,7 +85,7 @@ def backfill(scored: DataFrame, stats: DataFrame, qstat: DataFrame, k: int, m: i
     return scored.unionByName(more)
 
 
-def few(df: DataFrame, most: int = 2_000_000) -> DataFrame:
+def few(df: DataFrame, most: int = FEW) -> DataFrame:
     """Broadcast after a count; a larger side is left to the planner (shuffled join on the same key)."""
     return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 

@@ -14,6 +14,15 @@ class Index:
 
     def __init__(self, book: Codebook, postings: DataFrame, stats: DataFrame, step: int = 1, lines: DataFrame | None = None) -> None:
         self.book, self.postings, self.stats, self.step, self.lines = book, postings, stats, step, lines
+        self._most: int | None = None
+
+    def penalty(self, kind: str, qstat: DataFrame) -> int:
+        """M of a penalty; the largest count of the index is looked up once."""
+        if kind in ("max_dim", "infinite"):
+            if self._most is None:
+                self._most = penalty_value(kind, self.postings, self.stats, qstat)
+            return self._most
+        return penalty_value(kind, self.postings, self.stats, qstat)
 
 
 def encode_queries(queries: DataFrame, index: Index, versions: int | None = None) -> DataFrame:
@@ -45,7 +54,7 @@ def search(index: Index, queries: DataFrame, k: int = 10, penalty: str = "max_di
     """(query_id, rank, piece_id, score). A query shorter than the window has no rows."""
     qpost = encode_queries(queries, index, versions).persist()
     qstat = query_stats(qpost)
-    m = penalty_value(penalty, index.postings, index.stats, qstat)
+    m = index.penalty(penalty, qstat)
     scored = score_sparse(index.postings, index.stats, qpost, penalty, mismatch, m, qstat)
     if fill and penalty != "infinite":
         scored = backfill(scored, index.stats, qstat, k, m, penalty, mismatch)
