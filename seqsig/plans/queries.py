@@ -875,20 +875,21 @@ def stream_insert(spark, sf_dir):
 
 # --- experiments ----------------------------------------------------------------------------------------------------------
 
+# Codebooks without rounds here, for short runs; bench.py and the functions' own defaults train.
 QUERIES |= {
-    "exp_window_size": lambda s, d: X.window_size(s, d, d=32),
-    "exp_step_size": lambda s, d: X.step_size(s, d, d=32),
-    "exp_dimensionality": lambda s, d: X.dimensionality(s, d),
-    "exp_query_length": lambda s, d: X.query_length(s, d, d=32),
-    "exp_hummed": lambda s, d: X.hummed_queries(s, d, d=32),
-    "exp_noise": lambda s, d: X.noise(s, d, d=32),
-    "exp_scalability": lambda s, d: X.scalability(s, d, (0, 500, 1000), d=32),
-    "exp_insertion": lambda s, d: X.insertion(s, d, 3, d=32),
-    "exp_deletion": lambda s, d: X.deletion(s, d, 3, d=32),
-    "exp_polyphony": lambda s, d: X.polyphony(s, d, d=32),
+    "exp_window_size": lambda s, d: X.window_size(s, d, d=32, iters=0),
+    "exp_step_size": lambda s, d: X.step_size(s, d, d=32, iters=0),
+    "exp_dimensionality": lambda s, d: X.dimensionality(s, d, iters=0),
+    "exp_query_length": lambda s, d: X.query_length(s, d, d=32, iters=0),
+    "exp_hummed": lambda s, d: X.hummed_queries(s, d, d=32, iters=0),
+    "exp_noise": lambda s, d: X.noise(s, d, d=32, iters=0),
+    "exp_scalability": lambda s, d: X.scalability(s, d, (0, 500, 1000), d=32, iters=0),
+    "exp_insertion": lambda s, d: X.insertion(s, d, 3, d=32, iters=0),
+    "exp_deletion": lambda s, d: X.deletion(s, d, 3, d=32, iters=0),
+    "exp_polyphony": lambda s, d: X.polyphony(s, d, d=32, iters=0),
     "exp_false_cover": lambda s, d: collision.false_cover_grid(s, [100, 200, 400], [5, 10, 20, 43]),
-    "exp_passages": lambda s, d: X.passages(s, d, d=64),
-    "exp_score_ablation": lambda s, d: X.score_ablation(s, d, d=32),
+    "exp_passages": lambda s, d: X.passages(s, d, d=64, iters=0),
+    "exp_score_ablation": lambda s, d: X.score_ablation(s, d, d=32, iters=0),
     "exp_distance_ablation": lambda s, d: X.distance_ablation(s, d, d=32, iters=1, salts=(1,)),
     "exp_identity_limit": X.identity_limit,
 }
