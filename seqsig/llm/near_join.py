@@ -255,35 +255,32 @@ def sets_of(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
     return src.mapInArrow(run, "rep long, items binary")
 
 
-def verified(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """The pairs whose whole sets reach the threshold. A set is sent once a pair, and once more for each left side."""
+def verified(pairs: DataFrame, docs: DataFrame, width: int, percent: int, tile_bytes: int = 32 << 20) -> DataFrame:
+    """The pairs whose whole sets reach the threshold.
+
+    Ids are hashed into g parts and a pair goes to the tile of its two parts, so a set travels once a tile that needs it
+    (g times at most), however many pairs it is in, and a tile holds two parts of about tile_bytes.
+    """
     ids = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
     sets = C.materialise(sets_of(docs, ids, width).join(ids, "rep", "left_semi"), "sets")
-    right = pairs.join(sets.select(F.col("rep").alias("b"), "items"), "b").select(F.col("a").alias("key"), "b", "items")
-    left = pairs.select(F.col("a").alias("rep")).distinct().join(sets, "rep").select(F.col("rep").alias("key"), F.lit(None).cast("long").alias("b"), "items")
-    parts = max(16, C.input_bytes(sets) >> 20)
-    dealt = right.union(left).repartition(int(parts), "key").sortWithinPartitions("key", F.col("b").asc_nulls_first())
+    g = max(6, -(-C.input_bytes(sets) // tile_bytes))
+    part = lambda c: F.pmod(F.xxhash64(c), F.lit(g))
+    tiled = pairs.withColumn("tile", part("a") * g + part("b"))
+    need = tiled.select("tile", F.col("a").alias("rep")).union(tiled.select("tile", F.col("b").alias("rep"))).distinct().join(sets, "rep").select(F.col("tile").alias("at"), "rep", "items")
+
+    def run(asked: pa.Table, have: pa.Table) -> pa.Table:
+        own: dict[int, list[np.ndarray]] = {}
+        for rep, raw in zip(have["rep"].to_pylist(), have["items"].to_pylist()):
+            own.setdefault(rep, []).append(np.frombuffer(raw, np.uint64))
+        keep = []
+        for a, b in zip(asked["a"].to_pylist(), asked["b"].to_pylist()):
+            for x in own[a]:
+                if any(100 * (k := len(np.intersect1d(x, y, assume_unique=True))) >= percent * (len(x) + len(y) - k) for y in own[b]):
+                    keep.append((a, b))
+                    break
+        return pa.table({"a": pa.array([x[0] for x in keep], pa.int64()), "b": pa.array([x[1] for x in keep], pa.int64())})
 
-    def run(batches):
-        key, own = None, []
-        for batch in batches:
-            keep_a, keep_b = [], []
-            for k, b, raw in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                items = np.frombuffer(raw, np.uint64)
-                if b is None:
-                    own = [*own, items] if key == k else [items]
-                    key = k
-                    continue
-                assert key == k
-                for mine in own:
-                    both = len(np.intersect1d(mine, items, assume_unique=True))
-                    if 100 * both >= percent * (len(mine) + len(items) - both):
-                        keep_a.append(k)
-                        keep_b.append(b)
-                        break
-            yield pa.RecordBatch.from_arrays([pa.array(keep_a, pa.int64()), pa.array(keep_b, pa.int64())], names=["a", "b"])
-
-    return dealt.mapInArrow(run, "a long, b long")
+    return tiled.groupBy("tile").cogroup(need.groupBy("at")).applyInArrow(run, "a long, b long")
 
 
 def count_sketch(docs: DataFrame, width: int, text_col: str = "text") -> bytes:
