@@ -11,10 +11,13 @@ branches below the threshold go.
 
 Two things are known before any statistics: elements whose role is never main
 text (scripts, navigation, forms, adverts, comments and the like, by tag, role,
-class or id) are dropped, and the inside of an article or main element counts as
-important however often it recurs, so copies of an article are never removed.
-A page without such an element is judged by the tree alone; a host's only page
-keeps everything that its roles leave.
+class or id) are dropped, and article and main elements are probably main text.
+The latter is a prior, the tree decides: inside them a place counts as seen on
+one more page with a value of its own, and each text block is judged for itself,
+so what seven different pages or more all say in one place goes. Outside them a
+place seen on one page only is dropped, unless such elements hold less than half
+of the page's text; then, and without any, it stays. Pages of a host with equal
+text are counted once, so copies of an article do not make it a menu.
 
 The tree is never in one place: blocks of pages send distinct (host, place,
 value) counts to owners and get importances back, so a host with a third of all
@@ -54,10 +57,11 @@ WORDS = re.compile(r"[^a-z0-9]+")
 
 
 class Node:
-    __slots__ = ("tag", "mark", "never", "kept", "parts", "importance", "place")
+    __slots__ = ("tag", "mark", "never", "kept", "parts", "importance", "place", "holds", "blocky", "loose")
 
     def __init__(self, tag: str, attributes: str) -> None:
-        self.tag, self.parts, self.importance, self.place = tag, [], 1.0, 0
+        self.tag, self.parts, self.importance, self.place, self.loose = tag, [], 1.0, 0, 0
+        self.holds = self.blocky = False
         self.mark, self.never, self.kept = tag, tag in NEVER, tag in ("article", "main")
         if attributes:
             got = {m[1].lower(): (m[2] or m[3] or m[4] or "").lower() for m in ATTRIBUTE.finditer(attributes)}
@@ -117,6 +121,16 @@ def parse(page: str) -> Node:
     return root
 
 
+def shape(node: Node) -> None:
+    """Which elements are blocks or have some inside, and which hold an article or main element."""
+    node.holds, node.blocky = node.kept, node.tag in BLOCK and node.tag != "br"
+    for k in node.parts:
+        if isinstance(k, Node) and not k.never:
+            shape(k)
+            node.holds |= k.holds
+            node.blocky |= k.blocky
+
+
 def place_all(root: Node, host: str) -> list[tuple[int, int]]:
     """Give each open element its place in the host's tree; (place, value) of styles and, for text, of contents."""
     out = []
@@ -125,18 +139,23 @@ def place_all(root: Node, host: str) -> list[tuple[int, int]]:
         path = f"{path}/{node.mark}#{nth}"
         kids = [x for x in node.parts if isinstance(x, Node) and not x.never]
         text = " ".join(" ".join(x for x in node.parts if isinstance(x, str)).split())
-        if any(k.tag in BLOCK for k in kids):
+        blocks = [k for k in kids if k.blocky]
+        if blocks:
             node.place = xxhash.xxh3_64_intdigest(f"{host} s {path}")
             out.append((node.place, xxhash.xxh3_64_intdigest(" ".join(k.mark for k in kids))))
+            between = " ".join([text, *(words(k) for k in kids if not k.blocky)])
+            if between.strip():
+                node.loose = xxhash.xxh3_64_intdigest(f"{host} t {path}")
+                out.append((node.loose, xxhash.xxh3_64_intdigest(between)))
         else:
             node.place = xxhash.xxh3_64_intdigest(f"{host} c {path}")
             out.append((node.place, xxhash.xxh3_64_intdigest(" ".join([text, *(words(k) for k in kids)]))))
         seen: dict[str, int] = {}
-        for k in kids:
-            if not k.kept and k.tag in BLOCK and k.tag != "br":
-                seen[k.mark] = seen.get(k.mark, 0) + 1
-                walk(k, path, seen[k.mark])
+        for k in blocks:
+            seen[k.mark] = seen.get(k.mark, 0) + 1
+            walk(k, path, seen[k.mark])
 
+    shape(root)
     walk(root, "", 1)
     return out
 
@@ -145,24 +164,34 @@ def words(node: Node) -> str:
     return " ".join(x if isinstance(x, str) else "" if x.never else words(x) for x in node.parts)
 
 
-def weigh(node: Node, own: dict[int, float], g: float) -> float:
-    """Composite importance, bottom up."""
-    kids = [x for x in node.parts if isinstance(x, Node) and not x.never and x.tag in BLOCK and x.tag != "br"]
-    if node.kept:
-        node.importance = 1.0
-    elif kids:
-        below = sum(weigh(k, own, g) for k in kids) / len(kids)
+def kept_words(node: Node) -> str:
+    return words(node) if node.kept else " ".join(kept_words(x) for x in node.parts if isinstance(x, Node) and x.holds)
+
+
+def judge(place: int, own: dict[int, tuple[float, float]], inside: bool, alone: float) -> float:
+    plain, prior = own.get(place, (-1.0, 1.0))
+    return prior if inside else plain if plain >= 0 else alone
+
+
+def weigh(node: Node, own: dict[int, tuple[float, float]], g: float, inside: bool = False, alone: float = 1.0) -> float:
+    """Composite importance, bottom up; `alone` for a place outside article and main that one page has."""
+    inside |= node.kept
+    kids = [x for x in node.parts if isinstance(x, Node) and not x.never and x.blocky]
+    node.importance = judge(node.place, own, inside, alone)
+    if kids:
+        below = sum(weigh(k, own, g, inside, alone) for k in kids) / len(kids)
         share = g ** len(kids)
-        node.importance = (1 - share) * own.get(node.place, 1.0) + share * below
-    else:
-        node.importance = own.get(node.place, 1.0)
+        node.importance = (1 - share) * node.importance + share * below
     return node.importance
 
 
-def main_text(root: Node, threshold: float) -> str:
+def main_text(root: Node, own: dict[int, tuple[float, float]], threshold: float, g: float) -> str:
     """Blocks in page order; white space within one becomes one space."""
     blocks: list[str] = []
     now: list[str] = []
+    inner = len("".join(kept_words(root).split()))
+    alone = 0.0 if inner and 2 * inner >= len("".join(words(root).split())) else 1.0
+    weigh(root, own, g, False, alone)
 
     def end() -> None:
         text = " ".join(entities.unescape("".join(now)).split())
@@ -170,31 +199,28 @@ def main_text(root: Node, threshold: float) -> str:
         if text:
             blocks.append(text)
 
-    def holds_kept(node: Node) -> bool:
-        return node.kept or any(isinstance(x, Node) and not x.never and holds_kept(x) for x in node.parts)
-
-    def walk(node: Node, inside: bool) -> None:
+    def walk(node: Node, inside: bool, alive: bool) -> None:
         block = node.tag in BLOCK
         if block:
             end()
+        said = alive and (not node.loose or judge(node.loose, own, inside, alone) >= threshold)
         for x in node.parts:
             if isinstance(x, str):
-                if inside:
+                if said:
                     now.append(x)
             elif not x.never:
-                if inside or x.kept:
-                    if inside_kept[0] or x.kept or x.importance >= threshold:
-                        before = inside_kept[0]
-                        inside_kept[0] = before or x.kept
-                        walk(x, True)
-                        inside_kept[0] = before
-                else:
-                    walk(x, False)
+                if not x.blocky:
+                    walk(x, inside, said)
+                elif inside or x.kept:
+                    # an article's branch of many blocks is judged block by block
+                    leaf = not any(isinstance(k, Node) and not k.never and k.blocky for k in x.parts)
+                    walk(x, True, not leaf or x.importance >= threshold)
+                elif x.holds or (alive and x.importance >= threshold):
+                    walk(x, False, alive and x.importance >= threshold)
         if block:
             end()
 
-    inside_kept = [False]
-    walk(root, not holds_kept(root))
+    walk(root, False, True)
     end()
     return " ".join(blocks)
 
@@ -204,8 +230,18 @@ def host_of(url: str | None) -> str:
     return rest.split("/", 1)[0].split("?", 1)[0].split("#", 1)[0].lower()
 
 
+def _counted(table: pa.Table) -> pa.Table:
+    """Of the blocks that have a page, the first counts it."""
+    got = [(block, bucket, C.unpack(body)[0]) for block, bucket, body in C.sent(table)]
+    _, first = np.unique(np.concatenate([x[2] for x in got]), return_index=True)
+    mine = np.zeros(sum(len(x[2]) for x in got), bool)
+    mine[first] = True
+    cut = np.cumsum([0, *(len(x[2]) for x in got)])
+    return C.replies(got[0][1], [(x[0], C.pack(x[2][mine[i:j]])) for x, i, j in zip(got, cut, cut[1:]) if mine[i:j].any()])
+
+
 def _entropies(table: pa.Table) -> pa.Table:
-    """Normalised entropy of the values at each place, over the pages that have it."""
+    """Normalised entropy of the values at each place over the pages that have it (-1 for one page), and with one more page."""
     got = [(block, bucket, *C.unpack(body)) for block, bucket, body in C.sent(table)]
     place, value, count = (np.concatenate([x[i] for x in got]) for i in (2, 3, 4))
     order = np.lexsort((value, place))
@@ -215,12 +251,13 @@ def _entropies(table: pa.Table) -> pa.Table:
     p, c = p[start], np.add.reduceat(c, start)
     start = np.flatnonzero(np.r_[True, p[1:] != p[:-1]])
     total = np.add.reduceat(c, start)
-    each = np.repeat(total, np.diff(np.r_[start, len(p)]))
-    entropy = np.add.reduceat(-(c / each) * np.log(c / each), start)
-    importance = np.where(total > 1, entropy / np.log(np.maximum(total, 2)), 1.0).astype(np.float32)
+    spread = np.add.reduceat(c * np.log(np.maximum(c, 1)), start)
+    norm = lambda n: np.maximum(0, np.log(n) - spread / n) / np.log(n)
+    plain = np.where(total > 1, norm(np.maximum(total, 2)), -1).astype(np.float32)
+    prior = np.where(total > 1, norm(np.maximum(total, 1) + 1), 1).astype(np.float32)
     at = p[start]
     bucket = got[0][1]
-    return C.replies(bucket, [(block, C.pack(u, importance[np.searchsorted(at, u)])) for block, _, x, *_ in got for u in [np.unique(x)]])
+    return C.replies(bucket, [(block, C.pack(u, plain[k], prior[k])) for block, _, x, *_ in got for u in [np.unique(x)] for k in [np.searchsorted(at, u)]])
 
 
 def extract(pages: DataFrame, threshold: float = 0.2, g: float = 0.9, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", block_bytes: int = 4 << 20) -> DataFrame:
@@ -230,26 +267,42 @@ def extract(pages: DataFrame, threshold: float = 0.2, g: float = 0.9, id_col: st
     source = F.coalesce(F.col(html_col), F.lit(""))
     base = pages.select(F.pmod(F.xxhash64(F.col(id_col), F.col(url_col), source), F.lit(blocks)).cast("int").alias("block"), F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), source.alias("html"))
 
-    def first(table: pa.Table) -> pa.Table:
-        seen: dict[tuple[int, int], int] = {}
+    def roots(table: pa.Table):
+        """(host, tree, hash of host and text) of each page."""
         for url, page in zip(table["url"].to_pylist(), table["html"].to_pylist()):
-            for key in place_all(parse(page), host_of(url)):
-                seen[key] = seen.get(key, 0) + 1
+            host, root = host_of(url), parse(page)
+            yield host, root, xxhash.xxh3_64_intdigest(f"{host} {' '.join(words(root).split())}")
+
+    def distinct(table: pa.Table) -> pa.Table:
+        keys = np.unique(np.array([page for *_, page in roots(table)], np.uint64))
+        cut = np.searchsorted(C.range_owner(keys, owners), np.arange(owners + 1))
+        return C.blobs(table["block"][0].as_py(), {o: C.pack(keys[i:j]) for o, (i, j) in enumerate(zip(cut, cut[1:])) if j > i})
+
+    def first(table: pa.Table, back: pa.Table) -> pa.Table:
+        if not table.num_rows:
+            return C.blobs(0, {})
+        mine = {x for _, _, body in C.sent(back) for x in C.unpack(body)[0].tolist()}
+        seen: dict[tuple[int, int], int] = {}
+        for host, root, page in roots(table):
+            for key in place_all(root, host):
+                seen[key] = seen.get(key, 0) + (page in mine)
+            mine.discard(page)
         keys = sorted(seen)
         place, value, count = np.array([k[0] for k in keys], np.uint64), np.array([k[1] for k in keys], np.uint64), np.array([seen[k] for k in keys], np.uint32)
         cut = np.searchsorted(C.range_owner(place, owners), np.arange(owners + 1))
         return C.blobs(table["block"][0].as_py(), {o: C.pack(place[i:j], value[i:j], count[i:j]) for o, (i, j) in enumerate(zip(cut, cut[1:])) if j > i})
 
     def last(table: pa.Table, back: pa.Table) -> pa.Table:
-        own: dict[int, float] = {}
+        own: dict[int, tuple[float, float]] = {}
         for _, _, body in C.sent(back):
-            own.update(zip(*(x.tolist() for x in C.unpack(body))))
+            place, plain, prior = (x.tolist() for x in C.unpack(body))
+            own.update(zip(place, zip(plain, prior)))
         texts = []
         for url, page in zip(table["url"].to_pylist(), table["html"].to_pylist()):
             root = parse(page)
             place_all(root, host_of(url))
-            weigh(root, own, g)
-            texts.append(main_text(root, threshold))
+            texts.append(main_text(root, own, threshold, g))
         return pa.table({"page_id": table["page_id"], "url": table["url"], "text": pa.array(texts, pa.string()), "n_chars": pa.array([len(t) for t in texts], pa.int64())})
 
-    return C.answer(base, C.ask(base, first, _entropies), last, "page_id long, url string, text string, n_chars long")
+    counts = C.answer(base, C.ask(base, distinct, _counted), first, C.BLOB)
+    return C.answer(base, counts.groupBy("bucket").applyInArrow(_entropies, C.BLOB), last, "page_id long, url string, text string, n_chars long")

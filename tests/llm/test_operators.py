@@ -342,6 +342,19 @@ def test_site_tree_drops_what_a_host_repeats(spark):
     assert not any("same words" in t for t in got) and all(t for t in got)
 
 
+def test_site_tree_judges_articles_and_what_lies_beside_them(spark):
+    notice = "<div><p>subscribe to read more of this</p></div>"
+    rows = [(i, f"http://h.x/{i}", f"<body><article>{notice}<p>{PROSE(12)}</p></article></body>") for i in range(12)]
+    rows += [(20 + i, f"http://t.x/{i}", f"<body><article><p>see also</p></article><div><p>{PROSE(40)}</p></div></body>") for i in range(12)]
+    rows += [(40 + i, f"http://c.x/{i}", "<body><article><p>one article, many addresses</p></article></body>") for i in range(12)]
+    got = {r["page_id"]: r["text"] for r in site_tree.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    plain = lambda t: " ".join(re.sub(r"<[^>]+>", " ", t).split())
+    for i in range(12):
+        assert got[i] == plain(rows[i][2].replace(notice, ""))
+        assert got[20 + i] == plain(rows[12 + i][2].replace("see also", ""))
+        assert got[40 + i] == "one article, many addresses"
+
+
 # --- compaction
 
 
