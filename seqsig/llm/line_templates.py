@@ -6,7 +6,9 @@ lines that agree with a seed line in at least `alike` of their positions share a
 template, whose disagreeing positions become `<*>`; seeds are taken by number of
 documents, then by text, so the outcome does not depend on arrival order. Lines
 of templates that occur in at least `least_docs` documents are dropped from all
-of them; lines shorter than `least_tokens` and blank lines stay.
+of them; blank lines stay. A line of up to `depth` tokens is a leaf of its own, so
+short lines share a template only where all their tokens agree; shorter ones
+that are fields only agree by their text, so different numbers are not one line.
 
 A template lives in one leaf, so only leaves seen in `least_docs` documents
 matter: blocks first exchange leaf counts, then send the distinct generalised
@@ -71,6 +73,8 @@ def _lines(texts: list[bytes], depth: int, least_tokens: int):
             got = memo.get(line, 0)
             if got == 0:
                 tokens = generalised(line)
+                if len(tokens) < depth and all(t == FIELD for t in tokens):
+                    tokens = line.split()
                 got = (leaf_of(tokens, depth), b" ".join(tokens)) if len(tokens) >= least_tokens else None
                 if len(memo) < 200_000:
                     memo[line] = got
@@ -79,7 +83,7 @@ def _lines(texts: list[bytes], depth: int, least_tokens: int):
     return out
 
 
-def drop_templates(docs: DataFrame, finish, schema: str, least_docs: int = 5, depth: int = 3, alike: float = 0.7, least_tokens: int = 3, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20) -> DataFrame:
+def drop_templates(docs: DataFrame, finish, schema: str, least_docs: int = 5, depth: int = 3, alike: float = 0.7, least_tokens: int = 1, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20) -> DataFrame:
     """`finish(doc_ids, texts, kept lines of each)` for every block."""
     blocks = C.block_count(docs, block_bytes)
     owners = blocks

@@ -314,6 +314,14 @@ def test_templates(spark):
     assert few == 0 and line_templates.template_digests(empty(spark)).count() == 0
 
 
+def test_templates_of_short_lines(spark):
+    texts = [f"{PROSE(8)}\nLes.\nAnd ornd.\n\npage {i}\n {WORDS[i]} end\n{i}7\n2024" for i in range(6)] + ["Les.", "And other."]
+    got = {r["doc_id"]: r["text"] for r in line_templates.without_templates(docs_of(spark, texts)).collect()}
+    for i in range(6):
+        assert got[i].split("\n") == [texts[i].split("\n")[k] for k in (0, 3, 5, 6)]
+    assert got[6] == "" and got[7] == "And other."
+
+
 def test_cluster_support():
     groups = line_templates.cluster([b"a b c d", b"a b c e", b"x y z w"], [3, 2, 1], [[0, 1]], 0.7)
     assert [(sorted(m), t, s) for m, t, s in groups] == [([0, 1], b"a b c <*>", 4), ([2], b"x y z w", 1)]
