@@ -12,6 +12,12 @@ owner learns from all training counts it holds, each observation predicted
 without its own count, and returns the cost of every string. What travels grows
 with the corpus; nothing is sampled or capped.
 
+An owner has all strings of its contexts of three and four bytes, but not of the
+shorter ones. Their counts are added up over the corpus first: blocks send
+three-byte counts to one place for each byte before the last, which answers every
+owner with its bytes after that byte and with the three-byte counts of those two
+bytes that the owner's contexts end in. Weights and refinement are the owner's own.
+
 The same exchange carries each block's distinct words and brings back exact
 corpus counts, for the unigram base and for two token predictors, all training
 tokens and those seen after the same two words (hashed to 64 bits). Each gives
@@ -51,11 +57,15 @@ def _squash(x):
 
 
 class Mixer:
-    """Bit predictors over one owner's strings. `keys` are distinct, `count` their training counts."""
+    """Bit predictors over one owner's strings. `keys` are distinct, `count` their training counts.
+
+    low: (keys, counts) over the whole corpus for the lowest orders; without it, those of the strings.
+    """
 
-    def __init__(self, keys: np.ndarray, count: np.ndarray, rate: float = 0.5, seed: int = 7) -> None:
+    def __init__(self, keys: np.ndarray, count: np.ndarray, rate: float = 0.5, seed: int = 7, low: tuple = ()) -> None:
         self.keys, self.count = keys.astype(np.uint64), count.astype(np.float64)
-        self.bits = max(12, int(np.ceil(np.log2(max(1, len(keys)) * 8))))
+        self.low = [(k.astype(np.uint64), c.astype(np.float64)) for k, c in low]
+        self.bits = max(12, int(np.ceil(np.log2(max(1, len(keys), *(len(k) for k, _ in self.low)) * 8))))
         self.w = np.full((ORDER + 2, ORDER + 1, 2 * len(LEVELS) + 2), 0.3)
         self.g2 = np.full_like(self.w, 1e-3)
         self.rate, self.seed = rate, seed
@@ -70,11 +80,12 @@ class Mixer:
         return ((h ^ (h >> np.uint64(29))) * MULT >> np.uint64(64 - self.bits)).astype(np.int64)
 
     def _table(self, bit: int):
-        one = ((self.keys >> np.uint64(bit)) & np.uint64(1)).astype(np.float64)
         out = []
         for k in range(ORDER + 1):
-            at = self._slots(self.keys, bit, k)
-            out.append((np.bincount(at, self.count, 1 << self.bits), np.bincount(at, self.count * one, 1 << self.bits)))
+            keys, count = self.low[k] if k < len(self.low) else (self.keys, self.count)
+            one = ((keys >> np.uint64(bit)) & np.uint64(1)).astype(np.float64)
+            at = self._slots(keys, bit, k)
+            out.append((np.bincount(at, count, 1 << self.bits), np.bincount(at, count * one, 1 << self.bits)))
         return out
 
     def features(self, pick: np.ndarray, bit: int, without: bool):
@@ -145,6 +156,57 @@ class Mixer:
         return (out / np.log(10)).astype(np.float32)
 
 
+def _owner_of(context: np.ndarray, owners: int) -> np.ndarray:
+    return ((context * MULT >> np.uint64(33)) % np.uint64(owners)).astype(np.int64)
+
+
+def low_asked(keys: np.ndarray, count: np.ndarray) -> dict[int, bytes]:
+    """By the byte before the last: training counts of (byte before it, last byte), and the two bytes before it."""
+    a, b, c, d = ((keys >> np.uint64(s)) & np.uint64(255) for s in (24, 16, 8, 0))
+    seen = count > 0
+    three, at = np.unique((c << np.uint64(16) | b << np.uint64(8) | d)[seen], return_inverse=True)
+    total = np.bincount(at, count[seen], len(three)).astype(np.uint32)
+    context = np.unique(c << np.uint64(16) | a << np.uint64(8) | b)
+    edge = np.arange(257, dtype=np.uint64) << np.uint64(16)
+    x, y = np.searchsorted(three, edge), np.searchsorted(context, edge)
+    return {o: C.pack(three[x[o] : x[o + 1]].astype(np.uint16), total[x[o] : x[o + 1]], context[y[o] : y[o + 1]].astype(np.uint16)) for o in range(256) if y[o + 1] > y[o]}
+
+
+def low_answered(byte: int, bodies: list[bytes], owners: int) -> dict[int, bytes]:
+    """For each owner: counts of all bytes after `byte`, and of (byte before it, last byte) where its contexts need them."""
+    total, need = np.zeros(1 << 16, np.uint64), np.zeros(1 << 16, bool)
+    for body in bodies:
+        three, count, context = C.unpack(body)
+        total[three] += count
+        need[context] = True
+    after = total.reshape(256, 256).sum(0, dtype=np.uint64)
+    last = np.flatnonzero(after).astype(np.uint8)
+    context = np.flatnonzero(need).astype(np.uint64)
+    before = (context & np.uint64(255)).astype(np.int64)
+    to = _owner_of(context << np.uint64(8) | np.uint64(byte), owners)
+    order = np.argsort(to, kind="stable")
+    cut = np.searchsorted(to[order], np.arange(owners + 1))
+    out = {}
+    for o in range(owners if len(last) else 0):
+        b = np.unique(before[order[cut[o] : cut[o + 1]]])
+        three = (b[:, None] << 8 | np.arange(256)).ravel()
+        three = three[total[three] > 0]
+        out[o] = C.pack(last, after[last], three.astype(np.uint16), total[three])
+    return out
+
+
+def low_counts(answers: list[tuple[int, bytes]]):
+    """(keys, counts) of orders 0 to 2 from the (byte, answer) pairs of an owner."""
+    zero, one, two = np.zeros(256, np.uint64), [(np.zeros(0, np.uint64),) * 2], [(np.zeros(0, np.uint64),) * 2]
+    for byte, body in answers:
+        last, after, three, count = C.unpack(body)
+        zero[last] += after
+        one.append((last.astype(np.uint64) | np.uint64(byte << 8), after))
+        three = three.astype(np.uint64)
+        two.append(((three >> np.uint64(8)) << np.uint64(16) | np.uint64(byte << 8) | three & np.uint64(255), count))
+    return [(np.arange(256, dtype=np.uint64), zero), *(tuple(np.concatenate(x) for x in zip(*part)) for part in (one, two))]
+
+
 class _Block:
     """Distinct strings and words of a block, in the order of their owners."""
 
@@ -167,7 +229,7 @@ class _Block:
         self.sizes = sizes - ORDER
         count = np.bincount(self.at[np.repeat(~held, self.sizes)], minlength=len(keys))
         context = (keys >> np.uint64(8)) & np.uint64(0xFFFFFF)
-        to = ((context * MULT >> np.uint64(33)) % np.uint64(owners)).astype(np.int64)
+        to = _owner_of(context, owners)
         self.order = np.lexsort((keys, to))
         self.keys, self.count = keys[self.order], count[self.order]
         self.cut = np.searchsorted(to[self.order], np.arange(owners + 1))
@@ -244,9 +306,17 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
                 _gaps(b.keys[i:j]), b.count[i:j].astype(np.uint32), b" ".join(b.words[w] for w in b.by[x:y]), b.seen[x:y].astype(np.uint32),
                 _gaps(b.after[p:q]), b.after_count[p:q].astype(np.uint32),
             )
+        made |= {owners + byte: body for byte, body in low_asked(b.keys, b.count).items()}
         return C.blobs(table["block"][0].as_py(), made)
 
-    def owner(table: pa.Table) -> pa.Table:
+    def low(table: pa.Table) -> pa.Table:
+        byte = table["bucket"][0].as_py() - owners
+        made = low_answered(byte, [body for *_, body in C.sent(table)], owners) if byte >= 0 else {}
+        return C.blobs(byte, made)
+
+    def owner(table: pa.Table, lows: pa.Table) -> pa.Table:
+        if not table.num_rows or table["bucket"][0].as_py() >= owners:
+            return C.replies(0, [])
         keys, counts, vocabulary, own, after, after_counts = [], [], Counter(), [], [], []
         for block, bucket, body in C.sent(table):
             k, c, words, seen, a, ac = _sent(body)
@@ -260,7 +330,7 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
                     vocabulary[w] += n
         follow = _successors(after, after_counts)
         every, at = np.unique(np.concatenate(keys), return_inverse=True)
-        model = Mixer(every, np.bincount(at, np.concatenate(counts), len(every)))
+        model = Mixer(every, np.bincount(at, np.concatenate(counts), len(every)), low=low_counts([(byte, body) for byte, _, body in C.sent(lows)]))
         model.learn()
         cost = model.costs()[at]
         totals = np.array([sum(vocabulary.values()), len(vocabulary)], np.int64)
@@ -296,5 +366,7 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
             "n_bytes": pa.array(b.sizes, pa.int64()),
         })
 
-    out = C.answer(base, C.ask(base, first, owner), last, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, n_bytes long")
+    asked = base.groupBy("block").applyInArrow(first, C.BLOB)
+    back = asked.groupBy("bucket").cogroup(asked.groupBy("bucket").applyInArrow(low, C.BLOB).groupBy("bucket")).applyInArrow(owner, C.BLOB)
+    out = C.answer(base, back, last, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, n_bytes long")
     return out.withColumn("bits_per_byte", -F.col("score") / F.lit(float(np.log10(2))) / F.col("n_bytes"))

@@ -289,6 +289,31 @@ def test_lm(spark):
     assert sorted(round(x["score"], 3) for x in nothing) == sorted(round(-8 * n * np.log10(2), 3) for n in (4, 1))
 
 
+def test_low_orders_count_the_whole_corpus(spark):
+    r = random.Random(8)
+    texts = [" ".join("".join(r.choices("ab", k=r.randint(2, 6))) for _ in range(20)) for _ in range(60)] + [" ".join(f"{x}ab" for x in "cdefghijklmnopqrstuvwxyz")]
+    df = docs_of(spark, texts)
+    few, many = (context_mixing.lm_scores(df, F.col("doc_id") == 60, block_bytes=n).where("held_out").first()["bits_per_byte"] for n in (4 << 20, 150))
+    assert few < 7 and many == pytest.approx(few, abs=0.1)
+
+
+def test_low_counts():
+    texts = [PROSE(200).encode() for _ in range(3)]
+    keys = [np.array([int.from_bytes(t[i : i + 5], "big") for i in range(len(t) - 4)], np.uint64) for t in texts]
+    sent = [context_mixing.low_asked(*np.unique(k, return_counts=True)) for k in keys]
+    answered = {b: context_mixing.low_answered(b, [x[b] for x in sent if b in x], 4) for b in {b for x in sent for b in x}}
+    every = np.concatenate(keys)
+    for o in range(4):
+        low = context_mixing.low_counts([(b, x[o]) for b, x in sorted(answered.items())])
+        own = every[context_mixing._owner_of(every >> np.uint64(8) & np.uint64(0xFFFFFF), 4) == o]
+        for k, (key, count) in enumerate(low):
+            mask = np.uint64((1 << 8 * (k + 1)) - 1)
+            want = dict(zip(*(x.tolist() for x in np.unique(every & mask, return_counts=True))))
+            got = {x: n for x, n in zip(key.tolist(), count.tolist()) if n}
+            assert all(want[x] == n for x, n in got.items()) and set((own & mask).tolist()) <= set(got)
+            assert k == 2 or got == want
+
+
 def test_mixer_is_a_distribution():
     context = b"then"
     keys = np.array([int.from_bytes(context + bytes([i]), "big") for i in range(256)], np.uint64)
