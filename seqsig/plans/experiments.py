@@ -12,7 +12,8 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..operators.baselines import exact_substring, gram_search, warp_scan
 from ..operators.cluster import train_codebook
-from ..operators.search import Index, search
+from ..operators.collision import false_cover_grid, false_cover_mc
+from ..operators.search import Index, encode_queries, search
 from ..operators.segment import slide_segments
 from ..sources.collections import collection
 from .index import build_index, delete_pieces, insert_frozen, merged
@@ -73,8 +74,8 @@ def hummed_queries(spark, sf_dir, d=64, iters=1, per_profile=100, methods=("sign
     return UNION(out)
 
 
-def noise(spark, sf_dir, rates=(0.0, 0.05, 0.10, 0.15, 0.20), d=64, iters=1, methods=("signature", "grams", "warp")):
-    lines = c1(spark, sf_dir)
+def noise(spark, sf_dir, rates=(0.0, 0.05, 0.10, 0.15, 0.20), d=64, iters=1, name="c1", methods=("signature", "grams", "warp")):
+    lines = collection(spark, sf_dir, name).persist()
     index, exact, out = indexed(lines, d, iters=iters), excerpt_queries(lines), []
     for r in rates:
         queries = perturb(exact, r).persist()
@@ -102,7 +103,7 @@ def _parts(lines: DataFrame, rounds: int):
     return lines.where(h >= rounds), [lines.where(h == i) for i in range(rounds)]
 
 
-def insertion(spark, sf_dir, rounds=5, d=64, iters=1, rebuild=True):
+def insertion(spark, sf_dir, rounds=5, d=64, iters=1, rebuild=True, baselines=()):
     lines = c1(spark, sf_dir)
     base, more = _parts(lines, rounds)
     index, out, now = indexed(base, d, iters=iters), [], base
@@ -110,6 +111,8 @@ def insertion(spark, sf_dir, rounds=5, d=64, iters=1, rebuild=True):
         index, now = merged(index, insert_frozen(index, part)), now.unionByName(part)
         queries = excerpt_queries(now).persist()
         out.append(accuracy_rows(search(index, queries, 20), queries, "frozen", f"inserted={i + 1}"))
+        run = {"grams": lambda q=queries, x=now: gram_search(x, q, 3, 20), "warp": lambda q=queries, x=now: warp_scan(x, q, 20)}
+        out += [accuracy_rows(run[m](), queries, m, f"inserted={i + 1}") for m in baselines]
         if rebuild and i + 1 == rounds:
             out.append(accuracy_rows(search(indexed(now, d, iters=iters), queries, 20), queries, "rebuild", f"inserted={i + 1}"))
     return UNION(out)
@@ -153,8 +156,8 @@ def score_ablation(spark, sf_dir, d=64, iters=1, rate=0.1):
     return UNION([*out, accuracy_rows(search(index, queries, 20, mismatch=False), queries, "signature", "no_mismatch")])
 
 
-def distance_ablation(spark, sf_dir, d=64, iters=2, salts=(1, 2), choices=(("warp", "medoid"), ("warp", "mean"), ("warp", "median"), ("warp", "barycenter"), ("euclid", "mean"))):
-    lines, out = c1(spark, sf_dir), []
+def distance_ablation(spark, sf_dir, d=64, iters=2, salts=(1, 2), name="c1", choices=(("warp", "medoid"), ("warp", "mean"), ("warp", "median"), ("warp", "barycenter"), ("euclid", "mean"))):
+    lines, out = collection(spark, sf_dir, name).persist(), []
     segments = slide_segments(lines)
     sets = [excerpt_queries(lines, fraction=1 / 16, salt=s).persist() for s in salts]
     for distance, update in choices:
@@ -165,6 +168,34 @@ def distance_ablation(spark, sf_dir, d=64, iters=2, salts=(1, 2), choices=(("war
     return UNION(out)
 
 
+def over(experiment, spark, sf_dir, names, **options):
+    """The experiment on several collections."""
+    return UNION([experiment(spark, sf_dir, name=n, **options).withColumn("collection", F.lit(n)) for n in names])
+
+
+def empirical_covers(spark, sf_dir, ds, ys, iters=1, n=1000, count=100, width=8):
+    """(d, x, y, p): how often a random walk's signature covers that of an excerpt of y windows of another."""
+    lines, out = collection(spark, sf_dir, "c6", n=n).persist(), []
+    for d in ds:
+        index = indexed(lines, d, width, iters=iters)
+        for y in ys:
+            queries = excerpt_queries(lines, count, beats=y + width - 1).persist()
+            asked = encode_queries(queries, index).select("query_id", "cid", "q").persist()
+            dims = asked.groupBy("query_id").agg(F.count(F.lit(1)).alias("dims"))
+            met = index.postings.join(F.broadcast(asked), "cid").where("n >= q").groupBy("query_id", "piece_id").agg(F.count(F.lit(1)).alias("met"))
+            covers = met.join(F.broadcast(dims), "query_id").where("met = dims").join(F.broadcast(queries.select("query_id", "truth_id")), "query_id").where("piece_id <> truth_id")
+            pairs = queries.crossJoin(index.stats.select("piece_id", "n_segments")).where("piece_id <> truth_id").agg(F.count(F.lit(1)).alias("pairs"), F.avg("n_segments").cast("int").alias("x"))
+            out.append(pairs.crossJoin(covers.agg(F.count(F.lit(1)).alias("covers"))).select(F.lit(d).alias("d"), "x", F.lit(y).alias("y"), (F.col("covers") / F.col("pairs")).alias("p")))
+    return UNION(out)
+
+
+def false_covers(spark, sf_dir, ds=(100, 200, 300, 400, 500), ys=(5, 10, 20, 43), x=393, trials=20_000, iters=1, n=1000):
+    """(method, d, x, y, p): the model, its simulation and the walks."""
+    drawn = [false_cover_mc(spark, x, y, d, trials).select(F.lit(d).alias("d"), F.lit(x).alias("x"), F.lit(y).alias("y"), (F.col("covers") / F.col("trials")).alias("p")) for d in ds for y in ys]
+    parts = {"model": false_cover_grid(spark, list(ds), list(ys), x), "simulated": UNION(drawn), "walks": empirical_covers(spark, sf_dir, ds, ys, iters, n)}
+    return UNION([df.select(F.lit(m).alias("method"), "d", "x", "y", "p") for m, df in parts.items()])
+
+
 def identity_limit(spark, sf_dir):
     """No clustering: every distinct segment its own dimension."""
     lines = c1(spark, sf_dir)

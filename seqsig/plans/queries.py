@@ -875,21 +875,22 @@ def stream_insert(spark, sf_dir):
 
 # --- experiments ----------------------------------------------------------------------------------------------------------
 
-# Codebooks without rounds here, for short runs; bench.py and the functions' own defaults train.
+# Trained codebooks at the survey's sizes, on the collections it names; queries that SQL checks keep D = 16 without rounds.
+FULL = {"d": 400, "iters": 20}
 QUERIES |= {
-    "exp_window_size": lambda s, d: X.window_size(s, d, d=32, iters=0),
-    "exp_step_size": lambda s, d: X.step_size(s, d, d=32, iters=0),
-    "exp_dimensionality": lambda s, d: X.dimensionality(s, d, iters=0),
-    "exp_query_length": lambda s, d: X.query_length(s, d, d=32, iters=0),
-    "exp_hummed": lambda s, d: X.hummed_queries(s, d, d=32, iters=0),
-    "exp_noise": lambda s, d: X.noise(s, d, d=32, iters=0),
-    "exp_scalability": lambda s, d: X.scalability(s, d, (0, 500, 1000), d=32, iters=0),
-    "exp_insertion": lambda s, d: X.insertion(s, d, 3, d=32, iters=0),
-    "exp_deletion": lambda s, d: X.deletion(s, d, 3, d=32, iters=0),
-    "exp_polyphony": lambda s, d: X.polyphony(s, d, d=32, iters=0),
-    "exp_false_cover": lambda s, d: collision.false_cover_grid(s, [100, 200, 400], [5, 10, 20, 43]),
-    "exp_passages": lambda s, d: X.passages(s, d, d=64, iters=0),
-    "exp_score_ablation": lambda s, d: X.score_ablation(s, d, d=32, iters=0),
-    "exp_distance_ablation": lambda s, d: X.distance_ablation(s, d, d=32, iters=1, salts=(1,)),
+    "exp_window_size": lambda s, d: X.window_size(s, d, **FULL),
+    "exp_step_size": lambda s, d: X.step_size(s, d, **FULL),
+    "exp_dimensionality": lambda s, d: X.dimensionality(s, d, (100, 200, 300, 400, 500), iters=20),
+    "exp_query_length": lambda s, d: X.over(X.query_length, s, d, ("c1", "c4"), **FULL),
+    "exp_hummed": lambda s, d: X.hummed_queries(s, d, **FULL),
+    "exp_noise": lambda s, d: X.over(X.noise, s, d, ("c1", "c4"), **FULL),
+    "exp_scalability": lambda s, d: X.scalability(s, d, (0, 1000, 10_000, 100_000), **FULL),
+    "exp_insertion": lambda s, d: X.insertion(s, d, 5, baselines=("grams", "warp"), **FULL),
+    "exp_deletion": lambda s, d: X.deletion(s, d, 5, **FULL),
+    "exp_polyphony": lambda s, d: X.polyphony(s, d, **FULL),
+    "exp_false_cover": lambda s, d: X.false_covers(s, d, iters=20),
+    "exp_passages": lambda s, d: X.passages(s, d, **FULL),
+    "exp_score_ablation": lambda s, d: X.score_ablation(s, d, **FULL),
+    "exp_distance_ablation": lambda s, d: X.over(X.distance_ablation, s, d, ("c1", "c5"), **FULL),
     "exp_identity_limit": X.identity_limit,
 }

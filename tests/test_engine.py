@@ -211,3 +211,27 @@ def test_plans(c1, index):
     scan = c1.sparkSession.read.parquet("/root/testdata/sf0.001/events.parquet").where("event_type = 'click' AND value >= 50").select("user_id")
     text = scan._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(event_type), IsNotNull(value), EqualTo(event_type,click), GreaterThanOrEqual(value,50.0)]" in text
+
+
+# --- registered experiments
+
+
+def test_registered_experiments_train(monkeypatch):
+    from seqsig.plans import experiments as X, queries as Q
+
+    seen = {}
+    for f in ("window_size", "step_size", "dimensionality", "hummed_queries", "scalability", "insertion", "deletion", "polyphony", "passages", "score_ablation", "false_covers"):
+        monkeypatch.setattr(X, f, lambda spark, sf, *args, f=f, **options: seen.setdefault(f, (args, options)))
+    monkeypatch.setattr(X, "over", lambda experiment, spark, sf, names, **options: seen.setdefault(experiment.__name__, (names, options)))
+    for name in [n for n in Q.QUERIES if n.startswith("exp_") and n != "exp_identity_limit"]:
+        Q.QUERIES[name](None, None)
+    assert len(seen) == 14 and all(options["iters"] == 20 for _, options in seen.values())
+    assert all(options["d"] == 400 for f, (_, options) in seen.items() if f not in ("dimensionality", "false_covers"))
+    assert max(seen["scalability"][0][0]) == 100_000 and seen["insertion"][0] == seen["deletion"][0] == (5,)
+
+
+def test_empirical_covers(spark, sf):
+    from seqsig.plans import experiments as X
+
+    rows = {(r["d"], r["y"]): r["p"] for r in X.empirical_covers(spark, sf, (4, 64), (5, 40), iters=0, n=40, count=10).collect()}
+    assert all(0 <= p <= 1 for p in rows.values()) and rows[4, 5] >= rows[64, 5] >= rows[64, 40]
