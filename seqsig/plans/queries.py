@@ -670,6 +670,15 @@ def join_theta_dominates(spark, sf_dir):
     return longs(st.join(few, F.col("other") > F.col("n_segments")).groupBy("piece_id").agg(F.count(F.lit(1)).alias("longer")))
 
 
+@query(f"WITH {Q.postings()} SELECT a.piece_id, count(*) AS longer FROM stat a JOIN stat b ON b.n_segments > a.n_segments GROUP BY 1")
+def join_theta_dominates_all(spark, sf_dir):
+    """With every piece; equal lengths are counted once, so the join has lengths on both sides."""
+    st = piece_stats(c1(spark, sf_dir), 8).select("piece_id", "n_segments").persist()
+    lengths = st.groupBy(F.col("n_segments").alias("other")).agg(F.count(F.lit(1)).alias("n"))
+    own = st.select("n_segments").distinct().join(score.few(lengths), F.col("other") > F.col("n_segments")).groupBy("n_segments").agg(F.sum("n").alias("longer"))
+    return longs(st.join(own, "n_segments").select("piece_id", "longer"))
+
+
 @query(f"WITH {_C2N}, p AS (SELECT DISTINCT piece_id, beat FROM (SELECT piece_id, unnest(range(0, 2500, 50)) AS beat FROM nt)) SELECT piece_id, beat, pitch::BIGINT AS pitch, count(*) AS n FROM p JOIN nt USING (piece_id) WHERE onset <= beat AND beat < onset + dur GROUP BY 1, 2, 3")
 def join_sounding_notes(spark, sf_dir):
     notes = COL.supplier_notes(spark, sf_dir)
@@ -773,6 +782,13 @@ def udtf_slide(spark, sf_dir):
     return longs(spark.sql("SELECT piece_id, off, seg FROM seqsig_lines, LATERAL slide(line, 8, 4) WHERE piece_id % 10 = 0"))
 
 
+@query(f"WITH {Q.C1}, s AS ({Q.segments('c1l', 8, 4)}) SELECT piece_id, off, {LIST.format('seg')} FROM s")
+def udtf_slide_all(spark, sf_dir):
+    udtf.register(spark)
+    c1(spark, sf_dir).createOrReplaceTempView("seqsig_lines")
+    return longs(spark.sql("SELECT piece_id, off, seg FROM seqsig_lines, LATERAL slide(line, 8, 4)"))
+
+
 @query(Q.answers(16))
 def sql_search(spark, sf_dir):
     """The same ranked search as SQL text over registered views."""

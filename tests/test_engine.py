@@ -235,3 +235,13 @@ def test_empirical_covers(spark, sf):
 
     rows = {(r["d"], r["y"]): r["p"] for r in X.empirical_covers(spark, sf, (4, 64), (5, 40), iters=0, n=40, count=10).collect()}
     assert all(0 <= p <= 1 for p in rows.values()) and rows[4, 5] >= rows[64, 5] >= rows[64, 40]
+
+
+def test_whole_table_functions(spark, sf, c1):
+    from seqsig.plans import queries as Q
+
+    got = sorted((r["piece_id"], r["off"], r["seg"]) for r in Q.QUERIES["udtf_slide_all"](spark, sf).collect())
+    assert got == sorted((r["piece_id"], r["off"], " ".join(map(str, r["seg"]))) for r in slide_segments(c1, 8, 4).collect())
+    size = {r["piece_id"]: len(r["line"]) - 7 for r in c1.collect() if len(r["line"]) >= 8}
+    longer = {r["piece_id"]: r["longer"] for r in Q.QUERIES["join_theta_dominates_all"](spark, sf).collect()}
+    assert longer == {i: n for i, a in size.items() if (n := sum(b > a for b in size.values()))}
