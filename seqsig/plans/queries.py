@@ -568,28 +568,30 @@ def approx_gram_vocabulary(spark, sf_dir):
 
 
 for _m in ("votes", "distance"):
-    QUERIES[f"segment_knn_{_m}"] = lambda spark, sf_dir, m=_m: longs(baselines.segment_knn_search(c1(spark, sf_dir), asked(spark, sf_dir, count=20), 8, 5, 10, m))
+    # as many queries as the signature searches; SQL checks votes with 20
+    QUERIES[f"segment_knn_{_m}"] = lambda spark, sf_dir, m=_m, n=20 if _m == "votes" else 100: longs(baselines.segment_knn_search(c1(spark, sf_dir), asked(spark, sf_dir, count=n), 8, 5, 10, m))
+QUERIES["segment_knn_votes_all"] = lambda spark, sf_dir: longs(baselines.segment_knn_search(c1(spark, sf_dir), asked(spark, sf_dir), 8, 5, 10, "votes"))
 _KNN = f"WITH {Q.codebook(1)},{Q.excerpts(count=20)}, qg AS ({Q.segments('qs', 8, 1, 'query_id')}), qd AS (SELECT DISTINCT seg AS cen FROM qg), prs AS (SELECT dic.seg AS seg, cen, 0 AS cid FROM dic CROSS JOIN qd), {Q.warp('prs', 'wd', 8, 'seg', 'cen', 'cid').replace('wd AS (SELECT seg, cid,', 'wd AS (SELECT seg, cen,')}, nn AS (SELECT seg, cen, d FROM (SELECT *, row_number() OVER (PARTITION BY cen ORDER BY d, seg) AS r FROM wd) WHERE r <= 5), w AS (SELECT DISTINCT piece_id, seg FROM c1s), h AS (SELECT query_id, off, piece_id, min(d) AS d FROM qg JOIN nn ON qg.seg = nn.cen JOIN w ON w.seg = nn.seg GROUP BY 1, 2, 3), v AS (SELECT query_id, piece_id, count(*) AS score FROM h GROUP BY 1, 2) SELECT {Q.ANSWER} FROM ({Q.top('SELECT * FROM v')})"
 ORACLE["segment_knn_votes"] = _KNN
 
 
 @query()
 def warp_scan(spark, sf_dir):
-    return longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir, count=20)))
+    return longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir)))
 
 
 @query()
 def warp_scan_windows(spark, sf_dir):
-    return longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir, count=5, fraction=1 / 16), mode="windows"))
+    return longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir), mode="windows"))
 
 
 for _m in ("first", "median", "keys"):
-    QUERIES[f"warp_scan_{_m}"] = lambda spark, sf_dir, m=_m: longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir, count=10), transpose=m))
+    QUERIES[f"warp_scan_{_m}"] = lambda spark, sf_dir, m=_m: longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir), transpose=m))
 
 
 @query()
 def warp_scan_prefiltered(spark, sf_dir):
-    return longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir, count=20), prefilter=True))
+    return longs(baselines.warp_scan(c1(spark, sf_dir), asked(spark, sf_dir), prefilter=True))
 
 
 @query(f"WITH {Q.C1},{Q.excerpts()}, r AS (SELECT piece_id, list_min(line) AS lo, list_max(line) AS hi FROM c1l) SELECT query_id, piece_id, list_sum(list_transform(line, lambda x: greatest(0, x - hi) + greatest(0, lo - x)))::BIGINT AS bound FROM qs CROSS JOIN r")

@@ -245,3 +245,10 @@ def test_whole_table_functions(spark, sf, c1):
     size = {r["piece_id"]: len(r["line"]) - 7 for r in c1.collect() if len(r["line"]) >= 8}
     longer = {r["piece_id"]: r["longer"] for r in Q.QUERIES["join_theta_dominates_all"](spark, sf).collect()}
     assert longer == {i: n for i, a in size.items() if (n := sum(b > a for b in size.values()))}
+
+
+@pytest.mark.parametrize("name", ["warp_scan", "warp_scan_windows", "warp_scan_first", "warp_scan_median", "warp_scan_keys", "warp_scan_prefiltered", "segment_knn_distance", "segment_knn_votes_all"])
+def test_baselines_answer_every_query(spark, sf, name):
+    from seqsig.plans import queries as Q
+
+    assert Q.QUERIES[name](spark, sf).select("query_id").distinct().count() == 100
