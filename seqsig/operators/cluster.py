@@ -135,38 +135,59 @@ def _start(dictionary: DataFrame, size: int, init: str, seed: int, distance) ->
     raise ValueError(init)
 
 
-def _barycentre(members: np.ndarray, weights: np.ndarray, start: np.ndarray, rounds: int = 3) -> np.ndarray:
-    """Warp-aligned weighted median of the members around a start sequence."""
-    centre = start.astype(np.float64)
+def _aligned(segs: np.ndarray, centres: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, beat of the centre, value) along the best warp of each row to its own centre."""
+    n, w, v = len(segs), segs.shape[1], centres.shape[1]
+    acc = np.abs(segs[:, :, None] - centres[:, None, :].astype(np.float64))
+    acc[:, 0], acc[:, :, 0] = np.cumsum(acc[:, 0], 1), np.cumsum(acc[:, :, 0], 1)
+    for i in range(1, w):
+        for j in range(1, v):
+            acc[:, i, j] += np.minimum(np.minimum(acc[:, i - 1, j], acc[:, i, j - 1]), acc[:, i - 1, j - 1])
+    row, i, j = np.arange(n), np.full(n, w - 1), np.full(n, v - 1)
+    out = []
+    while len(row):
+        out.append((row, j, segs[row, i]))
+        more = (i > 0) | (j > 0)
+        row, i, j = row[more], i[more], j[more]
+        up, left = np.maximum(i - 1, 0), np.maximum(j - 1, 0)
+        steps = np.stack([np.where((i > 0) & (j > 0), acc[row, up, left], np.inf), np.where(i > 0, acc[row, up, j], np.inf), np.where(j > 0, acc[row, i, left], np.inf)])
+        step = steps.argmin(0)
+        i, j = np.where(step < 2, up, i), np.where(step != 1, left, j)
+    return tuple(np.concatenate(x) for x in zip(*out))
+
+
+def _medians(cells: DataFrame, centres: np.ndarray) -> np.ndarray:
+    """Weighted lower median of (cid, i, v, w) at each place; places without cells stay."""
+    out, run = centres.copy(), Window.partitionBy("cid", "i").orderBy("v")
+    half = cells.withColumn("c", F.sum("w").over(run)).withColumn("t", F.sum("w").over(Window.partitionBy("cid", "i")))
+    for r in half.where("2 * c >= t").groupBy("cid", "i").agg(F.min("v").alias("v")).collect():
+        out[r["cid"], r["i"]] = r["v"]
+    return out
+
+
+def _barycentres(assigned: DataFrame, centres: np.ndarray, rounds: int = 3) -> np.ndarray:
+    """Warp-aligned weighted medians of all members of each cluster around its centre."""
+    width = centres.shape[1]
     for _ in range(rounds):
-        values: list[list[tuple[float, float]]] = [[] for _ in centre]
-        for m, w in zip(members, weights):
-            cost = np.abs(m[:, None] - centre[None, :])
-            acc = cost.copy()
-            acc[0] = np.cumsum(cost[0])
-            acc[:, 0] = np.cumsum(cost[:, 0])
-            for i in range(1, len(m)):
-                for j in range(1, len(centre)):
-                    acc[i, j] += min(acc[i - 1, j], acc[i, j - 1], acc[i - 1, j - 1])
-            i, j = len(m) - 1, len(centre) - 1
-            values[j].append((m[i], w))
-            while i or j:
-                step = min(((acc[i - 1, j - 1], i - 1, j - 1) if i and j else (np.inf, 0, 0)), ((acc[i - 1, j], i - 1, j) if i else (np.inf, 0, 0)), ((acc[i, j - 1], i, j - 1) if j else (np.inf, 0, 0)))
-                i, j = step[1], step[2]
-                values[j].append((m[i], w))
-        new = []
-        for v in values:
-            v.sort()
-            total, half = 0.0, sum(w for _, w in v) / 2
-            for x, w in v:
-                total += w
-                if total >= half:
-                    new.append(float(x))
-                    break
-        if np.array_equal(new, centre):
+        shipped = assigned.sparkSession.sparkContext.broadcast(centres)
+
+        def cells(batches, shipped=shipped):
+            for batch in batches:
+                cid, weight, segs = batch.column("cid").to_numpy(), batch.column("weight").to_numpy(), segs_of(batch.column("seg"), width)
+                if not len(cid):
+                    continue
+                row, beat, value = _aligned(segs, shipped.value[cid])
+                keys, at = np.unique(np.stack([cid[row], beat, value]), axis=1, return_inverse=True)
+                w = np.zeros(keys.shape[1], np.int64)
+                np.add.at(w, at.ravel(), weight[row].astype(np.int64))
+                yield pa.RecordBatch.from_arrays([*(pa.array(k, pa.int32()) for k in keys), pa.array(w, pa.int64())], names=["cid", "i", "v", "w"])
+
+        sums = assigned.select("cid", "weight", "seg").mapInArrow(cells, "cid int, i int, v int, w long").groupBy("cid", "i", "v").agg(F.sum("w").alias("w"))
+        new = _medians(sums, centres)
+        if np.array_equal(new, centres):
             break
-        centre = np.array(new)
-    return centre
+        centres = new
+    return centres
 
 
 def _updated(assigned: DataFrame, book: Codebook, update: str, cap: int) -> np.ndarray:
@@ -180,23 +201,15 @@ def _updated(assigned: DataFrame, book: Codebook, update: str, cap: int) -> np.n
                 centres[r["cid"]] = [round(r[f"s{i}"] / r["w"], 6) for i in range(width)]
             return centres
         cells = assigned.select("cid", "weight", F.posexplode("seg").alias("i", "v")).groupBy("cid", "i", "v").agg(F.sum("weight").alias("w"))
-        run = Window.partitionBy("cid", "i").orderBy("v")
-        half = cells.withColumn("c", F.sum("w").over(run)).withColumn("t", F.sum("w").over(Window.partitionBy("cid", "i")))
-        for r in half.where("2 * c >= t").groupBy("cid", "i").agg(F.min("v").alias("v")).collect():
-            centres[r["cid"], r["i"]] = r["v"]
-        return centres
+        return _medians(cells, centres)
+    if update == "barycenter":
+        return _barycentres(assigned, np.round(book.centres).astype(np.int32))
     best = Window.partitionBy("cid").orderBy(F.desc("weight"), "seg")
     heads = assigned.withColumn("r", F.row_number().over(best)).where(F.col("r") <= cap).select("cid", "seg", "weight", "r").collect()  # D x cap rows
     own: dict[int, np.ndarray] = {}
-    weights: dict[int, np.ndarray] = {}
     for c in {r["cid"] for r in heads}:
         rows = sorted((r for r in heads if r["cid"] == c), key=lambda r: r["r"])
-        own[c], weights[c] = np.array([r["seg"] for r in rows], np.int32), np.array([r["weight"] for r in rows])
-    if update == "barycenter":
-        centres = centres.astype(np.float64)
-        for c, members in own.items():
-            centres[c] = _barycentre(members, weights[c], book.centres[c])
-        return np.round(centres).astype(np.int32)
+        own[c] = np.array([r["seg"] for r in rows], np.int32)
     if update != "medoid":
         raise ValueError(update)
     shipped = assigned.sparkSession.sparkContext.broadcast(own)

@@ -252,3 +252,12 @@ def test_baselines_answer_every_query(spark, sf, name):
     from seqsig.plans import queries as Q
 
     assert Q.QUERIES[name](spark, sf).select("query_id").distinct().count() == 100
+
+
+def test_barycentre_uses_all_members(spark):
+    from seqsig.operators import cluster
+
+    heads, rest = [(0, 10, [1, i, 1, 1]) for i in range(64)], [(0, 9, [30, 30, 30, 30 + i]) for i in range(100)]
+    df = spark.createDataFrame(heads + rest, "cid int, weight long, seg array<int>")
+    got = cluster._updated(df, cluster.Codebook(np.full((1, 4), 15, np.int32), np.zeros(1, np.int64), 4, "warp", {}), "barycenter", 64)
+    assert (got[0] >= 29).all()
