@@ -22,7 +22,11 @@ text are counted once, so copies of an article do not make it a menu.
 The tree is never in one place: blocks of pages send distinct (host, place,
 value) counts to owners and get importances back, so a host with a third of all
 pages costs each block one entry a distinct value. Null html is empty, a page
-without main text gives an empty string, a null url counts as one host.
+without main text gives an empty string, a null url counts as one host. Repeated
+rows, with one page_id or several, each get their own row and count as one page;
+ties of the entropy need no order. Pages are read in one pass, whatever their
+length, depth or unclosed tags and quotes. An empty table gives an empty result;
+other columns, whatever their names, are ignored.
 """
 
 from __future__ import annotations
@@ -51,8 +55,10 @@ NOISE_WORDS = frozenset(
     "header masthead footer sidebar aside widget comment comments commentlist reply replies respond disqus notice notices cookie cookies consent gdpr popup modal overlay newsletter "
     "subscribe subscription signup login share sharing social related recommended toolbar pagination pager copyright disclaimer".split()
 )
-TOKEN = re.compile(r"<!--.*?(?:-->|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S)
-ATTRIBUTE = re.compile(r"(class|id|role|hidden|aria-hidden|style)\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
+NAME = re.compile(r"/?[a-zA-Z][^\s/>]*")
+IN_TAG = re.compile(r"[>\"']")
+ATTRIBUTE = re.compile(r"([^\s\"'>/=]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
+RAW_END = {tag: re.compile(rf"</{tag}\s*>", re.I) for tag in RAW}
 WORDS = re.compile(r"[^a-z0-9]+")
 
 
@@ -64,7 +70,9 @@ class Node:
         self.holds = self.blocky = False
         self.mark, self.never, self.kept = tag, tag in NEVER, tag in ("article", "main")
         if attributes:
-            got = {m[1].lower(): (m[2] or m[3] or m[4] or "").lower() for m in ATTRIBUTE.finditer(attributes)}
+            got: dict[str, str] = {}
+            for m in ATTRIBUTE.finditer(attributes):
+                got.setdefault(m[1].lower(), (m[2] or m[3] or m[4] or "").lower())
             if got:
                 words = set(WORDS.split(got.get("class", "") + " " + got.get("id", "")))
                 role = got.get("role", "")
@@ -74,98 +82,169 @@ class Node:
                 self.mark = f"{tag}|{got.get('class', '')}|{got.get('id', '')}|{role}"
 
 
+def tokens(page: str):
+    """(text before, name, attributes) of each tag, a name with / for an end, and (text, "", "") for what no tag follows.
+
+    One pass: a quote that is never closed ends its tag at the next >, and what no > follows is text.
+    """
+    at, n = 0, len(page)
+    open_quote = {'"': True, "'": True}  # may there be another one ahead?
+    begin = 0  # of the text not yet given
+    while (lt := page.find("<", at)) >= 0:
+        if page.startswith("<!--", lt):
+            end = page.find("-->", lt + 4)
+            yield page[begin:lt], "", ""
+            begin = at = n if end < 0 else end + 3
+            continue
+        if page.startswith(("<!", "<?"), lt):
+            end = page.find(">", lt)
+            if end < 0:
+                break
+            yield page[begin:lt], "", ""
+            begin = at = end + 1
+            continue
+        m = NAME.match(page, lt + 1)
+        if m is None:
+            at = lt + 1
+            continue
+        end = i = m.end()
+        while (hit := IN_TAG.search(page, i)) and hit[0] != ">":
+            close = page.find(hit[0], hit.end()) if open_quote[hit[0]] else -1
+            if close < 0:
+                open_quote[hit[0]] = False
+                hit = IN_TAG.match(page, k) if (k := page.find(">", hit.end())) >= 0 else None
+                break
+            i = close + 1
+        if hit is None:
+            break
+        yield page[begin:lt], m[0].lower(), page[end : hit.start()]
+        begin = at = hit.end()
+        raw = RAW_END.get(m[0].lower())
+        if raw:
+            got = raw.search(page, at)
+            begin = at = got.end() if got else n
+    yield page[begin:], "", ""
+
+
+class Open:
+    """The open elements, with the places of each tag among them, so that no end tag searches the whole stack."""
+
+    def __init__(self, root: Node) -> None:
+        self.stack, self.at, self.scope = [root], {}, [0]
+
+    def push(self, node: Node) -> None:
+        self.at.setdefault(node.tag, []).append(len(self.stack))
+        if node.tag in SCOPE:
+            self.scope.append(len(self.stack))
+        self.stack.append(node)
+
+    def last(self, *tags: str) -> int:
+        return max((self.at[t][-1] for t in tags if self.at.get(t)), default=0)
+
+    def close(self, place: int) -> None:
+        """End the element at this place and all in it."""
+        while len(self.stack) > place:
+            node = self.stack.pop()
+            self.at[node.tag].pop()
+            if node.tag in SCOPE:
+                self.scope.pop()
+
+
 def parse(page: str) -> Node:
     """A tree of elements and text (str parts); unclosed elements end where their parent does."""
     root = Node("#page", "")
-    stack, at, n = [root], 0, len(page)
-    while at < n:
-        m = TOKEN.search(page, at)
-        if m is None:
-            stack[-1].parts.append(page[at:])
-            break
-        if m.start() > at:
-            stack[-1].parts.append(page[at : m.start()])
-        at = m.end()
-        if m[2] is None:
+    now = Open(root)
+    for text, tag, attributes in tokens(page):
+        if text:
+            now.stack[-1].parts.append(text)
+        if not tag:
             continue
-        tag = m[2].lower()
-        if m[1]:
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i].tag == tag:
-                    del stack[i:]
-                    break
-                if tag not in BLOCK and stack[i].tag in SCOPE:
-                    break  # an inline end does not close blocks
+        if tag[0] == "/":
+            tag = tag[1:]
+            place = now.last(tag)
+            if place and (tag in BLOCK or place >= now.scope[-1]):  # an inline end does not close blocks
+                now.close(place)
             continue
-        if tag in ENDS_P:
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i].tag == "p":
-                    del stack[i:]
-                    break
-                if stack[i].tag in SCOPE or stack[i].tag == "li":
-                    break
-        if tag in CLOSES:
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i].tag in CLOSES[tag]:
-                    del stack[i:]
-                    break
-                if stack[i].tag in SCOPE:
-                    break
-        node = Node(tag, m[3])
-        stack[-1].parts.append(node)
-        if tag in RAW:
-            end = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
-            at = end.end() if end else n
-        elif tag not in VOID and not m[3].rstrip().endswith("/"):
-            stack.append(node)
+        if tag in ENDS_P and now.last("p") > max(now.scope[-1], now.last("li")):
+            now.close(now.last("p"))
+        if tag in CLOSES and now.last(*CLOSES[tag]) > now.scope[-1]:
+            now.close(now.last(*CLOSES[tag]))
+        node = Node(tag, attributes)
+        now.stack[-1].parts.append(node)
+        if tag not in RAW and tag not in VOID and not attributes.rstrip().endswith("/"):
+            now.push(node)
     return root
 
 
-def shape(node: Node) -> None:
+def inner(node: Node) -> list[Node]:
+    """Child elements that may be main text."""
+    return [x for x in node.parts if isinstance(x, Node) and not x.never]
+
+
+def shape(root: Node) -> None:
     """Which elements are blocks or have some inside, and which hold an article or main element."""
-    node.holds, node.blocky = node.kept, node.tag in BLOCK and node.tag != "br"
-    for k in node.parts:
-        if isinstance(k, Node) and not k.never:
-            shape(k)
-            node.holds |= k.holds
-            node.blocky |= k.blocky
+    order = [root]
+    for node in order:  # parents before children, at any depth without recursion
+        order += inner(node)
+    for node in reversed(order):
+        kids = inner(node)
+        node.holds = node.kept or any(k.holds for k in kids)
+        node.blocky = (node.tag in BLOCK and node.tag != "br") or any(k.blocky for k in kids)
 
 
 def place_all(root: Node, host: str) -> list[tuple[int, int]]:
-    """Give each open element its place in the host's tree; (place, value) of styles and, for text, of contents."""
-    out = []
+    """Give each open element its place in the host's tree; (place, value) of styles and, for text, of contents.
 
-    def walk(node: Node, path: str, nth: int) -> None:
-        path = f"{path}/{node.mark}#{nth}"
-        kids = [x for x in node.parts if isinstance(x, Node) and not x.never]
+    A place is a chain of hashes: the parent's, the element's mark, its number among like siblings.
+    """
+    shape(root)
+    h = xxhash.xxh3_64_intdigest
+    out, todo = [], [(root, h(host), 1)]
+    while todo:
+        node, path, nth = todo.pop()
+        path = h(f"{path}/{node.mark}#{nth}")
+        kids = inner(node)
         text = " ".join(" ".join(x for x in node.parts if isinstance(x, str)).split())
         blocks = [k for k in kids if k.blocky]
         if blocks:
-            node.place = xxhash.xxh3_64_intdigest(f"{host} s {path}")
-            out.append((node.place, xxhash.xxh3_64_intdigest(" ".join(k.mark for k in kids))))
+            node.place = h(f"s {path}")
+            out.append((node.place, h(" ".join(k.mark for k in kids))))
             between = " ".join([text, *(words(k) for k in kids if not k.blocky)])
             if between.strip():
-                node.loose = xxhash.xxh3_64_intdigest(f"{host} t {path}")
-                out.append((node.loose, xxhash.xxh3_64_intdigest(between)))
+                node.loose = h(f"t {path}")
+                out.append((node.loose, h(between)))
         else:
-            node.place = xxhash.xxh3_64_intdigest(f"{host} c {path}")
-            out.append((node.place, xxhash.xxh3_64_intdigest(" ".join([text, *(words(k) for k in kids)]))))
+            node.place = h(f"c {path}")
+            out.append((node.place, h(" ".join([text, *(words(k) for k in kids)]))))
         seen: dict[str, int] = {}
         for k in blocks:
             seen[k.mark] = seen.get(k.mark, 0) + 1
-            walk(k, path, seen[k.mark])
-
-    shape(root)
-    walk(root, "", 1)
+            todo.append((k, path, seen[k.mark]))
     return out
 
 
 def words(node: Node) -> str:
-    return " ".join(x if isinstance(x, str) else "" if x.never else words(x) for x in node.parts)
-
-
-def kept_words(node: Node) -> str:
-    return words(node) if node.kept else " ".join(kept_words(x) for x in node.parts if isinstance(x, Node) and x.holds)
+    """All text of a branch, in page order."""
+    out, todo = [], [node]
+    while todo:
+        x = todo.pop()
+        if isinstance(x, str):
+            out.append(x)
+        elif x is node or not x.never:
+            todo += reversed(x.parts)
+    return " ".join(out)
+
+
+def kept_words(root: Node) -> str:
+    """All text of the article and main elements."""
+    out, todo = [], [root]
+    while todo:
+        x = todo.pop()
+        if x.kept:
+            out.append(words(x))
+        else:
+            todo += [k for k in reversed(x.parts) if isinstance(k, Node) and k.holds]
+    return " ".join(out)
 
 
 def judge(place: int, own: dict[int, tuple[float, float]], inside: bool, alone: float) -> float:
@@ -173,25 +252,26 @@ def judge(place: int, own: dict[int, tuple[float, float]], inside: bool, alone:
     return prior if inside else plain if plain >= 0 else alone
 
 
-def weigh(node: Node, own: dict[int, tuple[float, float]], g: float, inside: bool = False, alone: float = 1.0) -> float:
+def weigh(root: Node, own: dict[int, tuple[float, float]], g: float, alone: float = 1.0) -> None:
     """Composite importance, bottom up; `alone` for a place outside article and main that one page has."""
-    inside |= node.kept
-    kids = [x for x in node.parts if isinstance(x, Node) and not x.never and x.blocky]
-    node.importance = judge(node.place, own, inside, alone)
-    if kids:
-        below = sum(weigh(k, own, g, inside, alone) for k in kids) / len(kids)
-        share = g ** len(kids)
-        node.importance = (1 - share) * node.importance + share * below
-    return node.importance
+    order = [(root, root.kept)]
+    for node, inside in order:
+        order += [(k, inside or k.kept) for k in inner(node) if k.blocky]
+    for node, inside in reversed(order):
+        kids = [k for k in inner(node) if k.blocky]
+        node.importance = judge(node.place, own, inside, alone)
+        if kids:
+            share = g ** len(kids)
+            node.importance = (1 - share) * node.importance + share * sum(k.importance for k in kids) / len(kids)
 
 
 def main_text(root: Node, own: dict[int, tuple[float, float]], threshold: float, g: float) -> str:
     """Blocks in page order; white space within one becomes one space."""
     blocks: list[str] = []
     now: list[str] = []
-    inner = len("".join(kept_words(root).split()))
-    alone = 0.0 if inner and 2 * inner >= len("".join(words(root).split())) else 1.0
-    weigh(root, own, g, False, alone)
+    held = len("".join(kept_words(root).split()))
+    alone = 0.0 if held and 2 * held >= len("".join(words(root).split())) else 1.0
+    weigh(root, own, g, alone)
 
     def end() -> None:
         text = " ".join(entities.unescape("".join(now)).split())
@@ -199,28 +279,36 @@ def main_text(root: Node, own: dict[int, tuple[float, float]], threshold: float,
         if text:
             blocks.append(text)
 
-    def walk(node: Node, inside: bool, alive: bool) -> None:
-        block = node.tag in BLOCK
-        if block:
+    # what is still to do, the next one last: a text that stays, None for the end of a block, or an element,
+    # whether it lies inside an article or main element, and whether its own text stays
+    todo: list = [(root, False, True)]
+    while todo:
+        x = todo.pop()
+        if x is None:
             end()
-        said = alive and (not node.loose or judge(node.loose, own, inside, alone) >= threshold)
-        for x in node.parts:
-            if isinstance(x, str):
-                if said:
-                    now.append(x)
-            elif not x.never:
-                if not x.blocky:
-                    walk(x, inside, said)
-                elif inside or x.kept:
-                    # an article's branch of many blocks is judged block by block
-                    leaf = not any(isinstance(k, Node) and not k.never and k.blocky for k in x.parts)
-                    walk(x, True, not leaf or x.importance >= threshold)
-                elif x.holds or (alive and x.importance >= threshold):
-                    walk(x, False, alive and x.importance >= threshold)
-        if block:
-            end()
-
-    walk(root, False, True)
+        elif isinstance(x, str):
+            now.append(x)
+        else:
+            node, inside, alive = x
+            if node.tag in BLOCK:
+                end()
+                todo.append(None)
+            said = alive and (not node.loose or judge(node.loose, own, inside, alone) >= threshold)
+            below: list = []
+            for k in node.parts:
+                if isinstance(k, str):
+                    if said:
+                        below.append(k)
+                elif not k.never:
+                    if not k.blocky:
+                        below.append((k, inside, said))
+                    elif inside or k.kept:
+                        # an article's branch of many blocks is judged block by block
+                        leaf = not any(y.blocky for y in inner(k))
+                        below.append((k, True, not leaf or k.importance >= threshold))
+                    elif k.holds or (alive and k.importance >= threshold):
+                        below.append((k, False, alive and k.importance >= threshold))
+            todo += reversed(below)
     end()
     return " ".join(blocks)
 
@@ -305,4 +393,4 @@ def extract(pages: DataFrame, threshold: float = 0.2, g: float = 0.9, id_col: st
         return pa.table({"page_id": table["page_id"], "url": table["url"], "text": pa.array(texts, pa.string()), "n_chars": pa.array([len(t) for t in texts], pa.int64())})
 
     counts = C.answer(base, C.ask(base, distinct, _counted), first, C.BLOB)
-    return C.answer(base, counts.groupBy("bucket").applyInArrow(_entropies, C.BLOB), last, "page_id long, url string, text string, n_chars long")
+    return C.answer(base, counts.groupBy("bucket").applyInArrow(C.lean_group(_entropies), C.BLOB), last, "page_id long, url string, text string, n_chars long")
