@@ -1,30 +1,35 @@
 """Size-tiered compaction of sharded tables, with DataFrame functions only.
 
-A table is a folder with immutable shards (`data/v=<version>/shard=<first arrival>`)
-and manifests (`manifest/v=<version>`), one row a shard: shard, version, n_rows,
-n_bytes, first_arrival, arrivals. A manifest is written beside and renamed into
-place, so readers see a whole version or none, and a second writer of the same
-version fails. Arrivals append small shards; compaction groups runs of `fan`
-neighbouring shards of one size tier, tier by tier until nothing merges, then
-writes each new shard once. Old shards stay until `vacuum`, so a reader of an
-older version is undisturbed and a lost executor only repeats its tasks.
-
-Planning is windows over the manifest, within segments of 4096 arrivals, so no
-task holds an unbounded part of it. A null arrival number counts as -1; an empty
-table gives an empty manifest; other columns are carried along unread (shard and
-version are the table's own names and must not occur among them).
+A table is a folder with immutable shards (`data/__folder=<name>/__shard=<first arrival>`, one folder a write, under a
+name of its own) and versions: `manifest/v=<version>` is one small file that names the folder `manifest/rows-<name>`,
+which holds one row a shard: shard, folder, n_rows, n_bytes, arrivals. That file is created without overwriting, so of
+two writers of one version one fails; readers see a whole version or none. What a writer leaves that dies before this
+step is named by no version and in nobody's way; `vacuum` removes it after a day. Arrivals append small shards;
+compaction groups runs of `fan` neighbouring shards of one size tier, tier by tier until nothing merges, then writes
+each new shard once; a new shard holds fan times the target size at most. Old shards stay until `vacuum`, so a reader
+of an older version is undisturbed and a lost executor only repeats its tasks.
+
+Planning is windows over the manifest, within segments of 4096 arrivals, so no task holds an unbounded part of it. A
+null arrival number counts as -1. Rows with equal arrival numbers, of one append or several, are one arrival; repeated
+rows stay as often as they came; ties of size go by arrival number; texts of any length are carried along whole. An
+empty table gives an empty manifest. Other columns, whatever their names, are carried along unread (the table's own
+are `__shard` and `__folder`).
 """
 
 from __future__ import annotations
 
+import time
 import uuid
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F, types as T
 
 from . import common as C
 
-MANIFEST = "shard long, version long, n_rows long, n_bytes long, arrivals long"
+MANIFEST = "shard long, folder string, n_rows long, n_bytes long, arrivals long"
 SEGMENT = 4096
+STALE = 600  # seconds after which a version file without content is taken for a dead writer's
+ORPHAN = 86_400
 
 
 def _fs(spark: SparkSession, where: str):
@@ -32,61 +37,98 @@ def _fs(spark: SparkSession, where: str):
     return path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), path
 
 
+class Taken(RuntimeError):
+    """Another writer has committed this version."""
+
+
 class ShardedTable:
     """One table under `root`; every change commits a new version."""
 
     def __init__(self, spark: SparkSession, root: str) -> None:
         self.spark, self.root, self.schema = spark, root.rstrip("/"), None
 
-    def versions(self) -> list[int]:
+    def _listed(self) -> list[tuple[int, int, float]]:
+        """(version, bytes, age in seconds) of every version file."""
         fs, path = _fs(self.spark, f"{self.root}/manifest")
         if not fs.exists(path):
             return []
-        return sorted(int(x.getPath().getName()[2:]) for x in fs.listStatus(path) if x.getPath().getName().startswith("v="))
+        found = [(x.getPath().getName(), x.getLen(), time.time() - x.getModificationTime() / 1000) for x in fs.listStatus(path)]
+        return sorted((int(name[2:]), size, age) for name, size, age in found if name.startswith("v="))
+
+    def versions(self) -> list[int]:
+        return [v for v, size, _ in self._listed() if size]
+
+    def _rows_at(self, version: int) -> str:
+        fs, path = _fs(self.spark, f"{self.root}/manifest/v={version:08d}")
+        stream = fs.open(path)
+        try:
+            return bytes(self.spark.sparkContext._jvm.org.apache.commons.io.IOUtils.toByteArray(stream)).decode()
+        finally:
+            stream.close()
 
     def manifest(self, version: int | None = None) -> DataFrame:
         version = self.versions()[-1] if version is None else version
-        return self.spark.read.schema(MANIFEST).parquet(f"{self.root}/manifest/v={version:08d}")
+        return self.spark.read.schema(MANIFEST).parquet(f"{self.root}/manifest/{self._rows_at(version)}")
+
+    def _next(self) -> int:
+        """The number of the next version; a version file that its writer left empty long ago is passed over."""
+        found = self._listed()
+        if found and not found[-1][1] and found[-1][2] < STALE:
+            raise Taken(f"version {found[-1][0]} is being committed by another writer")
+        return found[-1][0] + 1 if found else 1
 
     def commit(self, rows: DataFrame, version: int) -> None:
-        """Write the manifest aside, then one atomic rename."""
-        aside = f"{self.root}/manifest/_new-{uuid.uuid4().hex}"
-        rows.select(*(F.col(c.split()[0]).cast(c.split()[1]) for c in MANIFEST.split(", "))).write.parquet(aside)
-        fs, source = _fs(self.spark, aside)
-        _, target = _fs(self.spark, f"{self.root}/manifest/v={version:08d}")
-        if fs.exists(target) or not fs.rename(source, target):
-            fs.delete(source, True)
-            raise RuntimeError(f"version {version} was committed by another writer")
-
-    def _write(self, df: DataFrame, version: int) -> str:
-        where = f"{self.root}/data/v={version:08d}"
-        df.write.partitionBy("shard").option("compression", "zstd").parquet(where)
-        return where
-
-    def append(self, df: DataFrame, arrival: Column, size: Column) -> int:
-        """Every arrival number becomes one small shard. Input in arrival order needs no shuffle; other input only makes more files a shard."""
-        version = (self.versions() or [0])[-1] + 1
+        """Write the manifest under its own name, then create the version file, which must not exist."""
+        name = f"rows-{uuid.uuid4().hex}"
+        rows.select(*(F.col(c.split()[0]).cast(c.split()[1]) for c in MANIFEST.split(", "))).write.parquet(f"{self.root}/manifest/{name}")
+        fs, target = _fs(self.spark, f"{self.root}/manifest/v={version:08d}")
+        try:
+            out = fs.create(target, False)
+        except Py4JJavaError as e:
+            fs.delete(_fs(self.spark, f"{self.root}/manifest/{name}")[1], True)
+            raise Taken(f"version {version} was committed by another writer") from e
+        out.write(bytearray(name.encode()))
+        out.close()
+
+    def _write(self, df: DataFrame) -> str:
+        folder = f"w{uuid.uuid4().hex}"
+        df.write.partitionBy("__shard").option("compression", "zstd").parquet(f"{self.root}/data/__folder={folder}")
+        return folder
+
+    def append(self, df: DataFrame, arrival: Column, size: Column, tries: int = 20) -> int:
+        """Every arrival number becomes one small shard. Input in arrival order needs no shuffle; other input only makes more files a shard.
+
+        If another writer commits first, the same shards are committed again upon its version.
+        """
         self.schema = df.schema
-        where = self._write(df.withColumn("shard", F.coalesce(arrival.cast("long"), F.lit(-1))), version)
-        new = self._read([where], df).withColumn("_bytes", size).groupBy("shard").agg(F.count(F.lit(1)).alias("n_rows"), F.coalesce(F.sum("_bytes"), F.lit(0)).alias("n_bytes"))
-        new = new.select("shard", F.lit(version).alias("version"), "n_rows", "n_bytes", F.lit(1).alias("arrivals"))
-        self.commit(self.manifest(version - 1).union(new) if version > 1 else new, version)
-        return version
-
-    def _read(self, where: list[str], like: DataFrame | None = None) -> DataFrame:
-        reader = self.spark.read
-        if like is not None:
-            reader = reader.schema(T.StructType([*like.schema.fields, T.StructField("shard", T.LongType())]))
-        return reader.option("recursiveFileLookup", "false").parquet(*where)
+        folder = self._write(df.withColumn("__shard", F.coalesce(arrival.cast("long"), F.lit(-1))))
+        new = self._read([folder], df.schema).withColumn("__bytes", size).groupBy("__shard").agg(F.count(F.lit(1)).alias("n_rows"), F.coalesce(F.sum("__bytes"), F.lit(0)).alias("n_bytes"))
+        new = C.materialise(new.select(F.col("__shard").alias("shard"), F.lit(folder).alias("folder"), "n_rows", "n_bytes", F.lit(1).cast("long").alias("arrivals")), "new")
+        for turn in range(tries):
+            try:
+                version, base = self._next(), self.versions()
+                self.commit(self.manifest(base[-1]).union(new) if base else new, version)
+                return version
+            except Taken:
+                if turn + 1 == tries:
+                    raise
+                time.sleep(0.1 * (turn + 1))
+
+    def _read(self, folders: list[str], schema: T.StructType | None) -> DataFrame:
+        """All rows of these folders, with __folder and __shard."""
+        reader = self.spark.read.option("basePath", f"{self.root}/data")
+        if schema is not None:
+            reader = reader.schema(T.StructType([*schema.fields, T.StructField("__folder", T.StringType()), T.StructField("__shard", T.LongType())]))
+        return reader.parquet(*(f"{self.root}/data/__folder={x}" for x in folders)).withColumn("__shard", F.col("__shard").cast("long"))
 
     def plan(self, base: int, fan: int, target: int, rounds: int = 16, version: int | None = None) -> DataFrame:
-        """(shard, version, n_rows, n_bytes, arrivals, into): where each present shard goes; alone where into = shard and nothing joins it.
+        """(shard, folder, n_rows, n_bytes, arrivals, into): where each present shard goes; alone where into = shard and nothing joins it.
 
         A shard's tier is the number of base * fan^k (k = 0, 1, ...) that its bytes reach. In each round runs of
         `fan` neighbours of one tier, below the target size, become one shard named after the first.
         """
         now = self.manifest(version)
-        state = now.select("shard", F.col("shard").alias("into"), F.col("n_bytes").alias("b"))
+        state = now.select("shard", "folder", F.col("shard").alias("into"), F.col("n_bytes").alias("b"))
         level = sum((F.when(F.col("b") >= F.lit(base * fan**k), 1).otherwise(0) for k in range(24) if base * fan**k < 1 << 62), F.lit(0))
         for _ in range(rounds):
             groups = state.groupBy("into").agg(F.sum("b").alias("b")).withColumn("tier", F.when(F.col("b") >= target, -1).otherwise(level))
@@ -97,46 +139,54 @@ class ShardedTable:
             moves = C.materialise(run.select("into", F.when((F.col("tier") >= 0) & (F.col("n") == fan), F.col("to")).otherwise(F.col("into")).alias("to")), "moves")
             if moves.where("`into` <> `to`").isEmpty():
                 break
-            state = C.materialise(state.join(moves, "into").select("shard", F.col("to").alias("into"), "b"), "plan")
-        return now.join(state.select("shard", "into"), "shard")
+            state = C.materialise(state.join(moves, "into").select("shard", "folder", F.col("to").alias("into"), "b"), "plan")
+        return now.join(state.select("shard", "folder", "into"), ["shard", "folder"])
 
     def compact(self, base: int = 256 << 10, fan: int = 4, target: int = 32 << 20) -> int:
-        """Merge until no tier holds a run; commits a new version if anything merged."""
-        version = self.versions()[-1]
-        plan = self.plan(base, fan, target)
-        sizes = plan.groupBy("into").agg(F.count(F.lit(1)).alias("parts"), F.sum("n_rows").alias("n_rows"), F.sum("n_bytes").alias("n_bytes"), F.sum("arrivals").alias("arrivals"), F.max("version").alias("version"))
-        made = C.materialise(sizes.withColumn("version", F.when(F.col("parts") > 1, F.lit(version + 1)).otherwise(F.col("version"))), "made")
+        """Merge until no tier holds a run; commits a new version if anything merged. Raises Taken if another writer commits first."""
+        version, following = self.versions()[-1], self._next()
+        plan = C.materialise(self.plan(base, fan, target, version=version), "merges")
+        sizes = plan.groupBy("into").agg(F.count(F.lit(1)).alias("parts"), F.sum("n_rows").alias("n_rows"), F.sum("n_bytes").alias("n_bytes"), F.sum("arrivals").alias("arrivals"), F.max("folder").alias("folder"))
+        made = C.materialise(sizes, "made")
         if made.where("parts > 1").isEmpty():
             return version
-        moving = plan.join(made.where("parts > 1").select("into"), "into", "left_semi").select("shard", "version", "into")
-        rows = self.rows().join(C.small(moving), ["shard", "version"]).drop("version", "shard").withColumnRenamed("into", "shard")
-        self._write(rows.repartition("shard"), version + 1)
-        self.commit(made.select(F.col("into").alias("shard"), "version", "n_rows", "n_bytes", "arrivals"), version + 1)
-        return version + 1
+        moving = plan.join(made.where("parts > 1").select("into"), "into", "left_semi").select(F.col("shard").alias("__shard"), F.col("folder").alias("__folder"), F.col("into").alias("__into"))
+        rows = self._present(version).join(C.small(moving), ["__shard", "__folder"]).drop("__folder", "__shard").withColumnRenamed("__into", "__shard")
+        folder = self._write(rows.repartition("__shard"))
+        self.commit(made.select(F.col("into").alias("shard"), F.when(F.col("parts") > 1, F.lit(folder)).otherwise(F.col("folder")).alias("folder"), "n_rows", "n_bytes", "arrivals"), following)
+        return following
+
+    def _present(self, version: int | None = None) -> DataFrame:
+        """All rows of the folders that a version names, with __folder and __shard; one scan, however many folders there are."""
+        now = self.manifest(version)
+        folders = sorted(r["folder"] for r in now.select("folder").distinct().collect())  # one name a write still in use
+        if folders:
+            return self._read(folders, self.schema)
+        like = self.spark.createDataFrame([], self.schema or T.StructType([]))  # an empty table has no files to tell its columns
+        return like.select("*", F.lit(None).cast("string").alias("__folder"), F.lit(None).cast("long").alias("__shard"))
 
     def rows(self, version: int | None = None) -> DataFrame:
-        """All rows of a version, with shard and version."""
-        now = self.manifest(version)
-        used = [r["version"] for r in now.select("version").distinct().collect()]  # one number a version in use
-        out = None
-        for v in sorted(used):
-            part = self.spark.read.parquet(f"{self.root}/data/v={v:08d}").withColumns({"shard": F.col("shard").cast("long"), "version": F.lit(v).cast("long")})
-            out = part if out is None else out.unionByName(part)
-        if out is None:  # an empty table has no files to tell its columns
-            out = self.spark.createDataFrame([], self.schema or "shard long").select("*", *([] if self.schema is None else [F.lit(None).cast("long").alias("shard")]), F.lit(None).cast("long").alias("version"))
-        return out.join(C.small(now.select("shard", "version")), ["shard", "version"], "left_semi")
-
-    def vacuum(self, keep: int = 1) -> None:
-        """Drop manifests older than the last `keep`, and data folders that no kept manifest names."""
+        """All rows of a version, with __folder and __shard."""
+        now = self.manifest(version).select(F.col("shard").alias("__shard"), F.col("folder").alias("__folder"))
+        return self._present(version).join(C.small(now), ["__shard", "__folder"], "left_semi")
+
+    def vacuum(self, keep: int = 1, orphan: int = ORPHAN) -> None:
+        """Drop versions older than the last `keep`, and what no version that stays names: at once where a dropped version named it, else after `orphan` seconds."""
         versions = self.versions()
-        used = {r["version"] for v in versions[-keep:] for r in self.manifest(v).select("version").distinct().collect()}
+        named = lambda vs: {r["folder"] for v in vs for r in self.manifest(v).select("folder").distinct().collect()}
+        dropped = named(versions[:-keep])
+        stay, rows = named(versions[-keep:]), {self._rows_at(v) for v in versions[-keep:]}
         for v in versions[:-keep]:
-            fs, path = _fs(self.spark, f"{self.root}/manifest/v={v:08d}")
-            fs.delete(path, True)
-        for v in versions:
-            if v not in used:
-                fs, path = _fs(self.spark, f"{self.root}/data/v={v:08d}")
+            for where in (f"manifest/v={v:08d}", f"manifest/{self._rows_at(v)}"):
+                fs, path = _fs(self.spark, f"{self.root}/{where}")
                 fs.delete(path, True)
+        for part, head, used, mine in (("data", "__folder=", stay, dropped), ("manifest", "", rows, set())):
+            fs, path = _fs(self.spark, f"{self.root}/{part}")
+            for x in fs.listStatus(path) if fs.exists(path) else []:
+                name = x.getPath().getName().removeprefix(head)
+                old = time.time() - x.getModificationTime() / 1000 > orphan
+                if not name.startswith("v=") and name not in used and (name in mine or old):
+                    fs.delete(x.getPath(), True)
 
 
 def compacted(docs: DataFrame, per_arrival: int = 256, base: int = 256 << 10, fan: int = 4, target: int = 32 << 20, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -150,5 +200,5 @@ def compacted(docs: DataFrame, per_arrival: int = 256, base: int = 256 << 10, fa
     fs.deleteOnExit(path)
     table.append(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), F.floor(F.col("doc_id") / per_arrival), F.coalesce(F.octet_length("text"), F.lit(0)))
     table.compact(base, fan, target)
-    shards = table.manifest().select("shard", F.col("n_rows").alias("shard_rows"), F.col("n_bytes").alias("shard_bytes"), "arrivals")
-    return table.rows().join(C.small(shards), "shard").select("doc_id", "shard", "shard_rows", "shard_bytes", "arrivals", F.sha2("text", 256).alias("text_sha256"))
+    shards = table.manifest().select(F.col("shard").alias("__shard"), F.col("folder").alias("__folder"), F.col("n_rows").alias("shard_rows"), F.col("n_bytes").alias("shard_bytes"), "arrivals")
+    return table._present().join(C.small(shards), ["__shard", "__folder"]).select("doc_id", F.col("__shard").alias("shard"), "shard_rows", "shard_bytes", "arrivals", F.sha2("text", 256).alias("text_sha256"))
