@@ -10,9 +10,11 @@ key, and only blobs, never texts, travel between the passes.
 
 from __future__ import annotations
 
+import ctypes
 import math
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -45,6 +47,64 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(where)
 
 
+_HELD: dict[tuple, object] = {}
+
+
+def held(*key, make: Callable):
+    """One made object a worker process, kept between the tasks of one operator and dropped when another needs the worker."""
+    if key not in _HELD:
+        _HELD.clear()
+        _HELD[key] = make()
+    return _HELD[key]
+
+
+def trim() -> None:
+    """Give freed memory back to the system: workers outlive tasks, and an executor's share is counted over all of them."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library than glibc
+        pass
+
+
+def lean(run: Callable[[Iterator], Iterator], holds: bool = False) -> Callable[[Iterator], Iterator]:
+    """A mapInArrow function that starts without other operators' objects and leaves no freed memory behind."""
+
+    def task(batches):
+        if not holds:
+            _HELD.clear()
+        try:
+            yield from run(batches)
+        finally:
+            trim()
+
+    return task
+
+
+def lean_group(run: Callable) -> Callable:
+    """The same for applyInArrow functions of one table."""
+
+    def task(table):
+        _HELD.clear()
+        out = run(table)
+        trim()
+        return out
+
+    return task
+
+
+def lean_pair(run: Callable) -> Callable:
+    """The same for applyInArrow functions of two tables."""
+
+    def task(left, right):
+        _HELD.clear()
+        out = run(left, right)
+        trim()
+        return out
+
+    return task
+
+
 def input_bytes(df: DataFrame) -> int:
     """Bytes of the files behind df from the planner's statistics; a scan only where those are unknown."""
     known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
@@ -59,11 +119,40 @@ def block_count(df: DataFrame, bytes_per_block: int = 4 << 20, least: int = 8) -
     return max(least, math.ceil(input_bytes(df) / bytes_per_block))
 
 
-def dealt(docs: DataFrame, blocks: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(block, doc_id, text), null text read as empty; rows with a null id are spread by their text."""
+def row_keys(id_col: str = "doc_id", text_col: str = "text") -> tuple:
+    """Two 64-bit hashes of a row's id and text: rows that agree in both hold the same id and text."""
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    return F.xxhash64(F.col(id_col).cast("long"), text), F.xxhash64(F.lit(2), text, F.col(id_col).cast("long"))
+
+
+def dealt(docs: DataFrame, blocks: int, id_col: str = "doc_id", text_col: str = "text", keyed: bool = False) -> DataFrame:
+    """(block, doc_id, text), null text read as empty; rows with a null id are spread by their text. keyed: with row_keys k1 and k2."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     key = F.pmod(F.xxhash64(F.col(id_col), text), F.lit(blocks)).cast("int")
-    return docs.select(key.alias("block"), F.col(id_col).cast("long").alias("doc_id"), text.alias("text"))
+    more = [k.alias(n) for k, n in zip(row_keys(id_col, text_col), ("k1", "k2"))] if keyed else []
+    return docs.select(key.alias("block"), F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), *more)
+
+
+def row_numbers(table: pa.Table) -> pa.Array:
+    """A number for each row of a block, unlike any other block's."""
+    return pa.array((table["block"][0].as_py() << 32) + np.arange(table.num_rows), pa.int64())
+
+
+def keep_rows(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs without the rows that `rows` (k1, k2, kept) marks as not kept; it needs no entry for rows that surely stay.
+
+    Rows are told apart by row_keys, never by id alone. Of rows that agree in id and text and are kept as well as
+    not, one stays.
+    """
+    keys = materialise(rows.groupBy("k1", "k2").agg(F.max("kept").alias("kept"), F.count(F.lit(1)).alias("n")).where(~F.col("kept") | (F.col("n") > 1)), "gone")
+    k1, k2 = row_keys(id_col, text_col)
+    out = docs.withColumns({"__k1": k1, "__k2": k2})
+    on = lambda df: small(df.select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2")))
+    twins = keys.where("kept")
+    stay = out.join(on(keys.where("NOT kept")), ["__k1", "__k2"], "left_anti")
+    if not twins.isEmpty():
+        stay = stay.join(on(twins), ["__k1", "__k2"], "left_anti").unionByName(stay.join(on(twins), ["__k1", "__k2"], "left_semi").dropDuplicates(["__k1", "__k2"]))
+    return stay.select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def texts_of(table: pa.Table, column: str = "text") -> list[bytes]:
@@ -77,11 +166,12 @@ def pack(*arrays) -> bytes:
         a = np.frombuffer(a, np.uint8) if isinstance(a, (bytes, bytearray)) else np.ascontiguousarray(a)
         head.append(f"{a.dtype.str}:{a.size}")
         parts.append(a.tobytes())
-    return zstandard.compress(b"".join([",".join(head).encode(), b"\n", *parts]), 1)
+    raw = b"".join([",".join(head).encode(), b"\n", *parts])
+    return zstandard.compress(raw, 1) if len(raw) > 200 else raw
 
 
 def unpack(blob: bytes) -> list[np.ndarray]:
-    raw = zstandard.decompress(blob)
+    raw = zstandard.decompress(blob) if blob[:4] == zstandard.FRAME_HEADER else blob
     cut = raw.index(b"\n")
     out, at = [], cut + 1
     for x in raw[:cut].decode().split(","):
@@ -113,20 +203,12 @@ def sent(table: pa.Table) -> list[tuple[int, int, bytes]]:
 
 def ask(docs: DataFrame, first, owner) -> DataFrame:
     """Blocks -> owners -> replies; `first(table)` and `owner(table)` return BLOB tables."""
-    return docs.groupBy("block").applyInArrow(first, BLOB).groupBy("bucket").applyInArrow(owner, BLOB)
+    return docs.groupBy("block").applyInArrow(lean_group(first), BLOB).groupBy("bucket").applyInArrow(lean_group(owner), BLOB)
 
 
 def answer(docs: DataFrame, back: DataFrame, last, schema: str) -> DataFrame:
     """`last(docs table, replies table)` for every block; the docs exchange is the one that ask() used."""
-    return docs.groupBy("block").cogroup(back.groupBy("block")).applyInArrow(last, schema)
-
-
-def grouped(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Order, run starts and run lengths of equal values."""
-    order = np.argsort(values, kind="stable")
-    v = values[order]
-    start = np.flatnonzero(np.r_[True, v[1:] != v[:-1]]) if len(v) else np.zeros(0, np.int64)
-    return order, start, np.diff(np.r_[start, len(v)])
+    return docs.groupBy("block").cogroup(back.groupBy("block")).applyInArrow(lean_pair(last), schema)
 
 
 def mix(x: np.ndarray) -> np.ndarray:

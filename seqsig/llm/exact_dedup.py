@@ -5,9 +5,13 @@ to range owners as Golomb-Rice coded gaps, and gets one bitmap back: which of
 them occur more than once anywhere. Only those suspects' texts are shuffled, and
 grouped by their bytes, so a fingerprint collision never merges two texts.
 
-Null text counts as empty, so all null, empty texts form one group; a null
-doc_id sorts before others when the row that stays is chosen; an empty table
-gives an empty result; other columns are ignored.
+Null text counts as empty, so all null and empty texts form one group. A null
+doc_id never wins against another; in a group of null ids alone each row is
+marked as kept, and keep_one() keeps one of them. Repeated rows count each; ties
+of the smallest doc_id are all marked as kept, and keep_one() keeps one. Ids may
+repeat with different texts: rows are told apart by id and text. Very long texts
+are hashed whole. An empty table gives an empty result; other columns, whatever
+their names, are ignored, and carried along by keep_one().
 """
 
 from __future__ import annotations
@@ -23,7 +27,7 @@ from pyspark.sql import DataFrame, functions as F
 from . import common as C
 
 RUNS = re.compile(rb"[\x20\x09-\x0D]+")
-ROW = "doc_id long, fp long, sha string, suspect string"
+ROW = "row long, k1 long, k2 long, doc_id long, fp long, sha string, suspect string"
 
 
 def golomb_encode(values: np.ndarray) -> bytes:
@@ -95,14 +99,11 @@ def _fingerprints(table: pa.Table) -> tuple[list[bytes], np.ndarray]:
     return texts, np.fromiter((xxhash.xxh3_64_intdigest(t) for t in texts), np.uint64, len(texts))
 
 
-def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 8 << 20) -> DataFrame:
-    """One row per row of docs: doc_id, keep_id, group_size, kept, text_sha256.
-
-    Rows that share the smallest doc_id of a group are all kept: they cannot be told apart.
-    """
+def _rows(docs: DataFrame, id_col: str, text_col: str, block_bytes: int) -> DataFrame:
+    """ROW for every row of docs; `suspect` is the normalised text where its fingerprint is held more than once."""
     blocks = C.block_count(docs, block_bytes)
     owners = blocks
-    base = C.dealt(docs, blocks, id_col, text_col)
+    base = C.dealt(docs, blocks, id_col, text_col, keyed=True)
 
     def first(table: pa.Table) -> pa.Table:
         keys, n = np.unique(_fingerprints(table)[1], return_counts=True)
@@ -113,23 +114,36 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         keys, at = np.unique(fps, return_inverse=True)
         suspect = marked(keys, back, owners)[at]
         return pa.table({
-            "doc_id": table["doc_id"], "fp": pa.array(fps.view(np.int64)),
+            "row": C.row_numbers(table), "k1": table["k1"], "k2": table["k2"], "doc_id": table["doc_id"], "fp": pa.array(fps.view(np.int64)),
             "sha": pa.array([hashlib.sha256(t).hexdigest() for t in texts], pa.string()),
             "suspect": pa.array([t.decode() if s else None for t, s in zip(texts, suspect)], pa.string()),
         })
 
-    rows = C.materialise(C.answer(base, C.ask(base, first, mark), last, ROW), "exact")
-    verified = (
-        rows.where(F.col("suspect").isNotNull()).groupBy("fp", "sha", "suspect")
-        .agg(F.min("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
-        .drop("suspect")
-    )
+    return C.materialise(C.answer(base, C.ask(base, first, mark), last, ROW), "exact")
+
+
+def _verified(rows: DataFrame) -> DataFrame:
+    """(fp, sha, keep_id, keep_row, group_size) of the suspects' groups, by the bytes of their texts."""
+    best = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
+    out = rows.where(F.col("suspect").isNotNull()).groupBy("fp", "sha", "suspect").agg(F.min("doc_id").alias("keep_id"), F.min_by("row", best).alias("keep_row"), F.count(F.lit(1)).alias("group_size"))
+    return out.drop("suspect")
+
+
+def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 8 << 20) -> DataFrame:
+    """One row per row of docs: doc_id, keep_id, group_size, kept, text_sha256.
+
+    Rows that share the smallest doc_id of a group are all marked as kept: here they cannot be told apart.
+    """
+    rows = _rows(docs, id_col, text_col, block_bytes)
+    verified = _verified(rows).drop("keep_row")
     many = rows.where(F.col("suspect").isNotNull()).select("doc_id", "fp", "sha").join(verified, ["fp", "sha"])
     alone = rows.where(F.col("suspect").isNull()).select("fp", "sha", "doc_id", F.col("doc_id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"))
     return many.select(alone.columns).union(alone).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"))
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of docs that stay; all columns stay."""
-    gone = C.materialise(exact_groups(docs).where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 8 << 20) -> DataFrame:
+    """The rows of docs that stay, all columns with them: one row of each group of equal texts, of the least doc_id (null last)."""
+    rows = _rows(docs, id_col, text_col, block_bytes)
+    groups = _verified(rows).where("group_size > 1").select("fp", "sha", "keep_row")
+    held = rows.where(F.col("suspect").isNotNull()).select("row", "k1", "k2", "fp", "sha").join(groups, ["fp", "sha"])
+    return C.keep_rows(docs, held.select("k1", "k2", (F.col("row") == F.col("keep_row")).alias("kept")), id_col, text_col)
