@@ -10,8 +10,10 @@ a bucket then holds the positions of all of them, and a round merges the
 leftmost one of each pre-token at once.
 
 Whole chunks of text (a white-space run and the characters up to the next one)
-always split alike, so their ids are kept in a bounded per-worker memo. Null
-text is empty (no ids).
+always split alike, so their ids are kept in a memo of bounded entries for the
+length of a task. Null and empty texts have no ids; rows, repeated ones too, are
+encoded each for itself; very long texts are encoded whole; an empty table gives
+an empty result; ties of rank merge leftmost first.
 """
 
 from __future__ import annotations
@@ -25,6 +27,8 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, functions as F
 
+from . import common as C
+
 
 class RankQueue:
     """Buckets per rank under a two-level bitmap; pops (rank, position), lowest rank first, then leftmost."""
@@ -294,23 +298,16 @@ class Encoder:
         return b"".join(map(self.vocabulary.bytes_of.__getitem__, np.frombuffer(ids, "<u4").tolist()))
 
 
-_ENCODERS: dict[tuple[bytes, str], Encoder] = {}
-
-
-def encoder(key: bytes, lines: bytes, pattern: str) -> Encoder:
-    """One encoder a worker process; its memo lives on between tasks."""
-    if (key, pattern) not in _ENCODERS:
-        _ENCODERS.clear()
-        _ENCODERS[key, pattern] = Encoder(lines, pattern)
-    return _ENCODERS[key, pattern]
+MADE = ("n_tokens", "ids", "ids_sha256", "decoded_sha256")
 
 
 def encode_column(df: DataFrame, lines: bytes, pattern: str, text_col: str = "text", keep: list[str] | None = None, with_ids: bool = True) -> DataFrame:
-    """df's columns `keep` plus n_tokens, ids (array<int>, optional), ids_sha256, decoded, decoded_sha256.
+    """df's columns `keep` plus n_tokens, ids (array<int>, optional), ids_sha256, decoded_sha256.
 
-    `lines` is the rank file's content (a fixed vocabulary, under 1 MB), broadcast once.
+    `lines` is the rank file's content (a fixed vocabulary, under 1 MB), broadcast once. A column of df with one of
+    the new names gives way to the new one; by default all others are kept.
     """
-    keep = [c for c in (df.columns if keep is None else keep)]
+    keep = [c for c in (df.columns if keep is None else keep) if c not in MADE]
     shipped = df.sparkSession.sparkContext.broadcast(lines)
     key = hashlib.sha256(lines).digest()
     src = df.select(*keep, F.coalesce(F.col(text_col), F.lit("")).alias("__text"))
@@ -318,10 +315,16 @@ def encode_column(df: DataFrame, lines: bytes, pattern: str, text_col: str = "te
     schema = ", ".join([*fields, "n_tokens long", *["ids array<int>"] * with_ids, "ids_sha256 string", "decoded_sha256 string"])
 
     def run(batches):
-        enc = encoder(key, shipped.value, pattern)
-        for batch in batches:
-            texts = batch.column("__text").to_pylist()
-            ids = [x for at in range(0, len(texts), 1500) for x in enc.encode_all(texts[at : at + 1500])]
+        # one encoder a worker process: the vocabulary lives on between tasks, the memo does not
+        enc = C.held("bpe", key, pattern, make=lambda: Encoder(shipped.value, pattern))
+        try:
+            yield from encoded(enc, batches)
+        finally:
+            enc.memo.clear()
+
+    def encoded(enc, batches):
+        for batch in (whole.slice(at, 1500) for whole in batches for at in range(0, whole.num_rows, 1500)):
+            ids = enc.encode_all(batch.column(len(keep)).to_pylist())
             out = [batch.column(i) for i in range(len(keep))]
             out.append(pa.array([len(x) // 4 for x in ids], pa.int64()))
             if with_ids:
@@ -330,7 +333,7 @@ def encode_column(df: DataFrame, lines: bytes, pattern: str, text_col: str = "te
             out.append(pa.array([hashlib.sha256(enc.decode(x)).hexdigest() for x in ids], pa.string()))
             yield pa.RecordBatch.from_arrays(out, names=[*keep, "n_tokens", *["ids"] * with_ids, "ids_sha256", "decoded_sha256"])
 
-    return src.mapInArrow(run, schema)
+    return src.mapInArrow(C.lean(run, holds=True), schema)
 
 
 def public_vocabulary(name: str = "byte_bpe_multi_50k.tiktoken") -> tuple[bytes, str]:

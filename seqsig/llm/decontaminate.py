@@ -24,6 +24,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from . import common as C
+
 SLOTS = 20
 HIT = "item_id long, distance int, allowed int, start long, stop long"
 
@@ -139,15 +141,8 @@ class Matcher:
         return sorted(out)
 
 
-_MADE: dict[bytes, Matcher] = {}
-
-
 def matcher(blob: bytes) -> Matcher:
-    key = hashlib.sha256(blob).digest()
-    if key not in _MADE:
-        _MADE.clear()
-        _MADE[key] = Matcher(*pickle.loads(blob))
-    return _MADE[key]
+    return C.held("leaks", hashlib.sha256(blob).digest(), make=lambda: Matcher(*pickle.loads(blob)))
 
 
 def item_blocks(items: DataFrame, rate: float, item_id: str, item_text: str, block_bytes: int) -> list:
@@ -176,7 +171,7 @@ def find_leaks(docs: DataFrame, items: DataFrame, rate: float = 0.07, id_col="do
                 cols = list(zip(*got)) if got else [[]] * 6
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["doc_id", *(x.split()[0] for x in HIT.split(", "))])
 
-        found = src.mapInArrow(run, f"doc_id long, {HIT}")
+        found = src.mapInArrow(C.lean(run, holds=True), f"doc_id long, {HIT}")
         out = found if out is None else out.union(found)
     return out
 
@@ -193,5 +188,5 @@ def drop_leaks(docs: DataFrame, items: DataFrame, rate: float = 0.07, text_col="
                 bad = {i for i in m.suspects(texts) if m.matches(texts[i])}
                 yield batch.filter(pa.array([i not in bad for i in range(len(texts))]))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = docs.mapInArrow(C.lean(run, holds=True), docs.schema)
     return docs

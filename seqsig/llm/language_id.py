@@ -9,7 +9,9 @@ times the ridge weights, batch by batch.
 
 Null text, or text without a letter, is `und` with score 1. A text with letters
 but no known n-gram gets the most frequent language and score 1 / #languages.
-With no labelled row at all every text is `und`, score 0.
+With no labelled row at all every text is `und`, score 0. Texts of any length
+are read whole; repeated rows get equal answers; ties of the kernel scores go to
+the first label in order; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -22,6 +24,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window, functions as F
 
+from . import common as C
+
 LETTER = re.compile(r"[^\W\d_]")
 SLOTS = 1 << 22
 
@@ -63,7 +67,7 @@ class KernelModel:
             out[owner[hit[same]], f[same]] = 1
         return out
 
-    def predict(self, texts: list[str], batch_chars: int = 1 << 20, most: int = 256) -> tuple[np.ndarray, np.ndarray]:
+    def predict(self, texts: list[str], batch_chars: int = 1 << 18, most: int = 256) -> tuple[np.ndarray, np.ndarray]:
         """Label index and score of each text; -1 where no n-gram is known."""
         best, score, at = np.zeros(len(texts), np.int64), np.zeros(len(texts)), 0
         while at < len(texts):
@@ -128,8 +132,11 @@ def training_rows(docs: DataFrame, per_label: int, skip_remainder: int | None, i
 
 
 def identify(docs: DataFrame, model: KernelModel | None, keep: list[str] | None = None, text_col: str = "text") -> DataFrame:
-    """docs' columns `keep` plus lang_pred and score; nothing but the text decides."""
-    keep = docs.columns if keep is None else keep
+    """docs' columns `keep` plus lang_pred and score; nothing but the text decides.
+
+    A column of docs with one of the two names gives way to the new one; by default all others are kept.
+    """
+    keep = [c for c in (docs.columns if keep is None else keep) if c not in ("lang_pred", "score")]
     shipped = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
     src = docs.select(*keep, F.col(text_col).alias("__text"))
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema]
@@ -137,7 +144,7 @@ def identify(docs: DataFrame, model: KernelModel | None, keep: list[str] | None
     def run(batches):
         m: KernelModel | None = pickle.loads(shipped.value)
         for batch in batches:
-            texts = batch.column("__text").to_pylist()
+            texts = batch.column(len(keep)).to_pylist()
             able = [i for i, t in enumerate(texts) if t and LETTER.search(t)]
             lang, score = ["und"] * len(texts), [1.0 if m else 0.0] * len(texts)
             if m and able:
@@ -148,7 +155,7 @@ def identify(docs: DataFrame, model: KernelModel | None, keep: list[str] | None
             out = [batch.column(i) for i in range(len(keep))]
             yield pa.RecordBatch.from_arrays([*out, pa.array(lang, pa.string()), pa.array(score, pa.float64())], names=[*keep, "lang_pred", "score"])
 
-    return src.mapInArrow(run, ", ".join([*fields, "lang_pred string", "score double"]))
+    return src.mapInArrow(C.lean(run), ", ".join([*fields, "lang_pred string", "score double"]))
 
 
 def train(docs: DataFrame, per_label: int = 300, skip_remainder: int | None = 2, **options) -> KernelModel | None:

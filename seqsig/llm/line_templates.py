@@ -175,7 +175,7 @@ def drop_templates(docs: DataFrame, finish, schema: str, least_docs: int = 5, de
         return finish(table["doc_id"], texts, kept)
 
     sent = C.answer(base, C.ask(base, leaves, frequent), candidates, C.BLOB)
-    return C.answer(base, sent.groupBy("bucket").applyInArrow(templates, C.BLOB), last, schema)
+    return C.answer(base, sent.groupBy("bucket").applyInArrow(C.lean_group(templates), C.BLOB), last, schema)
 
 
 def without_templates(docs: DataFrame, **options) -> DataFrame:
