@@ -9,15 +9,18 @@ sums against them are added up by the shuffle.
 
 from __future__ import annotations
 
+import pickle
 from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F, types as T
 
-from ..functions.distance import matrix_of, nearest, warp_matrix
+from ..functions.distance import matrix_of, nearest, warp_rows
 from ..functions.pitchline import collapse
+from .ranks import ranked
 from .segment import segment_dictionary
 
 
@@ -30,11 +33,21 @@ class Codebook:
     width: int
     distance: str = "warp"
     meta: dict = field(default_factory=dict)
-    exact: dict | None = None  # identity codebook: segment -> id
+    ids: DataFrame | None = None  # identity codebook: (seg, cid, weight), never gathered
+
+    def __reduce__(self):
+        """By value, so that a distance of one's own may be any function."""
+        return _codebook, (cloudpickle.dumps(self.__dict__),)
 
     @property
     def size(self) -> int:
-        return len(self.centres)
+        return len(self.centres) if self.ids is None else self.meta["size"]
+
+    @staticmethod
+    def identity(ids: DataFrame, width: int, distance: str = "warp", meta: dict | None = None) -> "Codebook":
+        """Every distinct segment its own dimension: ids has seg, cid and weight, and is joined."""
+        meta = {"init": "identity"} if meta is None else meta
+        return Codebook(np.zeros((0, width), np.int32), np.zeros(0, np.int64), width, distance, meta if "size" in meta else {**meta, "size": ids.count()}, ids)
 
     def assign(self, segs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if self.meta.get("levels", 1) == 2:
@@ -57,6 +70,8 @@ class Codebook:
         return best, dist
 
     def frame(self, spark: SparkSession) -> DataFrame:
+        if self.ids is not None:
+            return self.ids.select("cid", F.transform("seg", lambda x: x.cast("double")).alias("centre"), "weight")
         rows = [(i, [float(x) for x in c], int(w)) for i, (c, w) in enumerate(zip(self.centres, self.weights))]
         return spark.createDataFrame(rows, "cid int, centre array<double>, weight long")
 
@@ -69,6 +84,10 @@ class Codebook:
         return Codebook(centres, np.array([r["weight"] for r in rows]), width, meta.pop("distance", "warp"), meta)
 
 
+def _codebook(state: bytes) -> Codebook:
+    return Codebook(**pickle.loads(state))
+
+
 def segs_of(column: pa.Array | pa.ChunkedArray, width: int) -> np.ndarray:
     """Fixed-width segments of an Arrow list column as a matrix."""
     flat = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
@@ -78,6 +97,9 @@ def segs_of(column: pa.Array | pa.ChunkedArray, width: int) -> np.ndarray:
 def with_assignment(dictionary: DataFrame, book: Codebook, keep: list[str] | None = None) -> DataFrame:
     """dictionary's columns plus cid and dist; nothing is shuffled."""
     keep = dictionary.columns if keep is None else keep
+    if book.ids is not None:
+        known = dictionary.select(*keep, F.col("seg").alias("__seg")).join(book.ids.select(F.col("seg").alias("__seg"), F.col("cid").alias("__cid")), "__seg", "left")
+        return known.select(*keep, F.coalesce("__cid", F.lit(-1)).alias("cid"), F.when(F.col("__cid").isNull(), F.lit(None)).otherwise(F.lit(0.0)).cast("double").alias("dist"))
     shipped = dictionary.sparkSession.sparkContext.broadcast(book)
     kinds = dict(dictionary.dtypes)
     fields = ", ".join([*(f"`{c}` {kinds[c]}" for c in keep), "cid int", "dist double"])
@@ -246,9 +268,9 @@ def train_codebook(
     dictionary = segments if weighted else segment_dictionary(segments)
     width = F.size("seg")
     if init == "identity":
-        rows = dictionary.orderBy("seg").select("seg", "weight").collect()
-        segs = np.array([r["seg"] for r in rows], np.int32)
-        return Codebook(segs, np.array([r["weight"] for r in rows]), segs.shape[1], distance, {"init": init}, {tuple(s): i for i, s in enumerate(segs.tolist())})
+        ids = ranked(dictionary.select("seg", "weight"), "seg", name="cid").withColumn("cid", F.col("cid").cast("int"))
+        first = ids.select(width.alias("w")).first()
+        return Codebook.identity(ids.select("seg", "cid", F.col("weight").cast("long").alias("weight")), first["w"] if first else 0, distance)
     if sample_rows is not None:
         n = dictionary.count()
         if n > sample_rows:
@@ -305,13 +327,14 @@ def codebook_stats(dictionary: DataFrame, book: Codebook) -> DataFrame:
 @F.pandas_udf(T.DoubleType())
 def warp_distance(a: pd.Series, b: pd.Series) -> pd.Series:
     """SQL function: warping distance of two arrays; null for null, null where one side only is empty."""
-    out = []
-    for x, y in zip(a, b):
-        if x is None or y is None or (len(x) == 0) != (len(y) == 0):
-            out.append(None)
-        else:
-            out.append(float(warp_matrix(np.asarray(x)[None, :], np.asarray(y)[None, :])[0, 0]) if len(x) else 0.0)
-    return pd.Series(out, dtype="float64")
+    out = np.full(len(a), np.nan)
+    shapes: dict[tuple[int, int], list[int]] = {}
+    for i, (x, y) in enumerate(zip(a, b)):
+        if x is not None and y is not None and (len(x) == 0) == (len(y) == 0):
+            shapes.setdefault((len(x), len(y)), []).append(i)
+    for (n, _), rows in shapes.items():  # rows of equal lengths at once
+        out[rows] = warp_rows(np.stack([a.iloc[i] for i in rows]), np.stack([b.iloc[i] for i in rows])) if n else 0.0
+    return pd.Series(out, dtype="float64").where(~np.isnan(out), None)
 
 
 def centre_mean(seg: Column, weight: Column, width: int) -> Column:

@@ -15,7 +15,33 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 KEY = ("query_id", "version")
-FEW = 2_000_000
+FEW_BYTES = 64 << 20
+BUCKETS = 64
+
+
+def bucket_of(cid) -> Column:
+    """Stored postings are partitioned by this."""
+    return F.pmod(F.col(cid), F.lit(BUCKETS)).cast("int")
+
+
+def own_buckets(postings: DataFrame, qpost: DataFrame) -> DataFrame:
+    """Stored postings: only the buckets of the queries' dimensions, as a filter on partitions; others as they are."""
+    if "bucket" not in postings.columns:
+        return postings
+    used = [r["b"] for r in qpost.select(bucket_of("cid").alias("b")).distinct().collect()]  # BUCKETS numbers at most
+    return postings.where(F.col("bucket").isin(sorted(used))) if len(used) < BUCKETS else postings
+
+
+def row_bytes(df: DataFrame) -> Column:
+    """About the bytes of a row: 8 a value, an array's elements and a string's bytes counted."""
+    size = F.lit(8 * len(df.columns))
+    for name, kind in df.dtypes:
+        c = F.col(f"`{name}`")
+        if kind.startswith("array"):
+            size = size + F.coalesce(8 * F.greatest(F.size(c), F.lit(0)), F.lit(0))
+        elif kind in ("string", "binary"):
+            size = size + F.coalesce(F.octet_length(c), F.lit(0))
+    return size
 
 
 def penalty_value(penalty: str, postings: DataFrame, stats: DataFrame, qstat: DataFrame) -> int:
@@ -55,9 +81,9 @@ def score_sparse(postings: DataFrame, stats: DataFrame, qpost: DataFrame, penalt
     qstat = query_stats(qpost) if qstat is None else qstat
     m = penalty_value(penalty, postings, stats, qstat) if m is None else m
     if small is None:
-        small = qpost.limit(FEW + 1).count() <= FEW
+        small = (qpost.agg(F.sum(row_bytes(qpost))).first()[0] or 0) <= FEW_BYTES
     near = F.broadcast if small else (lambda df: df)  # qstat has a row for some rows of qpost
-    hit = postings.join(near(qpost), "cid")
+    hit = own_buckets(postings, qpost).join(near(qpost), "cid")
     covers = F.col("n") >= F.col("q")
     cost = uncovered(penalty, m)
     # what a used dimension adds against having no posting at all, where it would cost `none`
@@ -85,9 +111,16 @@ def backfill(scored: DataFrame, stats: DataFrame, qstat: DataFrame, k: int, m: i
     return scored.unionByName(more)
 
 
-def few(df: DataFrame, most: int = FEW) -> DataFrame:
-    """Broadcast after a count; a larger side is left to the planner (shuffled join on the same key)."""
-    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+def few(df: DataFrame, most: int = FEW_BYTES) -> DataFrame:
+    """Broadcast after its bytes were added up; a larger side is left to the planner (shuffled join on the same key).
+
+    df is kept for the join, so the plan behind it runs once.
+    """
+    kept = df.persist()
+    if (kept.agg(F.sum(row_bytes(kept))).first()[0] or 0) <= most:
+        return F.broadcast(kept)
+    kept.unpersist()
+    return df
 
 
 def rank_topk(scored: DataFrame, k: int, keys: tuple[str, ...] = ("query_id",), ascending: bool = False) -> DataFrame:
@@ -98,9 +131,17 @@ def rank_topk(scored: DataFrame, k: int, keys: tuple[str, ...] = ("query_id",),
 
 
 def dominates(postings: DataFrame, qpost: DataFrame, qstat: DataFrame, eps: int = 0, max_violations: int = 0) -> DataFrame:
-    """(query_id, version, piece_id) of pieces that fall short by more than eps in at most max_violations dimensions (relational division)."""
+    """(query_id, version, piece_id) of pieces that fall short by more than eps in at most max_violations dimensions (relational division).
+
+    qpost with a column `of`: a dimension is met by the sum of a piece's counts in all clusters listed for it.
+    """
     enough = F.col("n") + eps >= F.col("q")
+    loose = "of" in qpost.columns
+    own = qpost.select(*KEY, F.col("of").alias("cid"), "q").distinct() if loose else qpost
     # a dimension with q <= eps is met by pieces without a posting, too
-    free = few(qpost.groupBy(*KEY).agg(F.sum((F.col("q") <= eps).cast("long")).alias("free"), F.count(F.lit(1)).alias("dims")))
-    met = postings.join(few(qpost), "cid").groupBy(*KEY, "piece_id").agg(F.sum((enough & (F.col("q") > eps)).cast("long")).alias("met"))
+    free = few(own.groupBy(*KEY).agg(F.sum((F.col("q") <= eps).cast("long")).alias("free"), F.count(F.lit(1)).alias("dims")))
+    hit = own_buckets(postings, qpost).join(few(qpost), "cid")
+    if loose:
+        hit = hit.groupBy(*KEY, "piece_id", "of").agg(F.sum("n").alias("n"), F.first("q").alias("q"))
+    met = hit.groupBy(*KEY, "piece_id").agg(F.sum((enough & (F.col("q") > eps)).cast("long")).alias("met"))
     return met.join(free, list(KEY)).where(F.col("met") + F.col("free") + max_violations >= F.col("dims")).select(*KEY, "piece_id")

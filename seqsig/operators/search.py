@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
+from ..functions.distance import matrix_of
 from .cluster import Codebook
-from .score import KEY, backfill, dominates, penalty_value, query_stats, rank_topk, score_sparse
+from .score import KEY, backfill, dominates, few, penalty_value, query_stats, rank_topk, score_sparse
 from .signature import encode_lines
 
 
@@ -14,14 +16,14 @@ class Index:
 
     def __init__(self, book: Codebook, postings: DataFrame, stats: DataFrame, step: int = 1, lines: DataFrame | None = None) -> None:
         self.book, self.postings, self.stats, self.step, self.lines = book, postings, stats, step, lines
-        self._most: int | None = None
+        self.most: int | None = None  # the largest count, where it is known
 
     def penalty(self, kind: str, qstat: DataFrame) -> int:
-        """M of a penalty; the largest count of the index is looked up once."""
+        """M of a penalty; the largest count of the index is looked up once, or was stored with it."""
         if kind in ("max_dim", "infinite"):
-            if self._most is None:
-                self._most = penalty_value(kind, self.postings, self.stats, qstat)
-            return self._most
+            if self.most is None:
+                self.most = penalty_value(kind, self.postings, self.stats, qstat) - 1
+            return self.most + 1
         return penalty_value(kind, self.postings, self.stats, qstat)
 
 
@@ -34,12 +36,26 @@ def encode_queries(queries: DataFrame, index: Index, versions: int | None = None
     return out.select("query_id", "version", "cid", F.col("n").alias("q"))
 
 
-def filter_search(index: Index, queries: DataFrame, eps: int = 0, max_violations: int = 0) -> DataFrame:
-    """Unranked: (query_id, version, piece_id) whose counts reach the query's, up to the slack."""
+def filter_search(index: Index, queries: DataFrame, eps: int = 0, max_violations: int = 0, probes: int = 1) -> DataFrame:
+    """Unranked: (query_id, version, piece_id) whose counts reach the query's, up to the slack.
+
+    probes: a query's dimension may be met in any of the clusters whose centres are the `probes` nearest to its own
+    (itself first, ties by id), their counts taken together.
+    """
     qpost = encode_queries(queries, index).persist()
+    if probes > 1:
+        qpost = qpost.join(few(near_clusters(index.book, queries.sparkSession, probes)), qpost["cid"] == F.col("of")).select(*KEY, "of", F.col("near").alias("cid"), "q").persist()
     return dominates(index.postings, qpost, query_stats(qpost), eps, max_violations)
 
 
+def near_clusters(book: Codebook, spark, probes: int) -> DataFrame:
+    """(of, near): each cluster with the `probes` clusters of nearest centres, itself among them; size * probes rows."""
+    between = matrix_of(book.distance)(book.centres, book.centres).astype(np.float64)
+    between[np.arange(book.size), np.arange(book.size)] = -1
+    order = np.argsort(between, axis=1, kind="stable")[:, :probes]
+    return spark.createDataFrame([(i, int(j)) for i, row in enumerate(order) for j in row], "of int, near int")
+
+
 def merge_versions(scored: DataFrame, k: int, merge: str = "best") -> DataFrame:
     """'best': a piece's best version, then k; 'union': the k best of every version, distinct (up to versions * k rows)."""
     if merge == "union":
@@ -61,6 +77,20 @@ def search(index: Index, queries: DataFrame, k: int = 10, penalty: str = "max_di
     return merge_versions(scored, k, merge).select("query_id", F.col("rank").cast("int").alias("rank"), "piece_id", F.col("score").cast("long").alias("score"))
 
 
+def key_versions(queries: DataFrame, keys: tuple[int, ...] = tuple(range(-6, 6))) -> DataFrame:
+    """(query_id, version, line): each query in other keys; twelve by default."""
+    moved = queries.select("query_id", "line", F.posexplode(F.array(*map(F.lit, keys))).alias("version", "key"))
+    return moved.select("query_id", "version", F.transform("line", lambda x: x + F.col("key")).alias("line"))
+
+
+def search_keys(index: Index, queries: DataFrame, k: int = 10, penalty: str = "max_dim", mismatch: bool = True, merge: str = "best") -> DataFrame:
+    """search() for queries sung in any key: a piece has the score of its best key. The shifts of a step > 1 are not combined with keys."""
+    qpost = encode_lines(key_versions(queries), index.book, index.step, ("query_id", "version")).withColumnRenamed("n", "q").persist()
+    qstat = query_stats(qpost)
+    scored = score_sparse(index.postings, index.stats, qpost, penalty, mismatch, index.penalty(penalty, qstat), qstat)
+    return merge_versions(scored, k, merge).select("query_id", F.col("rank").cast("int").alias("rank"), "piece_id", F.col("score").cast("long").alias("score"))
+
+
 def search_refine(index: Index, queries: DataFrame, candidates: int = 100, k: int = 10) -> DataFrame:
     """Signature candidates, then the sub-sequence warp scan on them only."""
     from .baselines import warp_scores

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
 from .cluster import Codebook
-from .segment import segment_count
+from .segment import segment_count, shifted_versions, slide_segments
 
 
 def build_signatures(assigned: DataFrame, keys: tuple[str, ...] = ("piece_id",)) -> DataFrame:
@@ -26,6 +26,8 @@ def encode_lines(lines: DataFrame, book: Codebook, step: int = 1, keys: tuple[st
     Windows are cut inside the kernel and each distinct one of a batch is measured once, so neither the W-fold
     explosion nor a dictionary join is shuffled. shifts > 1 adds a column version: copy j drops the first j beats.
     """
+    if book.ids is not None:
+        return _encode_identity(lines, book, step, keys, shifts)
     kinds = dict(lines.dtypes)
     shipped = lines.sparkSession.sparkContext.broadcast(book)
     names = [*keys, *["version"] * (shifts > 1), "cid", "n"]
@@ -51,10 +53,7 @@ def encode_lines(lines: DataFrame, book: Codebook, step: int = 1, keys: tuple[st
                 windows = np.lib.stride_tricks.sliding_window_view(values, width)[start]
                 distinct, at = np.unique(np.ascontiguousarray(windows).view(np.dtype((np.void, windows.dtype.itemsize * width))).ravel(), return_inverse=True)
                 segs = distinct.view(windows.dtype).reshape(-1, width)
-                if b.exact is not None:
-                    cid = np.array([b.exact.get(tuple(s), -1) for s in segs.tolist()])
-                else:
-                    cid = b.assign(segs)[0]
+                cid = b.assign(segs)[0]
                 cell, n = np.unique(np.stack([row, ver, cid[at]]), axis=1, return_counts=True)
             else:
                 cell, n = np.zeros((3, 0), np.int64), np.zeros(0, np.int64)
@@ -65,6 +64,15 @@ def encode_lines(lines: DataFrame, book: Codebook, step: int = 1, keys: tuple[st
     return lines.select(*keys, "line").mapInArrow(run, fields)
 
 
+def _encode_identity(lines: DataFrame, book: Codebook, step: int, keys: tuple[str, ...], shifts: int) -> DataFrame:
+    """The same by a join with the ids of all segments; unknown segments share the id -1."""
+    if shifts > 1:
+        lines, keys = shifted_versions(lines.select(*keys, "line"), shifts), (*keys, "version")
+    found = slide_segments(lines, book.width, step, keys).groupBy(*keys, "seg").agg(F.count(F.lit(1)).alias("n"))
+    known = found.join(book.ids.select("seg", "cid"), "seg", "left")
+    return known.groupBy(*keys, F.coalesce("cid", F.lit(-1)).alias("cid")).agg(F.sum("n").cast("int").alias("n"))
+
+
 def to_sparse(postings: DataFrame, keys: tuple[str, ...] = ("piece_id",)) -> DataFrame:
     """(keys, sig map<int,int>)."""
     return postings.groupBy(*keys).agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("cid", "n")))).alias("sig"))

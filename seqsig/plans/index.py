@@ -3,18 +3,19 @@
 from __future__ import annotations
 
 import json
+import time
 import uuid
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .. import model
 from ..operators.cluster import Codebook, train_codebook, with_assignment
-from ..operators.score import few
+from ..operators.score import bucket_of, few
 from ..operators.search import Index
 from ..operators.segment import segment_dictionary, slide_segments
 from ..operators.signature import encode_lines, piece_stats
 
-BUCKETS = 64
 
 
 def build_index(lines: DataFrame, width: int = 8, step: int = 1, book: Codebook | None = None, keep_lines: bool = True, **train) -> Index:
@@ -25,11 +26,21 @@ def build_index(lines: DataFrame, width: int = 8, step: int = 1, book: Codebook
     return Index(book, encode_lines(lines, book, step), piece_stats(lines, width, step), step, lines if keep_lines else None)
 
 
+class Taken(RuntimeError):
+    """Another writer has committed this version."""
+
+
 class StoredIndex:
-    """`root/v=<n>/{codebook,postings,stats,lines,meta}` and deletions; the highest committed version is current.
+    """Versions of an index under `root`; the highest one is current.
+
+    Rows lie in parts that are written once, under names of their own: `postings/part=<name>/bucket=<b>`, `stats`, `lines`,
+    `deleted` and `codebook`. A version is one small JSON file `v=<n>` that names its parts, created without
+    overwriting: readers see a whole version or none, of two writers of one version one fails and tries again, and what
+    a writer leaves that dies before this step is named nowhere. Insertions add a part, deletions a list of ids; publish,
+    compact and rebuild write anew and begin a generation.
 
-    Postings are partitioned by a bucket of cid, so a query reads its own buckets only (dynamic pruning), and sorted by
-    cid within a file. A version is written under another name and renamed into place: readers never wait or see half.
+    Postings are partitioned by a bucket of cid and sorted by cid within a file; a search reads the buckets of its own
+    dimensions only.
     """
 
     def __init__(self, spark: SparkSession, root: str) -> None:
@@ -41,65 +52,109 @@ class StoredIndex:
 
     def versions(self) -> list[int]:
         fs, path = self._path(self.root)
-        return sorted(int(x.getPath().getName()[2:]) for x in fs.listStatus(path) if x.getPath().getName().startswith("v=")) if fs.exists(path) else []
-
-    def publish(self, index: Index, compact_codebook: bool = True) -> int:
-        """Write an index beside the current one and switch to it."""
-        version = (self.versions() or [0])[-1] + 1
-        aside = f"{self.root}/_new-{uuid.uuid4().hex}"
-        index.book.frame(self.spark).coalesce(1).write.parquet(f"{aside}/codebook")
-        bucket = F.pmod("cid", F.lit(BUCKETS)).cast("int")
-        index.postings.withColumn("bucket", bucket).repartition("bucket").sortWithinPartitions("bucket", "cid", "piece_id").write.partitionBy("bucket").parquet(f"{aside}/postings")
-        index.stats.sortWithinPartitions("n_segments").write.parquet(f"{aside}/stats")
-        if index.lines is not None:
-            index.lines.write.parquet(f"{aside}/lines")
-        meta = {"width": index.book.width, "step": index.step, "distance": index.book.distance if isinstance(index.book.distance, str) else "custom", **{k: v for k, v in index.book.meta.items() if k != "distance"}}
-        self.spark.createDataFrame([(json.dumps(meta),)], "meta string").coalesce(1).write.text(f"{aside}/meta")
-        fs, source = self._path(aside)
-        _, target = self._path(f"{self.root}/v={version:06d}")
-        if not fs.rename(source, target):
-            raise RuntimeError("could not publish")
-        return version
+        found = fs.listStatus(path) if fs.exists(path) else []
+        return sorted(int(x.getPath().getName()[2:]) for x in found if x.getPath().getName().startswith("v=") and x.getLen())
 
-    def load(self, version: int | None = None) -> Index:
+    def state(self, version: int | None = None) -> dict:
+        """What a version names: generation, codebook, parts, deleted, meta."""
         version = self.versions()[-1] if version is None else version
-        at = f"{self.root}/v={version:06d}"
-        meta = json.loads(self.spark.read.text(f"{at}/meta").first()[0])
-        width, step = meta.pop("width"), meta.pop("step")
-        book = Codebook.of(self.spark.read.schema(model.CODEBOOK).parquet(f"{at}/codebook"), width, **meta)
-        postings, stats = self.spark.read.parquet(f"{at}/postings"), self.spark.read.parquet(f"{at}/stats")
-        fs, gone = self._path(f"{at}/deleted")
-        if fs.exists(gone):
-            dead = few(self.spark.read.parquet(f"{at}/deleted").distinct())
-            postings, stats = postings.join(dead, "piece_id", "left_anti"), stats.join(dead, "piece_id", "left_anti")
-        fs, path = self._path(f"{at}/lines")
-        return Index(book, postings, stats, step, self.spark.read.parquet(f"{at}/lines") if fs.exists(path) else None)
-
-    def insert_frozen(self, new_lines: DataFrame) -> None:
-        """Append pieces encoded with the existing centres; nothing present is read or rewritten."""
-        at = f"{self.root}/v={self.versions()[-1]:06d}"
-        index = self.load()
-        more = insert_frozen(index, new_lines)
-        more.postings.withColumn("bucket", F.pmod("cid", F.lit(BUCKETS)).cast("int")).repartition("bucket").write.mode("append").partitionBy("bucket").parquet(f"{at}/postings")
-        more.stats.write.mode("append").parquet(f"{at}/stats")
-        if index.lines is not None:
-            new_lines.select(index.lines.columns).write.mode("append").parquet(f"{at}/lines")
+        fs, path = self._path(f"{self.root}/v={version:06d}")
+        stream = fs.open(path)
+        try:
+            return json.loads(bytes(self.spark.sparkContext._jvm.org.apache.commons.io.IOUtils.toByteArray(stream)).decode())
+        finally:
+            stream.close()
+
+    def commit(self, state: dict, version: int) -> int:
+        fs, target = self._path(f"{self.root}/v={version:06d}")
+        try:
+            out = fs.create(target, False)
+        except Py4JJavaError as e:
+            raise Taken(f"version {version} was committed by another writer") from e
+        out.write(bytearray(json.dumps(state).encode()))
+        out.close()
+        return version
 
-    def delete(self, ids: DataFrame) -> None:
-        """Tombstones; compact() removes the rows."""
-        ids.select("piece_id").distinct().write.mode("append").parquet(f"{self.root}/v={self.versions()[-1]:06d}/deleted")
+    def _changed(self, change, tries: int = 20) -> int:
+        """Commit change(current state); upon another writer's commit again upon that one's."""
+        for turn in range(tries):
+            version = self.versions()[-1]
+            try:
+                return self.commit(change(self.state(version)), version + 1)
+            except Taken:
+                if turn + 1 == tries:
+                    raise
+                time.sleep(0.1 * (turn + 1))
+
+    def _part(self, index: Index) -> dict:
+        """Write an index's rows as one part: its name, whether it has lines, its largest count and segment number."""
+        name = uuid.uuid4().hex
+        index.postings.select("cid", "piece_id", "n", bucket_of("cid").alias("bucket")).repartition("bucket").sortWithinPartitions("bucket", "cid", "piece_id").write.partitionBy("bucket").parquet(f"{self.root}/postings/part={name}")
+        index.stats.sortWithinPartitions("n_segments").write.parquet(f"{self.root}/stats/part={name}")
+        if index.lines is not None:
+            index.lines.select("piece_id", "line").write.parquet(f"{self.root}/lines/part={name}")
+        most = self._rows("postings", [name]).agg(F.max("n")).first()[0] if not index.stats.isEmpty() else 0
+        longest = self._rows("stats", [name]).agg(F.max("n_segments")).first()[0]
+        return {"name": name, "lines": index.lines is not None, "most": int(most or 0), "longest": int(longest or 0)}
+
+    def _rows(self, kind: str, parts: list[str]) -> DataFrame:
+        schema = {"postings": "cid int, piece_id long, n int, part string, bucket int", "stats": "piece_id long, n_beats int, n_segments int, part string", "lines": "piece_id long, line array<int>, part string"}[kind]
+        return self.spark.read.schema(schema).option("basePath", f"{self.root}/{kind}").parquet(*(f"{self.root}/{kind}/part={x}" for x in parts)).drop("part")
+
+    def publish(self, index: Index) -> int:
+        """Write an index beside the current one and switch to it; the number of the generation that begins."""
+        book, name = index.book, uuid.uuid4().hex
+        book.frame(self.spark).write.parquet(f"{self.root}/codebook/part={name}")
+        meta = {"width": book.width, "step": index.step, "identity": book.ids is not None, "distance": book.distance if isinstance(book.distance, str) else "custom", **{k: v for k, v in book.meta.items() if k != "distance"}}
+        last = (self.versions() or [0])[-1]
+        generation = self.state(last)["generation"] + 1 if last else 1
+        self.commit({"generation": generation, "codebook": name, "parts": [self._part(index)], "deleted": [], "meta": meta}, last + 1)
+        return generation
+
+    def load(self, version: int | None = None, distance=None) -> Index:
+        """A version's index. distance: the function that a codebook with a distance of one's own was made with."""
+        state = self.state(version)
+        meta = dict(state["meta"])
+        width, step, identity = meta.pop("width"), meta.pop("step"), meta.pop("identity")
+        if meta["distance"] == "custom":
+            if distance is None:
+                raise ValueError("the codebook was made with a distance of its own; give it to load()")
+            meta["distance"] = distance
+        frame = self.spark.read.schema(model.CODEBOOK).parquet(f"{self.root}/codebook/part={state['codebook']}")
+        book = Codebook.identity(frame.select(F.transform("centre", lambda x: x.cast("int")).alias("seg"), "cid", "weight"), width, meta.pop("distance"), meta) if identity else Codebook.of(frame, width, **meta)
+        parts = [x["name"] for x in state["parts"]]
+        lines = self._rows("lines", parts) if all(x["lines"] for x in state["parts"]) else None
+        index = Index(book, self._rows("postings", parts), self._rows("stats", parts), step, lines)
+        if state["deleted"]:
+            dead = self.spark.read.schema("piece_id long").parquet(*(f"{self.root}/deleted/part={x}" for x in state["deleted"])).distinct()
+            index = delete_pieces(index, dead)
+        else:
+            index.most = max(x["most"] for x in state["parts"])
+        return index
+
+    def insert_frozen(self, new_lines: DataFrame) -> int:
+        """Add pieces encoded with the existing centres; nothing present is read or rewritten. A repeated call that failed before its commit leaves no rows."""
+        part = self._part(insert_frozen(self.load(), new_lines))
+        return self._changed(lambda now: {**now, "parts": [*now["parts"], part]})
+
+    def delete(self, ids: DataFrame) -> int:
+        """Tombstones; compact() removes the rows. Pieces inserted later under such an id stay deleted until then."""
+        name = uuid.uuid4().hex
+        ids.select(F.col("piece_id").cast("long")).distinct().write.parquet(f"{self.root}/deleted/part={name}")
+        return self._changed(lambda now: {**now, "deleted": [*now["deleted"], name]})
 
     def compact(self) -> int:
-        """A new version without the deleted pieces and with merged files."""
-        index = self.load()
-        if index.lines is not None:
-            index.lines = index.lines.join(index.stats.select("piece_id"), "piece_id", "left_semi")
-        return self.publish(Index(index.book, index.postings.select("cid", "piece_id", "n"), index.stats, index.step, index.lines))
+        """A new generation without the deleted pieces and with merged files; fails if another writer commits meanwhile."""
+        version = self.versions()[-1]
+        now = self.state(version)
+        made = {**now, "generation": now["generation"] + 1, "parts": [self._part(self.load(version))], "deleted": []}
+        self.commit(made, version + 1)
+        return made["generation"]
 
     def rebuild(self, all_lines: DataFrame, **train) -> int:
         """Retrain on everything, beside the current version."""
-        old = self.load()
-        return self.publish(build_index(all_lines, old.book.width, old.step, **train))
+        old = self.state()["meta"]
+        return self.publish(build_index(all_lines, old["width"], old["step"], **train))
 
 
 def insert_frozen(index: Index, new_lines: DataFrame) -> Index:
@@ -114,7 +169,7 @@ def merged(a: Index, b: Index) -> Index:
 
 def delete_pieces(index: Index, ids: DataFrame) -> Index:
     dead = few(ids.select("piece_id").distinct())
-    cut = lambda df: df.join(dead, "piece_id", "left_anti") if df is not None else None
+    cut = lambda df: df.join(dead, "piece_id", "left_anti").select(df.columns) if df is not None else None
     return Index(index.book, cut(index.postings), cut(index.stats), index.step, cut(index.lines))
 
 
