@@ -108,10 +108,11 @@ def nearest(segs: np.ndarray, centres: np.ndarray, distance="warp") -> tuple[np.
 
 def warp_rows(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Warping distance of row i of a to row i of b."""
-    out = np.empty(len(a), np.int32)
+    kind = np.float64 if a.dtype.kind == "f" or b.dtype.kind == "f" else np.int32
+    out = np.empty(len(a), kind)
     for at in range(0, len(a), 32_768):
-        x, y = np.ascontiguousarray(a[at : at + 32_768].T.astype(np.int32)), np.ascontiguousarray(b[at : at + 32_768].T.astype(np.int32))
-        rows = list(np.cumsum(np.abs(x[0][None, :] - y), axis=0, dtype=np.int32))
+        x, y = np.ascontiguousarray(a[at : at + 32_768].T.astype(kind)), np.ascontiguousarray(b[at : at + 32_768].T.astype(kind))
+        rows = list(np.cumsum(np.abs(x[0][None, :] - y), axis=0, dtype=kind))
         for i in range(1, len(x)):
             diagonal = rows[0]
             rows[0] = rows[0] + np.abs(x[i] - y[0])

@@ -29,12 +29,14 @@ def _moved(query: np.ndarray, mode: str) -> list[np.ndarray]:
     return [query]
 
 
-def warp_scores(lines: DataFrame, queries: DataFrame, mode: str = "subsequence", transpose: str = "none", top: int | None = None, band: int | None = None) -> DataFrame:
+def warp_scores(lines: DataFrame, queries: DataFrame, mode: str = "subsequence", transpose: str = "none", top: int | None = None, band: int | None = None, prune: bool = False) -> DataFrame:
     """(query_id, piece_id, score): least warping distance of each query to any part of each piece.
 
     mode 'windows' measures whole windows of the query's own length instead. transpose: 'none'; 'first' and 'median'
     normalise both sides; 'keys' takes the best of 12 keys. top: keep the best of each query within a batch (the rest
     cannot be among the best overall). Lines are never shuffled; queries are broadcast.
+    prune (with top): pieces are measured in the order of their range bound, and not at all once the bound exceeds the
+    top-th best distance that the task has seen for the query.
     """
     rows = _query_rows(queries)
     shipped = lines.sparkSession.sparkContext.broadcast(rows)
@@ -50,7 +52,22 @@ def warp_scores(lines: DataFrame, queries: DataFrame, mode: str = "subsequence",
                 best = np.minimum(best, subsequence_warp(q, own))
         return best
 
+    def within(query: np.ndarray, own: list[np.ndarray], limit: np.ndarray) -> np.ndarray:
+        """Distances, FAR where the bound alone exceeds the limit; `limit` holds the best so far and is updated."""
+        out = np.full(len(own), int(FAR), np.int64)
+        bound = np.array([range_bound(query, x) for x in own], np.int64)
+        order = np.argsort(bound, kind="stable")
+        for i in range(0, len(order), 32):
+            pick = order[i : i + 32]
+            pick = pick[bound[pick] <= limit[-1]]
+            if not len(pick):
+                break
+            out[pick] = distances(query, [own[j] for j in pick])
+            limit[:] = np.sort(np.r_[limit, out[pick]])[: len(limit)]
+        return out
+
     def run(batches):
+        limits = {qid: np.full(top or 1, int(FAR), np.int64) for qid, _ in shipped.value}
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
@@ -60,7 +77,7 @@ def warp_scores(lines: DataFrame, queries: DataFrame, mode: str = "subsequence",
                     own = [_moved(x, transpose)[0] for x in own]
                 q_out, p_out, s_out = [], [], []
                 for qid, query in shipped.value:
-                    d = distances(query, own)
+                    d = within(query, own, limits[qid]) if prune and top else distances(query, own)
                     pick = np.flatnonzero(d < FAR)
                     if top is not None and len(pick) > top:
                         pick = pick[np.lexsort((ids[pick], d[pick]))[:top]]
@@ -75,12 +92,19 @@ def warp_scores(lines: DataFrame, queries: DataFrame, mode: str = "subsequence",
 
 def warp_scan(lines: DataFrame, queries: DataFrame, k: int = 10, mode: str = "subsequence", transpose: str = "none", prefilter: bool = False) -> DataFrame:
     """The k pieces of least distance: (query_id, rank, piece_id, score)."""
-    if prefilter:
-        return prefiltered_scan(lines, queries, k)
-    scored = warp_scores(lines, queries, mode, transpose, k)
+    if prefilter and (mode, transpose) != ("subsequence", "none"):
+        raise ValueError("the range bound holds for plain sub-sequence distances only")
+    scored = warp_scores(lines, queries, mode, transpose, k, prune=prefilter)
     return rank_topk(scored, k, ascending=True).select("query_id", F.col("rank").cast("int").alias("rank"), "piece_id", "score")
 
 
+def range_bound(query: np.ndarray, line: np.ndarray) -> int:
+    """Each query beat aligns with some pitch of the line, so its distance to the line's range is due."""
+    if not len(line):
+        return int(FAR)
+    return int((np.maximum(0, query - line.max()) + np.maximum(0, line.min() - query)).sum())
+
+
 def range_bounds(lines: DataFrame, queries: DataFrame) -> DataFrame:
     """(query_id, piece_id, bound): every query beat aligns with a pitch within the piece's range, so its distance to the range is due."""
     ranges = lines.where(F.size("line") > 0).select("piece_id", F.array_min("line").alias("lo"), F.array_max("line").alias("hi"))
@@ -89,17 +113,6 @@ def range_bounds(lines: DataFrame, queries: DataFrame) -> DataFrame:
     return ranges.crossJoin(q).select("query_id", "piece_id", F.aggregate(over, F.lit(0).cast("long"), lambda a, x: a + x).alias("bound"))
 
 
-def prefiltered_scan(lines: DataFrame, queries: DataFrame, k: int) -> DataFrame:
-    """Filter and refine: pieces whose bound exceeds the k-th best distance among the pieces of least bound are not scanned."""
-    bounds = range_bounds(lines, queries).withColumnRenamed("bound", "score")
-    first = rank_topk(bounds, 2 * k, ascending=True)
-    some = warp_scores(lines.join(first.select("piece_id").distinct(), "piece_id", "left_semi"), queries)
-    kth = rank_topk(some, k, ascending=True).groupBy("query_id").agg(F.max("score").alias("limit"))
-    able = bounds.join(few(kth), "query_id").where(F.col("score") <= F.col("limit")).select("query_id", "piece_id")
-    scored = warp_scores(lines.join(able.select("piece_id").distinct(), "piece_id", "left_semi"), queries).join(able, ["query_id", "piece_id"], "left_semi")
-    return rank_topk(scored, k, ascending=True).select("query_id", F.col("rank").cast("int").alias("rank"), "piece_id", "score")
-
-
 def grams(lines: DataFrame, q: int = 3, key: str = "piece_id", on: str = "beats") -> DataFrame:
     """(key, gram, n): distinct q-grams with their counts, over beats or over notes (runs collapsed)."""
     src = lines.withColumn("line", collapse(F.col("line"))) if on == "runs" else lines

@@ -1,11 +1,13 @@
-"""The experiment workloads: each returns accuracy (and work) rows for its sweep.
+"""The experiment workloads: each returns accuracy rows for its sweep, with the seconds that the answers to all queries took.
 
-Codebooks are trained with few rounds by default; `iters` raises them. All lines, queries and scores are integers, and
-every choice is seeded, so a rerun gives the same rows.
+Rows of method `generation` hold the seconds that codebook and signatures took. Codebooks are trained with few rounds by
+default; `iters` raises them. All lines, queries and scores are integers, and every choice is seeded, so a rerun gives
+the same rows but for the seconds.
 """
 
 from __future__ import annotations
 
+import time
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
@@ -13,11 +15,11 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from ..operators.baselines import exact_substring, gram_search, warp_scan
 from ..operators.cluster import train_codebook
 from ..operators.collision import false_cover_grid, false_cover_mc
-from ..operators.search import Index, encode_queries, search
+from ..operators.search import Index, encode_queries, filter_search, search, search_keys
 from ..operators.segment import slide_segments
 from ..sources.collections import collection
 from .index import build_index, delete_pieces, insert_frozen, merged
-from .metrics import accuracy_rows
+from .metrics import measured
 from .workloads import PROFILES, excerpt_queries, hummed, passage_queries, perturb
 
 UNION = lambda frames: reduce(DataFrame.unionByName, frames)
@@ -33,44 +35,67 @@ def indexed(lines: DataFrame, d: int, width: int = 8, step: int = 1, iters: int
     return index
 
 
+def training(make, param: str) -> tuple[Index, DataFrame]:
+    """An index and its row of generation time: codebook and signatures, to the end."""
+    began = time.perf_counter()
+    index = make()
+    index.postings.count()
+    row = [("generation", param, 0, 0, 0, time.perf_counter() - began)]
+    return index, index.postings.sparkSession.createDataFrame(row, "method string, param string, k int, n_queries long, hits long, seconds double")
+
+
 def window_size(spark, sf_dir, widths=(4, 8, 16, 32), d=64, iters=1):
-    lines = c1(spark, sf_dir)
+    lines, out = c1(spark, sf_dir), []
     queries = excerpt_queries(lines, least=32 if min(widths) >= 32 else 8).persist()
-    return UNION([accuracy_rows(search(indexed(lines, d, w, iters=iters), queries, 20), queries, "signature", f"W={w}") for w in widths])
+    for w in widths:
+        index, made = training(lambda: indexed(lines, d, w, iters=iters), f"W={w}")
+        out += [made, measured(lambda: search(index, queries, 20), queries, "signature", f"W={w}")]
+    return UNION(out)
 
 
 def step_size(spark, sf_dir, steps=(1, 2, 3, 4), d=64, iters=1, merges=("best", "union")):
-    lines = c1(spark, sf_dir)
+    lines, out = c1(spark, sf_dir), []
     queries = excerpt_queries(lines).persist()
-    return UNION([accuracy_rows(search(index, queries, 20, merge=m), queries, f"signature {m}", f"s={s}") for s in steps for index in [indexed(lines, d, step=s, iters=iters)] for m in merges])
+    for s in steps:
+        index, made = training(lambda: indexed(lines, d, step=s, iters=iters), f"s={s}")
+        out += [made, *(measured(lambda: search(index, queries, 20, merge=m), queries, f"signature {m}", f"s={s}") for m in merges)]
+    return UNION(out)
 
 
 def dimensionality(spark, sf_dir, ds=(16, 32, 64, 128), iters=1):
-    lines = c1(spark, sf_dir)
+    lines, out = c1(spark, sf_dir), []
     queries = excerpt_queries(lines).persist()
-    return UNION([accuracy_rows(search(indexed(lines, d, iters=iters), queries, 20), queries, "signature", f"D={d}") for d in ds])
+    for d in ds:
+        index, made = training(lambda: indexed(lines, d, iters=iters), f"D={d}")
+        out += [made, measured(lambda: search(index, queries, 20), queries, "signature", f"D={d}")]
+    return UNION(out)
+
+
+def methods_of(lines: DataFrame, index: Index, queries: DataFrame, methods, param: str, keys: bool = False) -> list[DataFrame]:
+    """Measured rows of each method on the same queries; keys: queries may be in any key."""
+    run = {
+        "signature": lambda: search_keys(index, queries, 20) if keys else search(index, queries, 20),
+        "grams": lambda: gram_search(lines, queries, 3, 20),
+        "warp": lambda: warp_scan(lines, queries, 20, transpose="keys" if keys else "none"),
+    }
+    return [measured(run[m], queries, m, param) for m in methods]
 
 
 def query_length(spark, sf_dir, fractions=(1 / 16, 1 / 8, 1 / 4, 1 / 2), d=64, iters=1, name="c1", methods=("signature", "grams", "warp")):
     lines = collection(spark, sf_dir, name).persist()
-    index = indexed(lines, d, iters=iters)
-    out = []
+    index, out = indexed(lines, d, iters=iters), []
     for f in fractions:
-        queries = excerpt_queries(lines, fraction=f).persist()
-        run = {"signature": lambda q=queries: search(index, q, 20), "grams": lambda q=queries: gram_search(lines, q, 3, 20), "warp": lambda q=queries: warp_scan(lines, q, 20)}
-        out += [accuracy_rows(run[m](), queries, m, f"L=1/{round(1 / f)}") for m in methods]
+        out += methods_of(lines, index, excerpt_queries(lines, fraction=f).persist(), methods, f"L=1/{round(1 / f)}")
     return UNION(out)
 
 
-def hummed_queries(spark, sf_dir, d=64, iters=1, per_profile=100, methods=("signature", "warp")):
+def hummed_queries(spark, sf_dir, d=64, iters=1, per_profile=100, methods=("signature", "grams", "warp")):
+    """Five singers, three of them in another key: every method but grams tries all twelve keys."""
     lines = c1(spark, sf_dir)
     index, out = indexed(lines, d, iters=iters), []
     for p in range(len(PROFILES)):
         queries = hummed(excerpt_queries(lines, per_profile, beats=40, salt=p + 1), p).persist()
-        if "signature" in methods:
-            out.append(accuracy_rows(search(index, queries, 20), queries, "signature", f"profile={p}"))
-        if "warp" in methods:
-            out.append(accuracy_rows(warp_scan(lines, queries, 20), queries, "warp", f"profile={p}"))
+        out += methods_of(lines, index, queries, methods, f"profile={p}", keys=True)
     return UNION(out)
 
 
@@ -78,22 +103,18 @@ def noise(spark, sf_dir, rates=(0.0, 0.05, 0.10, 0.15, 0.20), d=64, iters=1, nam
     lines = collection(spark, sf_dir, name).persist()
     index, exact, out = indexed(lines, d, iters=iters), excerpt_queries(lines), []
     for r in rates:
-        queries = perturb(exact, r).persist()
-        run = {"signature": lambda q=queries: search(index, q, 20), "grams": lambda q=queries: gram_search(lines, q, 3, 20), "warp": lambda q=queries: warp_scan(lines, q, 20)}
-        out += [accuracy_rows(run[m](), queries, m, f"noise={r:.2f}") for m in methods]
+        out += methods_of(lines, index, perturb(exact, r).persist(), methods, f"noise={r:.2f}")
     return UNION(out)
 
 
-def scalability(spark, sf_dir, added=(0, 500, 1000, 2000), d=64, iters=1, methods=("signature",)):
-    """Unrelated random walks are added to the pieces that queries ask for."""
+def scalability(spark, sf_dir, added=(0, 500, 1000, 2000), d=64, iters=1, methods=("signature", "grams", "warp"), scan_up_to=1000):
+    """Unrelated random walks are added to the pieces that queries ask for; the warp scan only runs up to scan_up_to of them."""
     lines = c1(spark, sf_dir)
     queries, out = excerpt_queries(lines).persist(), []
     for n in added:
         every = lines if n == 0 else lines.unionByName(collection(spark, sf_dir, "c6", n=n)).persist()
-        index = indexed(every, d, iters=iters)
-        out.append(accuracy_rows(search(index, queries, 20), queries, "signature", f"added={n}"))
-        if "warp" in methods:
-            out.append(accuracy_rows(warp_scan(every, queries, 20), queries, "warp", f"added={n}"))
+        index, made = training(lambda: indexed(every, d, iters=iters), f"added={n}")
+        out += [made, *methods_of(every, index, queries, [m for m in methods if m != "warp" or n <= scan_up_to], f"added={n}")]
     return UNION(out)
 
 
@@ -104,17 +125,18 @@ def _parts(lines: DataFrame, rounds: int):
 
 
 def insertion(spark, sf_dir, rounds=5, d=64, iters=1, rebuild=True, baselines=()):
+    """Frozen centres against a codebook trained anew after every batch."""
     lines = c1(spark, sf_dir)
     base, more = _parts(lines, rounds)
     index, out, now = indexed(base, d, iters=iters), [], base
     for i, part in enumerate(more):
         index, now = merged(index, insert_frozen(index, part)), now.unionByName(part)
-        queries = excerpt_queries(now).persist()
-        out.append(accuracy_rows(search(index, queries, 20), queries, "frozen", f"inserted={i + 1}"))
-        run = {"grams": lambda q=queries, x=now: gram_search(x, q, 3, 20), "warp": lambda q=queries, x=now: warp_scan(x, q, 20)}
-        out += [accuracy_rows(run[m](), queries, m, f"inserted={i + 1}") for m in baselines]
-        if rebuild and i + 1 == rounds:
-            out.append(accuracy_rows(search(indexed(now, d, iters=iters), queries, 20), queries, "rebuild", f"inserted={i + 1}"))
+        queries, param = excerpt_queries(now).persist(), f"inserted={i + 1}"
+        out.append(measured(lambda: search(index, queries, 20), queries, "frozen", param))
+        if rebuild:
+            again, made = training(lambda: indexed(now, d, iters=iters), param)
+            out += [made, measured(lambda: search(again, queries, 20), queries, "rebuild", param)]
+        out += methods_of(now, index, queries, baselines, param)
     return UNION(out)
 
 
@@ -125,18 +147,16 @@ def deletion(spark, sf_dir, rounds=5, d=64, iters=1):
     for i, part in enumerate(parts):
         index, now = delete_pieces(index, part), now.join(part.select("piece_id"), "piece_id", "left_anti")
         queries = excerpt_queries(now).persist()
-        out.append(accuracy_rows(search(index, queries, 20), queries, "frozen", f"deleted={i + 1}"))
+        out.append(measured(lambda: search(index, queries, 20), queries, "frozen", f"deleted={i + 1}"))
     return UNION(out)
 
 
-def polyphony(spark, sf_dir, d=64, iters=1, methods=("signature", "warp")):
+def polyphony(spark, sf_dir, d=64, iters=1, methods=("signature", "grams", "warp")):
+    """Highest voices of polyphonic pieces, asked for by a singer in another key."""
     lines = collection(spark, sf_dir, "c2").persist()
     index = indexed(lines, d, iters=iters)
-    queries = hummed(excerpt_queries(lines, beats=60), 1, top=50).persist()
-    out = [accuracy_rows(search(index, queries, 20), queries, "signature", "hummed")]
-    if "warp" in methods:
-        out.append(accuracy_rows(warp_scan(lines, queries, 20), queries, "warp", "hummed"))
-    return UNION(out)
+    queries = hummed(excerpt_queries(lines, beats=60), 1).persist()
+    return UNION(methods_of(lines, index, queries, methods, "hummed", keys=True))
 
 
 def passages(spark, sf_dir, d=64, iters=1, k=20):
@@ -152,8 +172,20 @@ def passages(spark, sf_dir, d=64, iters=1, k=20):
 def score_ablation(spark, sf_dir, d=64, iters=1, rate=0.1):
     lines = c1(spark, sf_dir)
     index, queries = indexed(lines, d, iters=iters), perturb(excerpt_queries(lines), rate).persist()
-    out = [accuracy_rows(search(index, queries, 20, p), queries, "signature", p) for p in ("max_dim", "dominating", "infinite", "shortfall", "query", "zero")]
-    return UNION([*out, accuracy_rows(search(index, queries, 20, mismatch=False), queries, "signature", "no_mismatch")])
+    out = [measured(lambda: search(index, queries, 20, p), queries, "signature", p) for p in ("max_dim", "dominating", "infinite", "shortfall", "query", "zero")]
+    return UNION([*out, measured(lambda: search(index, queries, 20, mismatch=False), queries, "signature", "no_mismatch")])
+
+
+def slack_ablation(spark, sf_dir, d=64, iters=1, rate=0.1, slacks=((0, 0, 1), (1, 0, 1), (0, 2, 1), (0, 0, 2), (1, 2, 2))):
+    """(eps, max_violations, probes, n_queries, hits, kept): queries whose piece passes the unranked filter, and pieces that pass in all."""
+    lines = c1(spark, sf_dir)
+    index, queries = indexed(lines, d, iters=iters), perturb(excerpt_queries(lines), rate).persist()
+    truth, out = F.broadcast(queries.select("query_id", "truth_id")), []
+    for eps, violations, probes in slacks:
+        kept = filter_search(index, queries, eps, violations, probes).select("query_id", "piece_id").distinct().join(truth, "query_id")
+        found = kept.agg(F.sum((F.col("piece_id") == F.col("truth_id")).cast("long")).alias("hits"), F.count(F.lit(1)).alias("kept"))
+        out.append(found.select(F.lit(eps).alias("eps"), F.lit(violations).alias("max_violations"), F.lit(probes).alias("probes"), F.lit(queries.count()).alias("n_queries"), F.coalesce("hits", F.lit(0)).alias("hits"), "kept"))
+    return UNION(out)
 
 
 def distance_ablation(spark, sf_dir, d=64, iters=2, salts=(1, 2), name="c1", choices=(("warp", "medoid"), ("warp", "mean"), ("warp", "median"), ("warp", "barycenter"), ("euclid", "mean"))):
@@ -164,7 +196,7 @@ def distance_ablation(spark, sf_dir, d=64, iters=2, salts=(1, 2), name="c1", cho
         book = train_codebook(segments, d, distance, update, iters=iters)
         index = build_index(lines, book=book)
         index.postings = index.postings.persist()
-        out += [accuracy_rows(search(index, q, 20), q, f"{distance} {update}", f"salt={s}") for s, q in zip(salts, sets)]
+        out += [measured(lambda: search(index, q, 20), q, f"{distance} {update}", f"salt={s}") for s, q in zip(salts, sets)]
     return UNION(out)
 
 
@@ -201,4 +233,4 @@ def identity_limit(spark, sf_dir):
     lines = c1(spark, sf_dir)
     book = train_codebook(slide_segments(lines), init="identity")
     queries = excerpt_queries(lines, fraction=1 / 16).persist()
-    return accuracy_rows(search(build_index(lines, book=book), queries, 20), queries, "identity", "L=1/16")
+    return measured(lambda: search(build_index(lines, book=book), queries, 20), queries, "identity", "L=1/16")

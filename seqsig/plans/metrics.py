@@ -60,7 +60,14 @@ def timed(make) -> tuple[DataFrame, float]:
     return df, time.perf_counter() - began
 
 
-def compare_methods(rows: list[tuple[str, float, float]], reference: str) -> list[tuple[str, float, float]]:
-    """(method, accuracy relative to the reference, speed-up over it) from (method, accuracy, seconds)."""
-    base = next(r for r in rows if r[0] == reference)
-    return [(m, a / base[1] if base[1] else 0.0, base[2] / s if s else 0.0) for m, a, s in rows]
+def measured(make, queries: DataFrame, method: str, param: str, ks=(1, 5, 10, 20)) -> DataFrame:
+    """accuracy_rows of the answers that make() returns, with the seconds that they took."""
+    answers, seconds = timed(make)
+    return accuracy_rows(answers, queries, method, param, ks).withColumn("seconds", F.lit(seconds))
+
+
+def compare_methods(rows: DataFrame, reference: str = "warp") -> DataFrame:
+    """(method, param, k, accuracy, relative_accuracy, speed_up) of measured rows against the reference's at the same param and k."""
+    base = rows.where(F.col("method") == reference).select("param", "k", F.col("hits").alias("base_hits"), F.col("seconds").alias("base_seconds"))
+    both = rows.join(F.broadcast(base), ["param", "k"])
+    return both.select("method", "param", "k", (F.col("hits") / F.col("n_queries")).alias("accuracy"), F.try_divide("hits", "base_hits").alias("relative_accuracy"), F.try_divide("base_seconds", "seconds").alias("speed_up"))

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import DataFrame, functions as F
 
+from ..operators.ranks import ranked
 from ..operators.segment import slide_segments
 
 PRIME_A, PRIME_B, MODULUS = 1_000_003, 7919, 2_147_483_647
@@ -24,8 +25,7 @@ def excerpt_queries(lines: DataFrame, count: int = 100, fraction: float | None =
         return lines.sparkSession.createDataFrame([], "query_id long, version int, line array<int>, truth_id long")
     spark = lines.sparkSession
     picks = spark.range(count).select(F.col("id").alias("query_id"), F.pmod(F.col("id") * PRIME_A + salt, F.lit(n)).alias("place"))
-    order = ids.withColumn("place", F.row_number().over(Window.orderBy("piece_id")).cast("long") - 1)
-    chosen = picks.join(order, "place").select("query_id", F.col("piece_id").alias("truth_id"))
+    chosen = picks.join(ranked(ids, "piece_id"), "place").select("query_id", F.col("piece_id").alias("truth_id"))
     got = able.join(F.broadcast(chosen), able["piece_id"] == F.col("truth_id")).select("query_id", "truth_id", "line")
     length = F.lit(beats) if beats else F.greatest(F.lit(least), F.floor(F.size("line") * F.lit(fraction)).cast("int"))
     start = F.pmod(F.col("query_id") * PRIME_B + salt * 104729, (F.size("line") - length + 1).cast("long")).cast("int")
@@ -75,10 +75,10 @@ def perturb(queries: DataFrame, rate: float, kinds: tuple[str, ...] = ("insert",
     return _map_lines(queries, change)
 
 
-PROFILES = [(1.0, 0, 0.00), (1.1, 0, 0.05), (0.9, 0, 0.10), (1.2, 0, 0.15), (0.85, 0, 0.25)]
+PROFILES = [(1.0, 0, 0.05), (1.1, 2, 0.05), (0.9, -3, 0.10), (1.2, 0, 0.15), (0.85, 5, 0.25)]  # tempo, key, errors a note
 
 
-def hummed(queries: DataFrame, profile: int, seed: int = 0, frames: int = 8, top: int = 35) -> DataFrame:
+def hummed(queries: DataFrame, profile: int, seed: int = 0, frames: int = 8) -> DataFrame:
     """A singer's version: tempo factor, key offset, per-note pitch errors, frame jitter; taken back to beats by frame medians."""
     tempo, key, error = PROFILES[profile % len(PROFILES)]
 
@@ -90,7 +90,7 @@ def hummed(queries: DataFrame, profile: int, seed: int = 0, frames: int = 8, top
             out += [p + key] * max(1, int(n * tempo + 0.5))
         voiced = np.repeat(np.array(out, float), frames) + rng.normal(0, 0.2, len(out) * frames)
         beats = np.median(voiced.reshape(-1, frames), axis=1)
-        return np.clip(np.floor(beats + 0.5), 0, top).astype(int).tolist()
+        return np.floor(beats + 0.5).astype(int).tolist()
 
     return _map_lines(queries, change)
 
