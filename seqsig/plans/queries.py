@@ -828,21 +828,19 @@ def false_cover_montecarlo(spark, sf_dir):
 # --- streaming ------------------------------------------------------------------------------------------------------------
 
 
-def _stream_table(spark, make, mode="append"):
-    import uuid
-
-    return STR.run_available(make, None, f"seqsig_{uuid.uuid4().hex}", mode)
+def _stream_table(spark, make, mode="append", keys=()):
+    return STR.run_to_table(make, shared(spark, "stream"), mode, keys)
 
 
 @query("SELECT user_id, (epoch_us(ts) - 1704067200000000) // 6480000000 AS beat, count(*) AS notes FROM events GROUP BY 1, 2")
 def stream_tumbling(spark, sf_dir):
-    got = _stream_table(spark, STR.tumbling(STR.event_stream(spark, sf_dir)), "complete")
+    got = _stream_table(spark, STR.tumbling(STR.event_stream(spark, sf_dir)), "update", ("window", "user_id"))
     return longs(got.select("user_id", ((F.unix_micros("window.start") - COL.ORIGIN_US) / COL.BEAT_US).cast("long").alias("beat"), "notes"))
 
 
 @query("WITH e AS (SELECT (epoch_us(ts) - 1704067200000000) // 6480000000 AS b FROM events), x AS (SELECT b - j AS beat FROM e CROSS JOIN range(8) t(j)) SELECT beat, count(*) AS notes FROM x GROUP BY 1")
 def stream_sliding(spark, sf_dir):
-    got = _stream_table(spark, STR.sliding(STR.event_stream(spark, sf_dir)), "complete")
+    got = _stream_table(spark, STR.sliding(STR.event_stream(spark, sf_dir)), "update", ("window",))
     return longs(got.select(((F.unix_micros("window.start") - COL.ORIGIN_US) / COL.BEAT_US).cast("long").alias("beat"), "notes"))
 
 
@@ -870,7 +868,7 @@ def _streamed(spark, sf_dir):
     closing = shared(spark, "closing")
     STR.closing_rows(COL.event_beats(spark, sf_dir)).write.parquet(closing)
     end = spark.readStream.schema("piece_id long, beat int, pitch int").parquet(closing)
-    STR.run_available(STR.signature_stream(notes.union(end), book(spark, sf_dir)), STR.merge_batches(at))
+    STR.run_available(STR.signature_stream(notes.union(end), book(spark, sf_dir)), STR.merge_batches(at), shared(spark, "progress"))
     return STR.merged_postings(spark, at)
 
 
@@ -887,7 +885,7 @@ def stream_insert(spark, sf_dir):
     stream = spark.readStream.schema("piece_id long, line array<int>").option("maxFilesPerTrigger", 2).parquet(new)
     b = book(spark, sf_dir)
     sink = STR.merge_batches(at)
-    STR.run_available(stream, lambda df, i: sink(encode_lines(df, b), i))
+    STR.run_available(stream, lambda df, i: sink(encode_lines(df, b), i), shared(spark, "progress"))
     return longs(STR.merged_postings(spark, at))
 
 

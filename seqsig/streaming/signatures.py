@@ -88,14 +88,26 @@ def merged_postings(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.option("basePath", path).parquet(path).groupBy("piece_id", "cid").agg(F.sum("n").cast("int").alias("n"))
 
 
-def run_available(stream: DataFrame, sink=None, name: str | None = None, mode: str = "append", checkpoint: str | None = None) -> DataFrame | None:
-    """Drive a stream over all available input: to a foreachBatch sink, or to an in-memory table of that name."""
-    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    query = (writer.foreachBatch(sink) if sink else writer.format("memory").queryName(name)).start()
+def run_available(stream: DataFrame, sink, checkpoint: str, mode: str = "append") -> None:
+    """Drive a stream over all available input into a foreachBatch sink; the checkpoint is a shared folder, where a restart goes on."""
+    query = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", checkpoint).foreachBatch(sink).start()
     query.awaitTermination()
-    return None if sink else stream.sparkSession.table(name)
+
+
+def run_to_table(stream: DataFrame, at: str, mode: str = "append", keys: tuple[str, ...] = ()) -> DataFrame:
+    """A stream's result as a table below the shared folder `at`: nothing is gathered on the driver.
+
+    'append': all rows. 'update': of each key the row of its last batch, so closed windows may leave the state.
+    'complete': the rows of the last batch.
+    """
+    run_available(stream, merge_batches(f"{at}/rows"), f"{at}/checkpoint", mode)
+    rows = stream.sparkSession.read.schema(stream.schema.add("batch", "long")).option("basePath", f"{at}/rows").parquet(f"{at}/rows")
+    if mode == "update":
+        rest = [c for c in rows.columns if c not in keys and c != "batch"]
+        return rows.groupBy(*keys).agg(*(F.max_by(c, "batch").alias(c) for c in rest))
+    if mode == "complete":
+        rows = rows.join(F.broadcast(rows.agg(F.max("batch").alias("batch"))), "batch", "left_semi")
+    return rows.drop("batch")
 
 
 def tumbling(events: DataFrame, width: str = "6480 seconds", late: str = "1 day") -> DataFrame:

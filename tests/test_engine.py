@@ -261,3 +261,143 @@ def test_barycentre_uses_all_members(spark):
     df = spark.createDataFrame(heads + rest, "cid int, weight long, seg array<int>")
     got = cluster._updated(df, cluster.Codebook(np.full((1, 4), 15, np.int32), np.zeros(1, np.int64), 4, "warp", {}), "barycenter", 64)
     assert (got[0] >= 29).all()
+
+
+def test_ranked_numbers_rows_in_order(spark):
+    from seqsig.operators.ranks import ranked
+
+    df = spark.range(5000).select((F.col("id") * 7919 % 5003).alias("k")).repartition(7)
+    rows = sorted((r["k"], r["place"]) for r in ranked(df, "k").collect())
+    assert [p for _, p in rows] == list(range(5000))
+    assert ranked(df.limit(0), "k").count() == 0
+
+
+def test_stored_search_reads_its_own_buckets(spark, c1, book, tmp_path):
+    store = StoredIndex(spark, f"{tmp_path}/i")
+    store.publish(build_index(c1, book=book))
+    stored = store.load()
+    assert stored.most == stored.postings.agg(F.max("n")).first()[0]
+    one = workloads.excerpt_queries(c1, 1, beats=10)
+    plan = S.search(stored, one)._jdf.queryExecution().executedPlan().toString()
+    scan = [x.split("PartitionFilters: ")[1] for x in plan.split("FileScan parquet")[1:] if x.startswith(" [cid#")]
+    assert scan and all("bucket#" in x.split("]")[0] for x in scan)
+    got, want = (sorted(map(tuple, S.search(i, one).collect())) for i in (stored, build_index(c1, book=book)))
+    assert got == want
+
+
+def test_stored_changes_are_whole(spark, c1, book, tmp_path, monkeypatch):
+    """A repeated insertion whose first try died before its commit counts once; two writers do not lose each other's pieces."""
+    from seqsig.plans import index as IX
+
+    store, other = (StoredIndex(spark, f"{tmp_path}/i") for _ in range(2))
+    store.publish(build_index(c1.where("piece_id % 5 > 1"), book=book))
+    part = c1.where("piece_id % 5 = 0")
+    with monkeypatch.context() as m:
+        m.setattr(store, "commit", lambda *a: (_ for _ in ()).throw(OSError("lost")))
+        with pytest.raises(OSError):
+            store.insert_frozen(part)
+    assert store.versions() == [1]
+    stale = iter([[1], [1, 2]])
+    assert other.insert_frozen(c1.where("piece_id % 5 = 1")) == 2
+    monkeypatch.setattr(store, "versions", lambda: next(stale, [1, 2]))
+    turns, state = [], StoredIndex.state
+    monkeypatch.setattr(store, "state", lambda v=None: turns.append(v) or state(store, v))
+    name = store._part(insert_frozen(other.load(1), part))
+    assert store._changed(lambda now: {**now, "parts": [*now["parts"], name]}) == 3 and turns == [1, 2]
+    fresh = StoredIndex(spark, f"{tmp_path}/i")
+    got = {tuple(r) for r in fresh.load().postings.select("piece_id", "cid", "n").collect()}
+    assert got == {tuple(r) for r in encode_lines(c1, book).select("piece_id", "cid", "n").collect()}
+    fresh.delete(c1.where("piece_id = 3").select("piece_id"))
+    assert fresh.load().postings.where("piece_id = 3").count() == 0 and fresh.load(3).postings.where("piece_id = 3").count() > 0
+    with pytest.raises(IX.Taken):
+        fresh.commit(fresh.state(), 2)
+
+
+def test_identity_and_custom_codebooks_round_trip(spark, c1, tmp_path):
+    segments = slide_segments(c1)
+    book = train_codebook(segments, init="identity")
+    assert book.size == segments.select("seg").distinct().count()
+    store = StoredIndex(spark, f"{tmp_path}/identity")
+    store.publish(build_index(c1, book=book))
+    again = store.load()
+    posts = lambda b: {tuple(r) for r in encode_lines(c1, b).select("piece_id", "cid", "n").collect()}
+    assert posts(again.book) == posts(book) == {tuple(r) for r in again.postings.select("piece_id", "cid", "n").collect()}
+    strange = lines_of(spark, [1000] * 9, c1.first()["line"])
+    assert encode_lines(strange, again.book, shifts=2).where("cid = -1").agg(F.sum("n")).first()[0] == 3
+    gap = lambda a, b: np.abs(a[:, None, :] - b[None, :, :]).max(-1)
+    own = StoredIndex(spark, f"{tmp_path}/own")
+    own.publish(build_index(c1, book=train_codebook(segments, 8, gap, "median", iters=1)))
+    with pytest.raises(ValueError):
+        own.load()
+    assert posts(own.load(distance=gap).book) == {tuple(r) for r in own.load(distance=gap).postings.select("piece_id", "cid", "n").collect()}
+
+
+def test_probes_loosen_the_filter(c1, index):
+    queries = workloads.perturb(workloads.excerpt_queries(c1, 30), 0.1).persist()
+    kept = [{tuple(r) for r in S.filter_search(index, queries, probes=p).select("query_id", "piece_id").collect()} for p in (1, 2, 4)]
+    assert kept[0] <= kept[1] <= kept[2] and len(kept[0]) < len(kept[2])
+
+
+def test_steps_search_end_to_end(c1, book):
+    """Windows at every second beat: queries find their pieces through their versions, and 'union' holds every version's best."""
+    queries = workloads.excerpt_queries(c1, 40).persist()
+    for step in (2, 3):
+        index = build_index(c1, step=step, book=book)
+        hits = {m: {r["k"]: r["hits"] for r in accuracy_at(S.search(index, queries, 20, merge=m), queries).collect()} for m in ("best", "union")}
+        one = {r["k"]: r["hits"] for r in accuracy_at(S.search(index, queries, 20, versions=1), queries).collect()}
+        assert hits["best"][20] >= one[20] and hits["union"][20] >= 0.9 * hits["best"][20]
+
+
+def test_prefilter_measures_less_and_answers_alike(c1, monkeypatch):
+    queries = workloads.excerpt_queries(c1, 10).persist()
+    a, b = (sorted(map(tuple, baselines.warp_scan(c1, queries, 5, prefilter=p).collect())) for p in (False, True))
+    assert a == b
+    line, query = np.array([3, 4, 5]), np.array([1, 4, 9])
+    assert baselines.range_bound(query, line) == 6 and baselines.range_bound(query, line[:0]) >= 1 << 28
+    with pytest.raises(ValueError):
+        baselines.warp_scan(c1, queries, 5, transpose="keys", prefilter=True)
+
+
+def test_singers_in_another_key(c1, index):
+    """A hum two semitones up is lost to the plain search and found by the one over keys."""
+    exact = workloads.excerpt_queries(c1, 30).persist()
+    moved = exact.withColumn("line", F.transform("line", lambda x: x + 2)).persist()
+    hits = lambda found: {r["k"]: r["hits"] for r in accuracy_at(found, exact).collect()}[10]
+    assert hits(S.search_keys(index, moved, 20)) >= hits(S.search(index, moved, 20))
+    top = {r["query_id"]: r["score"] for r in S.search_keys(index, moved, 1).collect()}
+    plain = {r["query_id"]: r["score"] for r in S.search(index, exact, 1).collect()}
+    assert all(top[q] >= s for q, s in plain.items())
+    assert any(k for _, k, _ in workloads.PROFILES) and all(e > 0 for *_, e in workloads.PROFILES)
+
+
+def test_band_and_manhattan(spark, c1):
+    from seqsig.functions.distance import manhattan_matrix, warp_matrix
+
+    a = np.random.default_rng(1).integers(0, 9, (20, 8)).astype(np.int32)
+    full, wide, none = (warp_matrix(a, a, band) for band in (None, 7, 0))
+    assert (full == wide).all() and (none == manhattan_matrix(a, a)).all() and (warp_matrix(a, a, 2) >= full).all()
+    book = train_codebook(slide_segments(c1), 16, "manhattan", "median", iters=1)
+    assert S.search(build_index(c1, book=book), workloads.excerpt_queries(c1, 5)).count() > 0
+
+
+def test_empty_clusters_are_seeded_again(spark):
+    lines = lines_of(spark, *[[i, i + 1, i, i + 1, i, i + 1, i, i + 1, i + 9] for i in range(0, 90, 9)])
+    book = train_codebook(slide_segments(lines), 12, iters=4)
+    assert book.size == 12 and (book.weights > 0).sum() >= 11
+
+
+def test_false_covers_simulated(spark):
+    from seqsig.operators import collision
+
+    for x, y, d in ((60, 5, 40), (120, 12, 50)):
+        p = collision.false_cover(x, y, d)
+        got = collision.false_cover_mc(spark, x, y, d, 20_000).first()
+        assert abs(got["covers"] / got["trials"] - p) < 4 * (p * (1 - p) / got["trials"]) ** 0.5 + 1e-4
+        assert abs(float(collision.false_cover_exact(x, y, d)) - p) < 1e-9 * max(p, 1e-9) + 1e-12
+
+
+def test_count_min_never_counts_too_low(spark, sf):
+    from seqsig.plans import checks
+
+    rows = checks.QUERIES["approx_gram_counts"](spark, sf).collect()
+    assert rows and all(r["estimate"] >= r["exact"] for r in rows)

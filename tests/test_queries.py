@@ -4,10 +4,9 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry
-from seqsig.plans import queries as Q
+from seqsig.plans import checks as Q
 
 NAMES = sorted(n for n in Q.ORACLE if not n.startswith("scan_"))
-SLOW = {"segment_knn_votes", "sink_index_roundtrip", "stored_insert_delete", "rebuild_published", "passages_exact"}
 
 
 @pytest.fixture(scope="module")
@@ -23,7 +22,7 @@ def rows(df, cols):
     return sorted(str(tuple(clean(x) if x is not None and str(x) not in ("<NA>", "NaT") else None for x in r)) for r in df[cols].astype(object).itertuples(index=False, name=None))
 
 
-@pytest.mark.parametrize("name", [n for n in NAMES if n not in SLOW])
+@pytest.mark.parametrize("name", NAMES)
 def test_query(spark, sf, duck, name):
     got, want = entry.queries()[name](spark, sf).toPandas(), duck.sql(Q.ORACLE[name]).df()
     assert sorted(got.columns) == sorted(want.columns)
