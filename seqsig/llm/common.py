@@ -4,8 +4,11 @@ Most of them follow one pattern, the *block/owner exchange*: rows are dealt to
 blocks of bounded size by a hash; a block reduces its rows to distinct keys and
 sends each owner (a bucket of the key space) one compressed blob; the owner
 answers with one blob per block, aligned with what the block sent. A key that a
-third of all rows share costs one entry per block, so no task grows with a hot
-key, and only blobs, never texts, travel between the passes.
+third of all rows share costs one entry per block, and only blobs, never texts,
+travel between the passes. A blob holds a key at least, so however many blocks
+and owners there are, blobs do not outnumber the keys that the blocks send; with
+less than a few keys a blob (beyond some 10 TB at 4 MB a block) it is their
+overhead of some 60 bytes that is paid.
 """
 
 from __future__ import annotations
@@ -125,12 +128,18 @@ def row_keys(id_col: str = "doc_id", text_col: str = "text") -> tuple:
     return F.xxhash64(F.col(id_col).cast("long"), text), F.xxhash64(F.lit(2), text, F.col(id_col).cast("long"))
 
 
+def spread_blocks(df: DataFrame, blocks: int, a_task: int = 16) -> DataFrame:
+    """df dealt by block to so many tasks that each has a_task blocks or so, where the session's number of tasks would give more."""
+    tasks = -(-blocks // a_task)
+    return df.repartition(tasks, "block") if tasks > int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) else df
+
+
 def dealt(docs: DataFrame, blocks: int, id_col: str = "doc_id", text_col: str = "text", keyed: bool = False) -> DataFrame:
     """(block, doc_id, text), null text read as empty; rows with a null id are spread by their text. keyed: with row_keys k1 and k2."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     key = F.pmod(F.xxhash64(F.col(id_col), text), F.lit(blocks)).cast("int")
     more = [k.alias(n) for k, n in zip(row_keys(id_col, text_col), ("k1", "k2"))] if keyed else []
-    return docs.select(key.alias("block"), F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), *more)
+    return spread_blocks(docs.select(key.alias("block"), F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), *more), blocks)
 
 
 def row_numbers(table: pa.Table) -> pa.Array:

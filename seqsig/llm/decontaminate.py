@@ -8,8 +8,13 @@ few texts that hold a piece), every hit gives the stretch in which the item woul
 recurrence finds the least edit distance of the item to any part of it.
 
 Texts and items are compared in lower case with white-space runs as one space.
-Null and empty items are skipped; null texts match nothing. Items are taken in
-blocks of bounded size, so the broadcast automaton has a proven bound.
+Null and empty items, and items without an id, are skipped; null texts match
+nothing; repeated rows and items match each for itself, an item that occurs more
+than once in a text by its best place, of equally good ones the first; whole
+texts are searched, whatever their length. Empty tables give no matches, and a
+filter that keeps all rows. Other columns, whatever their names, are ignored, and
+carried along by drop_leaks(). Items are taken in blocks of bounded size, so a
+broadcast automaton has a proven bound; there is one pass over the texts a block.
 """
 
 from __future__ import annotations
@@ -75,6 +80,25 @@ class Item:
         return best, end
 
 
+    def length(self, text: str, dist: int) -> int:
+        """How long the shortest end of text is whose edit distance to the item is dist."""
+        m, peq = len(self.text), defaultdict(int)
+        for i, ch in enumerate(reversed(self.text)):
+            peq[ch] |= 1 << i
+        full, last, pv, mv, score = (1 << m) - 1, 1 << (m - 1), (1 << m) - 1, 0, m
+        for j, ch in enumerate(reversed(text)):
+            if score == dist:
+                return j
+            eq = peq.get(ch, 0)
+            xv = eq | mv
+            xh = (((eq & pv) + pv) ^ pv) | eq
+            ph, mh = mv | (full & ~(xh | pv)), pv & xh
+            score += 1 if ph & last else -1 if mh & last else 0
+            ph = (ph << 1 | 1) & full  # the text's end is fixed: skipping it costs
+            pv, mv = (mh << 1 & full) | (full & ~(xv | ph)), ph & xv
+        return len(text)
+
+
 class Matcher:
     def __init__(self, items: list[tuple[int, str]], rate: float) -> None:
         made = (Item(i, n, rate) for i, t in items if (n := normalise(t)))
@@ -132,7 +156,7 @@ class Matcher:
                 if low is not None and (d is None or a > high):
                     dist, end = item.best(text[low:high])
                     if dist <= k and (best is None or dist < best[1]):
-                        best = (item.id, dist, k, max(0, low + end - m), low + end)
+                        best = (item.id, dist, k, low + end - item.length(text[low : low + end], dist), low + end)
                     low = None
                 if d is not None:
                     low, high = (a, b) if low is None else (low, max(high, b))

@@ -1,4 +1,8 @@
-"""Connected components of an edge table by alternating stars; nothing is collected but two numbers a round."""
+"""Connected components of an edge table by alternating stars; nothing is collected but two numbers a round.
+
+Every task first replaces its edges by a spanning forest. Where the forests of all tasks are few edges by count, one task
+joins them.
+"""
 
 from __future__ import annotations
 
@@ -8,6 +12,7 @@ from pyspark.sql import DataFrame, functions as F
 from .common import materialise
 
 EDGE = "a long, b long"
+FEW = 300_000  # edges that one task may join: some 60 MB
 
 
 def forest(pairs) -> list[tuple[int, int]]:
@@ -41,9 +46,11 @@ def _contract(batches):
         yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in part], pa.int64()), pa.array([x[1] for x in part], pa.int64())], names=["a", "b"])
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60, few: int = FEW) -> DataFrame:
     """(node, component): every node of edges with the least node that it reaches."""
     now = materialise(edges.select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b")).where("a < b").mapInArrow(_contract, EDGE).distinct(), "edges")
+    if now.count() <= few:
+        return _named(materialise(now.coalesce(1).mapInArrow(_contract, EDGE), "edges"))
     seen = None
     for _ in range(rounds):
         both = now.union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -58,4 +65,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -
         seen = tuple(state)
     else:
         raise RuntimeError("components did not settle")
-    return now.select(F.col("b").alias("node"), F.col("a").alias("component")).union(now.select("a", "a").distinct().toDF("node", "component"))
+    return _named(now)
+
+
+def _named(stars: DataFrame) -> DataFrame:
+    return stars.select(F.col("b").alias("node"), F.col("a").alias("component")).union(stars.select("a", "a").distinct().toDF("node", "component"))

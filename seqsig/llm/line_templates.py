@@ -17,7 +17,10 @@ document holds several lines of a leaf, so a template's support is exact). A
 line that a third of all documents hold is one entry a block.
 
 Null text is empty; texts without a dropped line come back unchanged; a line end
-is \\n, and a \\r before it belongs to the line's white space.
+is \\n, and a \\r before it belongs to the line's white space. Repeated rows are
+documents of their own; ties of frequency go by text; very long texts and lines
+are read whole. An empty table gives an empty result; other columns, whatever
+their names, are ignored. All different lines of one leaf meet in one task.
 """
 
 from __future__ import annotations

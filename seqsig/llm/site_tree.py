@@ -354,6 +354,7 @@ def extract(pages: DataFrame, threshold: float = 0.2, g: float = 0.9, id_col: st
     owners = blocks
     source = F.coalesce(F.col(html_col), F.lit(""))
     base = pages.select(F.pmod(F.xxhash64(F.col(id_col), F.col(url_col), source), F.lit(blocks)).cast("int").alias("block"), F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), source.alias("html"))
+    base = C.spread_blocks(base, blocks)
 
     def roots(table: pa.Table):
         """(host, tree, hash of host and text) of each page."""
