@@ -18,8 +18,9 @@ LEAST_SCORE = 0.3
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows whose text has a letter and whose language the classifier can tell; trained on a bounded sample of docs' own labels."""
     model = language_id.train(docs, skip_remainder=None)
-    told = language_id.identify(docs, model).where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE))
-    return told.select(docs.columns)
+    rows = docs.select(F.struct("*").alias("row"), "text")  # whatever the columns are called
+    told = language_id.identify(rows, model, keep=["row"]).where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE))
+    return told.select("row.*")
 
 
 def distinct_texts(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
