@@ -69,16 +69,17 @@ def _squash(x):
 class Mixer:
     """Bit predictors over one owner's strings. `keys` are distinct, `count` their training counts.
 
-    low: (keys, counts) over the whole corpus for the lowest orders; without it, those of the strings.
+    low: (keys, counts) over the whole corpus for the lowest orders; without it, those of the strings. room: cells of a
+    hashed table a string.
     """
 
     shape = (ORDER + 2, ORDER + 1, 2 * len(LEVELS) + 2)
     START = 0.3
 
-    def __init__(self, keys: np.ndarray, count: np.ndarray, rate: float = 0.5, seed: int = 7, low: tuple = ()) -> None:
+    def __init__(self, keys: np.ndarray, count: np.ndarray, rate: float = 0.5, seed: int = 7, low: tuple = (), room: int = 8) -> None:
         self.keys, self.count = keys.astype(np.uint64), count.astype(np.float64)
         self.low = [(k.astype(np.uint64), c.astype(np.float64)) for k, c in low]
-        self.bits = max(12, int(np.ceil(np.log2(max(1, len(keys), *(len(k) for k, _ in self.low)) * 8))))
+        self.bits = max(12, int(np.ceil(np.log2(max(1, len(keys), *(len(k) for k, _ in self.low)) * room))))
         self.w = np.full(self.shape, self.START)
         self.used = np.zeros(self.w.size)  # observations that moved each weight
         self.rate, self.seed = rate, seed
@@ -317,8 +318,8 @@ class _Asked:
         self.keys, self.at = np.unique(np.concatenate(keys), return_inverse=True)
         self.counts = np.bincount(self.at, np.concatenate(counts), len(self.keys))
 
-    def mixer(self, lows: list[tuple[int, bytes]]) -> Mixer:
-        return Mixer(self.keys, self.counts, low=low_counts(lows))
+    def mixer(self, lows: list[tuple[int, bytes]], room: int) -> Mixer:
+        return Mixer(self.keys, self.counts, low=low_counts(lows), room=room)
 
 
 def pooled(w: np.ndarray, used: np.ndarray, sums: np.ndarray) -> bytes:
@@ -342,11 +343,11 @@ CELLS = int(np.prod(Mixer.shape))
 MAP = 65 * (ORDER + 2)
 
 
-def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20, owner_bytes: int = 4 << 20, owners: int | None = None) -> DataFrame:
+def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20, owner_bytes: int = 4 << 20, owners: int | None = None, room: int = 8) -> DataFrame:
     """One row per row of docs: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, n_bytes, bits_per_byte.
 
     held_out: boolean Column over docs; the rows where it is true are scored but not learned from.
-    owners: by default one for every owner_bytes of text, 8 at least.
+    owners: by default one for every owner_bytes of text, 8 at least. room: cells of a hashed table a string.
     """
     blocks = C.block_count(docs, block_bytes)
     text = F.coalesce(F.col(text_col), F.lit(""))
@@ -381,7 +382,7 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
     def learn(table: pa.Table, lows: pa.Table) -> pa.Table:
         if not table.num_rows or table["bucket"][0].as_py() >= owners:
             return pa.table({"cell": pa.array([], pa.int32()), "x": pa.array([], pa.float64()), "n": pa.array([], pa.float64())})
-        model = _Asked(table).mixer([(byte, body) for byte, _, body in C.sent(lows)])
+        model = _Asked(table).mixer([(byte, body) for byte, _, body in C.sent(lows)], room)
         model.learn()
         sums = model.refinement().ravel()
         x, n = np.r_[model.w.ravel() * model.used, sums], np.r_[model.used, sums]
@@ -400,7 +401,7 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
         got, bucket = _Asked(table), table["bucket"][0].as_py()
         back = {byte: body for byte, _, body in C.sent(lows)}
         weights = back.pop(-1, None)
-        model = got.mixer(sorted(back.items()))
+        model = got.mixer(sorted(back.items()), room)
         if weights:
             w, sums = C.unpack(weights)
             model.w = w.reshape(model.w.shape)

@@ -426,7 +426,7 @@ def brute_scores(texts, held):
     strings = [[r[i : i + 5] for i in range(len(r) - 4)] for r in raw]
     seen = Counter(x for s, h in zip(strings, held) if not h for x in s)
     every = sorted({x for s in strings for x in s})
-    model = context_mixing.Mixer(np.array([int.from_bytes(x, "big") for x in every], np.uint64), np.array([seen[x] for x in every]))
+    model = context_mixing.Mixer(np.array([int.from_bytes(x, "big") for x in every], np.uint64), np.array([seen[x] for x in every]), room=512)
     model.learn()
     model.refine(model.refinement())
     nodes = Counter()
@@ -475,9 +475,9 @@ def test_lm_scores_by_hand(spark):
     r = random.Random(9)
     texts = [" ".join(r.choices(WORDS[:25], k=r.randint(0, 14))) for _ in range(40)] + ["Twice the same text here", "twice the same text here", None, "!", "x" * 40]
     held = [zlib.crc32(str(i).encode()) % 5 == 1 for i in range(len(texts))]
-    got = {x["doc_id"]: x["score"] for x in context_mixing.lm_scores(cluttered(docs_of(spark, texts)), F.crc32(F.col("doc_id").cast("string")) % 5 == 1, owners=1, block_bytes=300).collect()}
+    got = {x["doc_id"]: x["score"] for x in context_mixing.lm_scores(cluttered(docs_of(spark, texts)), F.crc32(F.col("doc_id").cast("string")) % 5 == 1, owners=1, block_bytes=300, room=512).collect()}
     for i, want in enumerate(brute_scores(texts, held)):
-        assert got[i] == pytest.approx(want, rel=0.02)  # hashed tables of eight cells a string collide now and then
+        assert got[i] == pytest.approx(want, rel=0.02)  # with so much room, cells of the hashed tables hardly collide
 
 
 def test_lm_scores_do_not_depend_on_blocks(spark):
