@@ -323,7 +323,7 @@ def encode_column(df: DataFrame, lines: bytes, pattern: str, text_col: str = "te
             enc.memo.clear()
 
     def encoded(enc, batches):
-        for batch in (whole.slice(at, 1500) for whole in batches for at in range(0, whole.num_rows, 1500)):
+        for batch in (whole.slice(at, 750) for whole in batches for at in range(0, whole.num_rows, 750)):
             ids = enc.encode_all(batch.column(len(keep)).to_pylist())
             out = [batch.column(i) for i in range(len(keep))]
             out.append(pa.array([len(x) // 4 for x in ids], pa.int64()))

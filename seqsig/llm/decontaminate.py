@@ -180,6 +180,13 @@ def item_blocks(items: DataFrame, rate: float, item_id: str, item_text: str, blo
     return out
 
 
+def sliced(batches, rows: int = 2000):
+    """The same rows in smaller batches, as several copies of a batch's text are held at once."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def find_leaks(docs: DataFrame, items: DataFrame, rate: float = 0.07, id_col="doc_id", text_col="text", item_id="item_id", item_text="text", block_bytes: int = 8 << 20) -> DataFrame:
     """One row per document and item that occurs in it: doc_id, item_id, distance, allowed, start, stop (in the normalised text)."""
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(F.col(text_col).isNotNull())
@@ -189,7 +196,7 @@ def find_leaks(docs: DataFrame, items: DataFrame, rate: float = 0.07, id_col="do
 
         def run(batches, shipped=shipped):
             m = matcher(shipped.value)
-            for batch in batches:
+            for batch in sliced(batches):
                 ids, texts = batch.column("doc_id").to_pylist(), [normalise(t) for t in batch.column("text").to_pylist()]
                 got = [(ids[i], *hit) for i in m.suspects(texts) for hit in m.matches(texts[i])]
                 cols = list(zip(*got)) if got else [[]] * 6
@@ -207,7 +214,7 @@ def drop_leaks(docs: DataFrame, items: DataFrame, rate: float = 0.07, text_col="
 
         def run(batches, shipped=shipped):
             m = matcher(shipped.value)
-            for batch in batches:
+            for batch in sliced(batches):
                 texts = [normalise(t) for t in batch.column(at).to_pylist()]
                 bad = {i for i in m.suspects(texts) if m.matches(texts[i])}
                 yield batch.filter(pa.array([i not in bad for i in range(len(texts))]))
