@@ -165,7 +165,26 @@ def keep_rows(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col
 
 
 def texts_of(table: pa.Table, column: str = "text") -> list[bytes]:
-    return table.column(column).cast(pa.binary()).to_pylist()
+    """Texts as bytes; a binary column holds those that squeezed() has made."""
+    found = table.column(column)
+    if pa.types.is_binary(found.type):
+        unzip = zstandard.ZstdDecompressor().decompress
+        return [unzip(x) for x in found.to_pylist()]
+    return found.cast(pa.binary()).to_pylist()
+
+
+def squeezed(df: DataFrame, column: str = "text") -> DataFrame:
+    """df with its text column compressed, each text for itself, so that the exchange of texts is smaller."""
+    at = df.columns.index(column)
+    fields = ", ".join(f"`{f.name}` {'binary' if f.name == column else f.dataType.simpleString()}" for f in df.schema)
+
+    def run(batches):
+        zip_ = zstandard.ZstdCompressor(level=3).compress
+        for batch in batches:
+            made = pa.array([zip_(x) for x in batch.column(at).cast(pa.binary()).to_pylist()], pa.binary())
+            yield batch.set_column(at, column, made)
+
+    return df.mapInArrow(lean(run), fields)
 
 
 def pack(*arrays) -> bytes:
@@ -174,7 +193,7 @@ def pack(*arrays) -> bytes:
     for a in arrays:
         a = np.frombuffer(a, np.uint8) if isinstance(a, (bytes, bytearray)) else np.ascontiguousarray(a)
         head.append(f"{a.dtype.str}:{a.size}")
-        parts.append(a.tobytes())
+        parts.append(a.tobytes() if a.itemsize == 1 else a.view(np.uint8).reshape(-1, a.itemsize).T.tobytes())  # first bytes, second bytes ...
     raw = b"".join([",".join(head).encode(), b"\n", *parts])
     return zstandard.compress(raw, 1) if len(raw) > 200 else raw
 
@@ -185,9 +204,10 @@ def unpack(blob: bytes) -> list[np.ndarray]:
     out, at = [], cut + 1
     for x in raw[:cut].decode().split(","):
         kind, n = x.split(":")
-        size = int(n) * np.dtype(kind).itemsize
-        out.append(np.frombuffer(raw, kind, int(n), at))
-        at += size
+        width = np.dtype(kind).itemsize
+        flat = np.frombuffer(raw, np.uint8, int(n) * width, at)
+        out.append(flat.view(kind) if width == 1 else np.ascontiguousarray(flat.reshape(width, -1).T).view(kind).ravel())
+        at += int(n) * width
     return out
 
 

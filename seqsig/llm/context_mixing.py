@@ -357,7 +357,7 @@ def lm_scores(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str =
         F.pmod(F.xxhash64(F.col(id_col), text), F.lit(blocks)).cast("int").alias("block"), F.col(id_col).cast("long").alias("doc_id"),
         F.coalesce(held_out, F.lit(False)).alias("held_out"), text.alias("text"),
     )
-    base = C.spread_blocks(base, blocks)
+    base = C.spread_blocks(C.squeezed(base), blocks)
 
     def first(table: pa.Table) -> pa.Table:
         b = _Block(table, owners)
