@@ -15,7 +15,7 @@ from ..operators.signature import encode_lines
 from ..sources.tables import NAMES, table
 from . import experiments as X, metrics, sqltext as Q
 from .index import StoredIndex, build_index
-from .queries import FULL, LIST, ORACLE, QUERIES, asked, book, c1, index, longs, query, shared
+from .queries import FULL, LIST, ORACLE, QUERIES, asked, book, c1, index, longs, piece_sizes, query, shared
 
 COLUMNS = {
     "region": "r_regionkey r_name", "nation": "n_nationkey n_name n_regionkey", "customer": "c_custkey c_name c_nationkey c_acctbal c_mktsegment", "supplier": "s_suppkey s_name s_nationkey s_acctbal",
@@ -183,8 +183,9 @@ def search_any_key(spark, sf_dir):
 
 @query()
 def false_cover_independent(spark, sf_dir):
-    rows = [(d, y, collision.false_cover_indep(393, y, d), collision.false_cover(393, y, d)) for d in (100, 200, 300, 400, 500) for y in (3, 9, 10, 20, 43)]
-    return spark.createDataFrame(rows, "d int, y int, independent double, exact double")
+    """The approximation beside the exact value, for the event lines' sizes."""
+    got = collision.false_cover_of(piece_sizes(spark, sf_dir), [100, 200, 300, 400, 500], [3, 9, 10, 20, 43])
+    return got.select("d", "x", "y", "independent", F.col("p").alias("exact"), "pieces")
 
 
 @query()
